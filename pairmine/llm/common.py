@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import tempfile
+from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -35,7 +36,7 @@ def parts_for(df: DataFrame, per_part: int = 12 << 20) -> int:
     """Partitions for a shuffle of all of df: by the optimizer's size estimate, at least the session's own number."""
     spark = df.sparkSession
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
     return max(least, min(200_000, math.ceil(size / per_part)))
 
 
@@ -66,3 +67,8 @@ def bounded_sample(rows: DataFrame, by: list[str], key: str, most: int) -> DataF
         .agg(F.min(F.struct("__h", key)).alias("__m"))
         .select(*by, F.col(f"__m.{key}").alias(key))
     )
+
+
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """body(value) with value computed once: lambdas evaluate what they refer to again for every element."""
+    return F.element_at(F.transform(F.array(value), body), 1)

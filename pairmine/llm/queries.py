@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language, mixing, ordinal, packing, toxicity, urls
+from . import language, mixing, ordinal, packing, secrets, sketch, toxicity, urls
 from .common import table
 
 
@@ -14,6 +14,14 @@ def op1_ordinal_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ordinal.grade_documents(table(spark, sf_dir, "documents"), ordinal.grades(table(spark, sf_dir, "labels")))
 
 
+def op2_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.find(table(spark, sf_dir, "documents"))
+
+
+def op3_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sketch.fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return language.identify(docs, language.fit(docs))
@@ -36,7 +44,7 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_ordinal_quality, op4_language, op6_toxicity, op8_url_filter, op9_best_fit, op10_mixing)
+    f.__name__: f for f in (op1_ordinal_quality, op2_secrets, op3_fingerprints, op4_language, op6_toxicity, op8_url_filter, op9_best_fit, op10_mixing)
 }
 
 ORACLES: dict[str, str] = {}

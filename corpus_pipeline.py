@@ -6,7 +6,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-from pairmine.llm import mixing, packing, toxicity
+from pairmine.llm import mixing, ngram_join, packing, secrets, toxicity
 from pairmine.llm.common import checkpoint_dir, table
 
 #: SQL can't express the learned lexicon of the first stage; tests/llm hold the stages against brute force.
@@ -20,6 +20,16 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, lexicon, out="__score").where("predicted = 0").select(*columns)
 
 
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """docs with one of each component of documents whose five-word shingles have a Jaccard similarity of 0.8 or more."""
+    return ngram_join.keep_one(docs, n_words=5, percent=80)
+
+
+def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """docs with every secret replaced by a mark; no document goes."""
+    return secrets.redact(docs)
+
+
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """docs as the mix has them: a row for each epoch, the last one of a source cut where its budget ends."""
     return mixing.resample(docs)
@@ -32,6 +42,8 @@ def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 STAGES = [
     ("toxicity", drop_toxic),
+    ("near_duplicates", drop_near_duplicates),
+    ("secrets", redact_secrets),
     ("mixing", mix_sources),
     ("packing", pack_sequences),
 ]

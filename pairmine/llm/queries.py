@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import language, mixing, ordinal, packing, secrets, sketch, toxicity, urls
+from . import language, mixing, ngram_join, ordinal, packing, secrets, sketch, toxicity, urls, vectors
 from .common import table
 
 
@@ -27,10 +27,18 @@ def op4_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.identify(docs, language.fit(docs))
 
 
+def op5_vector_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return vectors.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.join(table(spark, sf_dir, "documents"))
+
+
 def op8_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge(table(spark, sf_dir, "pages"))
 
@@ -44,7 +52,11 @@ def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_ordinal_quality, op2_secrets, op3_fingerprints, op4_language, op6_toxicity, op8_url_filter, op9_best_fit, op10_mixing)
+    f.__name__: f
+    for f in (
+        op1_ordinal_quality, op2_secrets, op3_fingerprints, op4_language, op5_vector_duplicates,
+        op6_toxicity, op7_ngram_join, op8_url_filter, op9_best_fit, op10_mixing,
+    )
 }
 
 ORACLES: dict[str, str] = {}

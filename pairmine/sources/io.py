@@ -17,11 +17,17 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def checkpoint(df: DataFrame) -> DataFrame:
-    """df cut from its lineage, in the folder that spark.checkpoint.dir names; where that is unset, in a private one (tests)."""
-    sc = df.sparkSession.sparkContext
+    """df cut from its lineage, in the folder that spark.checkpoint.dir names; where that is unset, in a private one (tests).
+
+    A checkpoint keeps the optimizer's size estimate, and a join's is the product of its sides', so over the levels of a
+    run it would double its digits until it fills the driver. The frame returned is made from the saved rows and has none.
+    """
+    spark = df.sparkSession
+    sc = spark.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
-    return df.checkpoint()
+        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+    kept = df.checkpoint()._jdf
+    return DataFrame(spark._jsparkSession.createDataFrame(kept.javaRDD(), kept.schema()), spark)
 
 
 def _events(c: Column) -> Column:

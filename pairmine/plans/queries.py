@@ -498,12 +498,12 @@ def chat_closed(spark, d):
 @query()
 def page_patterns(spark, d):
     """Tags against words of a page, directed."""
-    return flat(mine.closed(workloads.coded(checkpoint(pairs.page_pairs(spark, d)))[0], 0.2, 0.0001, orientation="direct", max_len=6))
+    return flat(mine.closed(workloads.coded(checkpoint(pairs.page_pairs(spark, d)))[0], 0.02, orientation="direct", max_len=5))
 
 
 @query()
 def bench_patterns(spark, d):
-    return flat(mine.closed(workloads.coded(checkpoint(pairs.bench_pairs(spark, d)))[0], 2, 0.0001))
+    return flat(mine.closed(workloads.coded(checkpoint(pairs.bench_pairs(spark, d, 4)))[0], 2, 0.0001))
 
 
 # ---- classification

@@ -53,28 +53,29 @@ def register(query: Callable) -> None:  # noqa: C901
     ex = sql.EXAMPLE
     events = f"SELECT pair_id, label, unnest(list_concat(l, r)) AS ev FROM ({ex})"
 
-    @query(f"SELECT label::INT AS label, ev, count(DISTINCT pair_id) AS n FROM ({events}) GROUP BY ROLLUP (label, ev)")
+    @query(f"SELECT coalesce(label, -1)::INT AS label, coalesce(ev, -1)::INT AS ev, count(DISTINCT pair_id) AS n FROM ({events}) GROUP BY ROLLUP (label, ev)")
     def rollup_support(spark: SparkSession, d: str) -> DataFrame:
         e = workloads.example(spark).select("pair_id", "label", F.explode(F.concat("left", "right")).alias("ev"))
-        return e.rollup("label", "ev").agg(F.countDistinct("pair_id").alias("n"))
+        got = e.rollup("label", "ev").agg(F.countDistinct("pair_id").alias("n"))
+        return got.select(F.coalesce("label", F.lit(-1)).alias("label"), F.coalesce("ev", F.lit(-1)).alias("ev"), "n")
 
     @query("SELECT o_orderstatus, o_orderpriority, count(*) AS n, count(DISTINCT o_custkey) AS customers FROM orders GROUP BY CUBE (o_orderstatus, o_orderpriority)")
     def cube_support(spark, d):
         o = table(spark, d, "orders", "o_orderstatus", "o_orderpriority", "o_custkey")
         return o.cube("o_orderstatus", "o_orderpriority").agg(F.count("*").alias("n"), F.countDistinct("o_custkey").alias("customers"))
 
-    @query("SELECT c_mktsegment, n_regionkey, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY GROUPING SETS ((c_mktsegment), (n_regionkey), ())")
+    @query("SELECT c_mktsegment, coalesce(n_regionkey, -1)::INT AS n_regionkey, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY GROUPING SETS ((c_mktsegment), (n_regionkey), ())")
     def grouping_sets_support(spark, d):
         table(spark, d, "customer", "c_mktsegment", "c_nationkey").createOrReplaceTempView("__customer")
         table(spark, d, "nation", "n_nationkey", "n_regionkey").createOrReplaceTempView("__nation")
-        return spark.sql("SELECT c_mktsegment, n_regionkey, count(*) AS n FROM __customer JOIN __nation ON c_nationkey = n_nationkey GROUP BY GROUPING SETS ((c_mktsegment), (n_regionkey), ())")
+        return spark.sql("SELECT c_mktsegment, CAST(coalesce(n_regionkey, -1) AS INT) AS n_regionkey, count(*) AS n FROM __customer JOIN __nation ON c_nationkey = n_nationkey GROUP BY GROUPING SETS ((c_mktsegment), (n_regionkey), ())")
 
-    @query("""SELECT event_id, last_purchase FROM (SELECT a.event_id, max_by(b.event_id, (b.ts, b.event_id)) AS last_purchase FROM events a LEFT JOIN events b
+    @query("""SELECT event_id, coalesce(last_purchase, -1) AS last_purchase FROM (SELECT a.event_id, max_by(b.event_id, (b.ts, b.event_id)) AS last_purchase FROM events a LEFT JOIN events b
         ON a.user_id = b.user_id AND b.event_type = 'purchase' AND b.ts <= a.ts WHERE a.event_type = 'error' GROUP BY 1)""")
     def asof_pairs(spark, d):
         e = table(spark, d, "events", "event_id", "ts", "user_id", "event_type")
         bought = e.where("event_type = 'purchase'").select("user_id", "ts", F.col("event_id").alias("last_purchase"))
-        return asof(e.where("event_type = 'error'").select("event_id", "user_id", "ts"), bought, "user_id", "ts", "last_purchase").select("event_id", "last_purchase")
+        return asof(e.where("event_type = 'error'").select("event_id", "user_id", "ts"), bought, "user_id", "ts", "last_purchase").select("event_id", F.coalesce("last_purchase", F.lit(-1)).alias("last_purchase"))
 
     @query("""SELECT a.event_id AS event_id, b.event_id AS other FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase'
         AND abs(epoch(a.ts)::BIGINT - epoch(b.ts)::BIGINT) <= 3600""")
@@ -157,16 +158,16 @@ def register(query: Callable) -> None:  # noqa: C901
         workloads.example(spark).createOrReplaceTempView("__pairs")
         return spark.sql("SELECT pair_id, side, ev FROM __pairs, LATERAL extensions(`left`, `right`, 1, 2)")
 
-    @query("""SELECT event_id, (props->>'k')::INT AS k, date_trunc('day', ts)::DATE AS day, dayofweek(ts)::INT + 1 AS dow, upper(event_type) AS kind, md5(event_type) AS digest,
+    @query("""SELECT event_id, (props->>'k')::INT AS k, strftime(ts, '%Y-%m-%d') AS day, dayofweek(ts)::INT + 1 AS dow, upper(event_type) AS kind, md5(event_type) AS digest,
         greatest(least(value, 100.0), 1.0) AS clipped FROM events""")
     def scalar_functions(spark, d):
         e = table(spark, d, "events", "event_id", "ts", "event_type", "value", "props")
         return e.select(
-            "event_id", F.get_json_object("props", "$.k").cast("int").alias("k"), F.to_date("ts").alias("day"), F.dayofweek("ts").alias("dow"),
+            "event_id", F.get_json_object("props", "$.k").cast("int").alias("k"), F.to_date("ts").cast("string").alias("day"), F.dayofweek("ts").alias("dow"),
             F.upper("event_type").alias("kind"), F.md5(F.col("event_type").cast("binary")).alias("digest"), F.greatest(F.least("value", F.lit(100.0)), F.lit(1.0)).alias("clipped"),
         )
 
-    @query(f"""SELECT pair_id::BIGINT AS pair_id, array_to_string(list_reverse(l), ',') AS backward, array_to_string(list_sort(list_distinct(l)), ',') AS alphabet, list_position(r, 4)::INT AS first_four,
+    @query(f"""SELECT pair_id::BIGINT AS pair_id, array_to_string(list_reverse(l), ',') AS backward, array_to_string(list_sort(list_distinct(l)), ',') AS alphabet, coalesce(list_position(r, 4), 0)::INT AS first_four,
         len(list_intersect(l, r))::INT AS common, list_has_any(l, r) AS overlap, list_aggregate(l, 'sum')::INT AS total FROM ({ex})""")
     def array_functions(spark, d):
         text = lambda c: F.array_join(c.cast("array<string>"), ",")

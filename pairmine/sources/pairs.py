@@ -219,8 +219,8 @@ def bench_pairs(spark: SparkSession, d: str, max_tokens: int = 6, k: int = 8, se
     """
     item = table(spark, d, "benchmark", "item_id", "text").select("item_id", F.col("text").alias("item"))
     docs = table(spark, d, "documents", "doc_id", "text").where("text is not null")
-    w = F.split("text", r"\s+")
-    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - k + 1, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice(w, i, k), " "))))
+    docs = docs.withColumn("w", F.split("text", r"\s+"))  # a column of its own: a lambda would split the text for each word
+    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size("w") - k + 1, F.lit(1))), lambda i: F.xxhash64(F.array_join(F.slice("w", i, k), " "))))
     keyed = docs.select("doc_id", "text", F.explode(grams).alias("g"))
     first = item.select("item_id", "item", F.xxhash64(F.array_join(F.slice(F.split("item", r"\s+"), 1, k), " ")).alias("g"))
     met = keyed.join(F.broadcast(first), "g").where(F.contains("text", F.col("item"))).select("item_id", "item", "doc_id", "text").distinct()

@@ -32,6 +32,17 @@ def saved(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def detached(df: DataFrame) -> DataFrame:
+    """saved(df) without the optimizer's size estimate.
+
+    A checkpoint keeps the estimate of what it was made of, and a join's estimate is the product of its sides', so in a
+    loop of joins the number doubles its digits each round until it fills the driver. A frame made from the saved rows
+    starts with none.
+    """
+    spark, kept = df.sparkSession, saved(df)._jdf
+    return DataFrame(spark._jsparkSession.createDataFrame(kept.javaRDD(), kept.schema()), spark)
+
+
 def parts_for(df: DataFrame, per_part: int = 12 << 20) -> int:
     """Partitions for a shuffle of all of df: by the optimizer's size estimate, at least the session's own number."""
     spark = df.sparkSession

@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import saved
+from .common import detached, saved
 
 
 def _forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -39,22 +39,23 @@ def components(links: DataFrame, a: str, b: str) -> DataFrame:
 
     Links of a batch are first cut to a forest, so a dense group costs its nodes. Then large-star and small-star rounds
     hang every node under a smaller one until nothing changes; each round joins the links with a minimum for each node
-    and ends in a checkpoint. No link or component comes to the driver, only each round's count and sum.
+    and ends in a checkpoint. No link or component comes to the driver, only each round's count and sum;
+    joins are kept from being broadcast, as a broadcast is built there.
     """
     e = links.where(F.col(a) != F.col(b)).select(F.least(a, b).cast("long").alias("u"), F.greatest(a, b).cast("long").alias("v"))
-    e = saved(e.mapInArrow(_forest, "u long, v long").distinct())
+    e = detached(e.mapInArrow(_forest, "u long, v long").distinct())
     before = None
     while True:
         # large star: all larger neighbours of a node go under the least node of its neighbourhood
         both = e.unionAll(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = saved(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")))
-        e = both.where("v > u").join(least, "u").select(F.col("m").alias("u"), "v").where("u <> v").distinct()
-        e = saved(e)
+        e = both.where("v > u").join(least.hint("merge"), "u").select(F.col("m").alias("u"), "v").where("u <> v").distinct()
+        e = detached(e)
         # small star: a node and its smaller neighbours go under the least of them
         least = saved(e.groupBy("v").agg(F.min("u").alias("m")))
-        e = e.join(least, "v").select("m", F.when(F.col("u") == F.col("m"), F.col("v")).otherwise(F.col("u")).alias("v"))
+        e = e.join(least.hint("merge"), "v").select("m", F.when(F.col("u") == F.col("m"), F.col("v")).otherwise(F.col("u")).alias("v"))
         e = e.unionAll(least.select("m", "v")).where("m <> v").select(F.col("m").alias("u"), "v").distinct()
-        e = saved(e)
+        e = detached(e)
         now = e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(20,0)"))).first()
         if tuple(now) == before:
             break

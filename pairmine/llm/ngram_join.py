@@ -3,9 +3,9 @@
 A document is its set of shingle hashes. Two sets of like size that reach the similarity share a token of their
 prefixes, whatever global order the tokens stand in. Candidates are found in the prefixes of the first order, in which
 tokens of many documents come last; then they must also share a prefix token under two other orders; what is left is
-compared whole. Equal sets are one node throughout. A token's posting list of more than PAIRED nodes isn't paired off:
-its nodes are compared with a leader, linked ones become one component, and only nodes of different components are
-compared further.
+compared whole. Equal sets are one node throughout. A token's posting list of more than PAIRED nodes isn't paired off at once:
+its nodes are first compared with the leaders of groups that share minima of hashes, linked ones become components, and
+then only nodes of different components are paired.
 """
 
 from __future__ import annotations
@@ -20,14 +20,16 @@ from pyspark.sql import functions as F
 
 from .common import parts_for, saved
 from .components import components
-from .wordhash import mix64, shingles
+from .wordhash import mix64, shingles, slices
 
 #: Words of a shingle and least similarity in hundredths, as the query has them.
 WORDS, PERCENT = 4, 85
 #: Posting lists up to this length are paired off at once.
 PAIRED = 8
-#: Rounds of leaders for longer lists, before what is left is paired off.
-ROUNDS = 3
+#: Groups that a node of a longer list is put into, each by MINIMA least hashes.
+BANDS, MINIMA = 8, 2
+#: Ways in which the bands pick their groups' leaders: bands of one way mostly agree on the leader of near copies.
+LEADERS = 2
 #: A token is common from so many documents on; the most common ones, up to MOST_COMMON, come last in the first order.
 COMMON, MOST_COMMON = 16, 1 << 20
 #: Rows that a hint may broadcast.
@@ -35,6 +37,11 @@ BROADCAST = 500_000
 _KEEP = np.uint64((1 << 48) - 1)
 
 
+def token_mask(buckets: int) -> np.uint64:
+    """The bits of a token that are counted: what is left of them in a bucket fits five bytes."""
+    return np.uint64((1 << (40 + buckets.bit_length() - 1)) - 1)
+
+
 def need(n: np.ndarray | int, percent: int) -> np.ndarray | int:
     """Least overlap of a set of n with any that is similar enough."""
     return (percent * n + 99) // 100
@@ -48,12 +55,13 @@ def set_id(tokens: np.ndarray) -> int:
     return x or 1
 
 
-def in_order(tokens: np.ndarray, order: int, common: np.ndarray | None = None) -> np.ndarray:
-    """tokens as the global order has them: by a mixed hash, and in order 0 the common ones last."""
+def in_order(tokens: np.ndarray, order: int, common: tuple[np.ndarray, np.uint64] | None = None) -> np.ndarray:
+    """tokens as the global order has them: by a mixed hash, and in order 0 the common ones (those whose masked bits are listed) last."""
     key = mix64(tokens ^ np.uint64((order + 1) * 0x9E3779B97F4A7C15 & (1 << 64) - 1))
-    if order == 0 and common is not None and len(common):
-        at = np.minimum(np.searchsorted(common, tokens & _KEEP), len(common) - 1)
-        return tokens[np.lexsort((key, common[at] == tokens & _KEEP))]
+    if order == 0 and common is not None and len(common[0]):
+        masked = tokens & common[1]
+        at = np.minimum(np.searchsorted(common[0], masked), len(common[0]) - 1)
+        return tokens[np.lexsort((key, common[0][at] == masked))]
     return tokens[np.argsort(key, kind="stable")]
 
 
@@ -61,12 +69,6 @@ def prefix(tokens: np.ndarray, percent: int) -> np.ndarray:
     return tokens[: len(tokens) - need(len(tokens), percent) + 1] if len(tokens) else tokens
 
 
-def _sets(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        got = [(len(s), set_id(s)) for _, s in shingles(b.column("text"), k)]
-        yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([x[0] for x in got], pa.int64()), pa.array([x[1] for x in got], pa.int64())], names=["doc_id", "n", "node"])
-
-
 def _dealt(bucket: np.ndarray, buckets: int, columns: dict[str, np.ndarray]) -> pa.RecordBatch:
     """Rows packed as one row a bucket, each column the bytes of its part."""
     order = np.argsort(bucket, kind="stable")
@@ -79,78 +81,107 @@ def _dealt(bucket: np.ndarray, buckets: int, columns: dict[str, np.ndarray]) ->
     return pa.RecordBatch.from_arrays(out, names=["bucket", *columns])
 
 
-def _six(tokens: np.ndarray) -> np.ndarray:
-    """48-bit numbers as rows of six bytes."""
-    return np.ascontiguousarray(tokens.astype("<u8")).view(np.uint8).reshape(-1, 8)[:, :6]
+def _packed(numbers: np.ndarray, width: int) -> np.ndarray:
+    """Numbers as rows of their `width` low bytes."""
+    return np.ascontiguousarray(numbers.astype("<u8")).view(np.uint8).reshape(-1, 8)[:, :width]
 
 
-def _from_six(data: bytes) -> np.ndarray:
-    out = np.zeros((len(data) // 6, 8), dtype=np.uint8)
-    out[:, :6] = np.frombuffer(data, dtype=np.uint8).reshape(-1, 6)
+def _unpacked(data: bytes, width: int) -> np.ndarray:
+    out = np.zeros((len(data) // width, 8), dtype=np.uint8)
+    out[:, :width] = np.frombuffer(data, dtype=np.uint8).reshape(-1, width)
     return out.view("<u8").ravel()
 
 
 def _token_counts(batches: Iterator[pa.RecordBatch], k: int, buckets: int) -> Iterator[pa.RecordBatch]:
-    """Tokens of distinct sets with how many of the batch's sets have them, dealt by the token."""
-    for b in batches:
+    """Tokens of distinct sets, dealt by the token: those that one of the run's sets has, and those of several with how many."""
+    mask, n = token_mask(buckets), np.uint64(buckets)
+    for b in slices(batches):
         seen: dict[int, np.ndarray] = {}
         for _, s in shingles(b.column("text"), k):
-            seen[set_id(s)] = s & _KEEP
+            seen[set_id(s)] = s & mask
         if not seen:
             continue
         tokens, counts = np.unique(np.concatenate(list(seen.values())), return_counts=True)
-        yield _dealt((tokens % np.uint64(buckets)).astype(np.int64), buckets, {"tokens": _six(tokens), "counts": np.minimum(counts, 65535).astype(np.uint16)})
+        for several in (False, True):
+            some = (counts > 1) == several
+            t = tokens[some]
+            more = counts[some].astype(np.uint32) if several else np.zeros(len(t), dtype=np.uint8)[:, None][:, :0]
+            yield _dealt((t % n).astype(np.int64), buckets, {"tokens": _packed(t // n, 5), "counts": more})
 
 
-def _common(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.RecordBatch]:
+def _common(batches: Iterator[pa.RecordBatch], least: int, buckets: int) -> Iterator[pa.RecordBatch]:
     """(token, count) of the tokens that reach `least` in this partition, which has all of its tokens' rows."""
-    tokens, counts = [], []
+    tokens, counts, held = [], [], 0
     for b in batches:
-        for t, c in zip(b.column("tokens").to_pylist(), b.column("counts").to_pylist()):
-            tokens.append(_from_six(t))
-            counts.append(np.frombuffer(c, dtype=np.uint16).astype(np.int64))
-        if len(tokens) > 64:
+        for bucket, t, c in zip(b.column("bucket").to_pylist(), b.column("tokens").to_pylist(), b.column("counts").to_pylist()):
+            t = _unpacked(t, 5) * np.uint64(buckets) + np.uint64(bucket)
+            tokens.append(t)
+            counts.append(np.frombuffer(c, dtype=np.uint32) if c else np.ones(len(t), dtype=np.uint32))
+            held += len(t)
+        if held > 4_000_000:
             tokens, counts = _added(tokens, counts)
+            held = 0
     if tokens:
         tokens, counts = _added(tokens, counts)
         hot = counts[0] >= least
-        yield pa.RecordBatch.from_arrays([pa.array(tokens[0][hot].astype(np.int64)), pa.array(counts[0][hot])], names=["token", "count"])
+        yield pa.RecordBatch.from_arrays([pa.array(tokens[0][hot].astype(np.int64)), pa.array(counts[0][hot].astype(np.int64))], names=["token", "count"])
 
 
 def _added(tokens: list[np.ndarray], counts: list[np.ndarray]) -> tuple[list[np.ndarray], list[np.ndarray]]:
-    t, at = np.unique(np.concatenate(tokens), return_inverse=True)
-    return [t], [np.bincount(at, np.concatenate(counts), len(t)).astype(np.int64)]
+    t, c = np.concatenate(tokens), np.concatenate(counts)
+    order = np.argsort(t)
+    t = t[order]
+    start = np.flatnonzero(np.r_[True, t[1:] != t[:-1]]) if len(t) else np.zeros(0, dtype=np.int64)
+    total = np.add.reduceat(c[order], start) if len(t) else c
+    return [t[start]], [np.minimum(total, 1 << 31).astype(np.uint32)]
 
 
-def common_tokens(docs: DataFrame, k: int, parts: int) -> np.ndarray:
-    """The most common tokens, sorted, MOST_COMMON at most. Any choice gives the same links: it only sets the order."""
+def common_tokens(docs: DataFrame, k: int, parts: int) -> tuple[np.ndarray, np.uint64]:
+    """(masked bits of the most common tokens, sorted, MOST_COMMON at most; the mask). Any choice gives the same links: it only sets the order."""
     buckets = 4 * parts
     dealt = docs.select("text").mapInArrow(partial(_token_counts, k=k, buckets=buckets), "bucket int, tokens binary, counts binary")
-    hot = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_common, least=COMMON), "token long, count long"))
+    hot = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_common, least=COMMON, buckets=buckets), "token long, count long"))
     least = COMMON
     while hot.where(F.col("count") >= least).count() > MOST_COMMON:
         least *= 2
     got = hot.where(F.col("count") >= least).select("token").toPandas()["token"].to_numpy(dtype=np.int64)
-    return np.sort(got.astype(np.uint64))
+    return np.sort(got.astype(np.uint64)), token_mask(buckets)
 
 
-def _postings(batches: Iterator[pa.RecordBatch], k: int, percent: int, buckets: int, common: np.ndarray) -> Iterator[pa.RecordBatch]:
-    """(token, node, size, position) of the prefixes in the first order, dealt by the token; a batch's equal sets are one."""
-    for b in batches:
+def _postings(batches: Iterator[pa.RecordBatch], k: int, percent: int, buckets: int, common: tuple[np.ndarray, np.uint64]) -> Iterator[pa.RecordBatch]:
+    """(token, node, size, position) of the prefixes in the first order, dealt by the token, a run's equal sets as one; and (id, node, size) of all documents.
+
+    Document rows have what, the row's kind, above 0: 1 with an id, 2 for a null id.
+    """
+    turn = 0
+    for b in slices(batches):
         seen: dict[int, np.ndarray] = {}
         sizes: dict[int, int] = {}
+        info = []
         for _, s in shingles(b.column("text"), k):
             node = set_id(s)
+            info.append((node, len(s)))
             if node and node not in seen:
                 seen[node], sizes[node] = prefix(in_order(s, 0, common), percent), len(s)
+        ids = b.column("doc_id")
+        null = ids.is_null().to_numpy(zero_copy_only=False)
+        values = ids.fill_null(0).to_numpy()
+        nodes, n = np.array([x[0] for x in info], dtype=np.int64), np.array([x[1] for x in info], dtype=np.int32)
+        for what, some in ((1, ~null), (2, null)):
+            if some.any():
+                turn += 1
+                at = int(mix64(np.array([int(nodes[0]) % (1 << 62) + turn], dtype=np.uint64))[0] % np.uint64(buckets))
+                cols = (values[some].astype(np.uint64), nodes[some], n[some], np.zeros(0, np.int32))
+                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([what], pa.int32()), *[pa.array([c.tobytes()], pa.binary()) for c in cols]], names=["bucket", "what", "tokens", "nodes", "sizes", "positions"])
         if not seen:
             continue
-        n = np.array([len(p) for p in seen.values()])
+        m = np.array([len(p) for p in seen.values()])
         tokens = np.concatenate(list(seen.values()))
-        node = np.repeat(np.array(list(seen), dtype=np.int64), n)
-        size = np.repeat(np.array(list(sizes.values()), dtype=np.int32), n)
-        pos = np.concatenate([np.arange(x, dtype=np.int32) for x in n])
-        yield _dealt((tokens % np.uint64(buckets)).astype(np.int64), buckets, {"tokens": tokens, "nodes": node, "sizes": size, "positions": pos})
+        node = np.repeat(np.array(list(seen), dtype=np.int64), m)
+        size = np.repeat(np.array(list(sizes.values()), dtype=np.int32), m)
+        pos = np.concatenate([np.arange(x, dtype=np.int32) for x in m])
+        out = _dealt((tokens % np.uint64(buckets)).astype(np.int64), buckets, {"tokens": tokens, "nodes": node, "sizes": size, "positions": pos})
+        yield pa.RecordBatch.from_arrays([out.column(0), pa.array(np.zeros(out.num_rows, dtype=np.int32)), *out.columns[1:]], names=["bucket", "what", *out.schema.names[1:]])
 
 
 def _may(na: np.ndarray, nb: np.ndarray, pa_: np.ndarray, pb: np.ndarray, percent: int) -> np.ndarray:
@@ -161,15 +192,21 @@ def _may(na: np.ndarray, nb: np.ndarray, pa_: np.ndarray, pb: np.ndarray, percen
 
 
 def _candidates(batches: Iterator[pa.RecordBatch], percent: int, paired: int) -> Iterator[pa.RecordBatch]:
-    """kind 0: pairs (a, b, their sizes), all of a short list, with the leader in a long one; kind 1: the postings (token, node, size, position) of long lists."""
+    """kind 0: pairs (a, b, their sizes) of short lists; 1: the postings (token, node, size, position) of long ones; 2 and 3: documents (id, node, size), 3 with a null id."""
     cols: list[list[np.ndarray]] = [[], [], [], []]
     kinds = (np.uint64, np.int64, np.int32, np.int32)
     for b in batches:
+        what = b.column("what").to_numpy()
+        for i in np.flatnonzero(what > 0).tolist():
+            a, n, x = (np.frombuffer(b.column(c)[i].as_py(), dtype=t) for c, t in zip(("tokens", "nodes", "sizes"), kinds))
+            yield from _rows(1 + int(what[i]), a.view(np.int64), n, x, np.zeros(len(a), dtype=np.int64))
+        lists = b.filter(pa.array(what == 0))
         for c, name, kind in zip(cols, ("tokens", "nodes", "sizes", "positions"), kinds):
-            c += [np.frombuffer(x, dtype=kind) for x in b.column(name).to_pylist()]
+            c += [np.frombuffer(x, dtype=kind) for x in lists.column(name).to_pylist()]
     if not cols[0]:
         return
     token, node, size, pos = (np.concatenate(c) for c in cols)
+    del cols
     order = np.lexsort((node, token))
     token, node, size, pos = token[order], node[order], size[order].astype(np.int64), pos[order].astype(np.int64)
     keep = np.ones(len(token), dtype=bool)
@@ -185,51 +222,52 @@ def _candidates(batches: Iterator[pa.RecordBatch], percent: int, paired: int) ->
                 ok = _may(size[s + i], size[s + j], pos[s + i], pos[s + j], percent)
                 pairs_a.append(s[ok] + i)
                 pairs_b.append(s[ok] + j)
-    long_ = []
-    lead = mix64(node.view(np.uint64))
-    for s, m in zip(start[length > paired], length[length > paired]):
-        rows = np.arange(s, s + m)
-        long_.append(rows)
-        best = s + int(lead[s : s + m].argmin())
-        rows = rows[rows != best]
-        ok = 100 * np.minimum(size[rows], size[best]) >= percent * np.maximum(size[rows], size[best])
-        pairs_a.append(np.full(int(ok.sum()), best))
-        pairs_b.append(rows[ok])
-    ia, ib = np.concatenate(pairs_a) if pairs_a else np.zeros(0, int), np.concatenate(pairs_b) if pairs_b else np.zeros(0, int)
-    na, nb = node[ia], node[ib]
-    low, high = np.minimum(na, nb), np.maximum(na, nb)
-    _, first = np.unique(np.column_stack([low, high]), axis=0, return_index=True)
-    out = [(0, low[first], high[first], size[ia[first]], size[ib[first]])]
-    if long_:
-        rows = np.concatenate(long_)
-        out.append((1, token[rows].view(np.int64), node[rows], size[rows], pos[rows]))
-    for kind, *values in out:
-        for at in range(0, len(values[0]), 50_000):
-            part = [pa.array(v[at : at + 50_000].astype(np.int64)) for v in values]
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part[0]), kind, dtype=np.int32)), *part], names=["kind", "a", "b", "x", "y"])
+    ia, ib = (np.concatenate(x) if x else np.zeros(0, dtype=np.int64) for x in (pairs_a, pairs_b))
+    low, high = np.minimum(node[ia], node[ib]), np.maximum(node[ia], node[ib])
+    order = np.lexsort((high, low))
+    first = order[np.r_[True, (low[order][1:] != low[order][:-1]) | (high[order][1:] != high[order][:-1])]] if len(order) else order
+    yield from _rows(0, low[first], high[first], size[ia[first]], size[ib[first]])
+    rows = np.flatnonzero(np.repeat(length > paired, length))
+    yield from _rows(1, token[rows].view(np.int64), node[rows], size[rows], pos[rows])
+
+
+def _rows(kind: int, *values: np.ndarray) -> Iterator[pa.RecordBatch]:
+    for at in range(0, len(values[0]), 50_000):
+        part = [pa.array(v[at : at + 50_000].astype(np.int64)) for v in values]
+        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part[0]), kind, dtype=np.int32)), *part], names=["kind", "a", "b", "x", "y"])
 
 
 def _whole(batches: Iterator[pa.RecordBatch], k: int, percent: int) -> Iterator[pa.RecordBatch]:
-    """(node, size, p1 and p2: prefixes in the other orders by 32 bits, tokens: the whole set by 48 bits)."""
-    for b in batches:
+    """(node, size, p1 and p2: prefixes in the other orders by 32 bits, bands: hashes of MINIMA least hashes, tokens: the whole set by 48 bits)."""
+    for b in slices(batches):
         got: dict[int, tuple] = {}
         for _, s in shingles(b.column("text"), k):
             node = set_id(s)
             if node and node not in got:
                 short = [np.unique(prefix(in_order(s, o), percent).astype(np.uint32)).view(np.int32) for o in (1, 2)]
-                got[node] = (len(s), *short, _six(np.unique(s & _KEEP)).tobytes())
+                minima = np.array([in_order_min(s, 3 + i) for i in range(BANDS * MINIMA)], dtype=np.uint64).reshape(BANDS, MINIMA)
+                bands = mix64(minima[:, 0] + mix64(minima[:, 1:]).sum(1, dtype=np.uint64)).view(np.int64)
+                got[node] = (len(s), *short, bands, _packed(np.unique(s & _KEEP), 6).tobytes())
         v = list(got.values())
         yield pa.RecordBatch.from_arrays(
-            [pa.array(list(got), pa.int64()), pa.array([x[0] for x in v], pa.int64()), *[pa.array([x[i] for x in v], pa.list_(pa.int32())) for i in (1, 2)], pa.array([x[3] for x in v], pa.binary())],
-            names=["node", "size", "p1", "p2", "tokens"],
-        )
+            [
+                pa.array(list(got), pa.int64()), pa.array([x[0] for x in v], pa.int64()), *[pa.array([x[i] for x in v], pa.list_(pa.int32())) for i in (1, 2)],
+                pa.array([x[3] for x in v], pa.list_(pa.int64())), pa.array([x[4] for x in v], pa.binary()),
+            ],
+            names=["node", "size", "p1", "p2", "bands", "tokens"],
+        )
+
+
+def in_order_min(tokens: np.ndarray, order: int) -> np.uint64:
+    """The least mixed hash of an order."""
+    return mix64(tokens ^ np.uint64((order + 1) * 0x9E3779B97F4A7C15 & (1 << 64) - 1)).min()
 
 
 def _verified(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
-    for b in batches:
+    for b in slices(batches, "ta"):
         keep = []
         for x, y in zip(b.column("ta").to_pylist(), b.column("tb").to_pylist()):
-            s, t = _from_six(x), _from_six(y)
+            s, t = _unpacked(x, 6), _unpacked(y, 6)
             if len(s) > len(t):
                 s, t = t, s
             at = np.minimum(np.searchsorted(t, s), len(t) - 1)
@@ -238,35 +276,45 @@ def _verified(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.Re
         yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
 
-class _Verifier:
-    """Holds pairs of nodes against each other: the other orders' prefixes first, then whole sets."""
+def _whole_sets(docs: DataFrame, nodes: DataFrame, names: DataFrame, k: int, percent: int) -> DataFrame:
+    """_whole() of the named nodes: texts are read once more, those of the nodes' least documents only."""
+    ids = saved(names.join(nodes.hint("merge"), "node", "left_semi").select("doc_id").distinct())
+    few = ids.count() <= BROADCAST
+    texts = docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("text")
+    return saved(texts.mapInArrow(partial(_whole, k=k, percent=percent), "node long, size long, p1 array<int>, p2 array<int>, bands array<long>, tokens binary"))
+
+
+def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs that reach the similarity: the other orders' prefixes are asked first, then whole sets."""
 
-    def __init__(self, docs: DataFrame, names: DataFrame, k: int, percent: int, parts: int) -> None:
-        self.docs, self.names, self.k, self.percent, self.parts = docs, names, k, percent, parts
+    def both(of: DataFrame, *columns: str) -> DataFrame:
+        ends = saved(of.select(F.col("a").alias("node")).unionAll(of.select(F.col("b").alias("node"))).distinct())
+        few = ends.count() <= BROADCAST  # then only the sets that are asked for leave their place
+        asked = sets.join(F.broadcast(ends) if few else ends, "node", "left_semi")
+        a = asked.select(F.col("node").alias("a"), *[F.col(c).alias(f"{c}a") for c in columns])
+        b = asked.select(F.col("node").alias("b"), *[F.col(c).alias(f"{c}b") for c in columns])
+        return of.join(a.hint("merge"), "a").join(b.hint("merge"), "b")
 
-    def links(self, pairs: DataFrame) -> DataFrame:
-        nodes = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct()
-        ids = saved(self.names.join(nodes, "node", "left_semi").select("doc_id").distinct())
-        few = ids.count() <= BROADCAST
-        texts = self.docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("text")
-        sets = saved(texts.mapInArrow(partial(_whole, k=self.k, percent=self.percent), "node long, size long, p1 array<int>, p2 array<int>, tokens binary"))
+    alike = F.arrays_overlap("p1a", "p1b") & F.arrays_overlap("p2a", "p2b")
+    left = saved(both(pairs, "p1", "p2").where(alike).select("a", "b").distinct())
+    whole = both(left, "tokens").select("a", "b", F.col("tokensa").alias("ta"), F.col("tokensb").alias("tb"))
+    return saved(whole.mapInArrow(partial(_verified, percent=percent), "a long, b long"))
 
-        def both(of: DataFrame, *columns: str) -> DataFrame:
-            a = sets.select(F.col("node").alias("a"), *[F.col(c).alias(f"{c}a") for c in columns])
-            b = sets.select(F.col("node").alias("b"), *[F.col(c).alias(f"{c}b") for c in columns])
-            return of.join(a, "a").join(b, "b")
 
-        alike = F.arrays_overlap("p1a", "p1b") & F.arrays_overlap("p2a", "p2b")
-        left = saved(both(pairs, "p1", "p2").where(alike).select("a", "b").distinct())
-        whole = both(left, "tokens").select("a", "b", F.col("tokensa").alias("ta"), F.col("tokensb").alias("tb"))
-        return saved(whole.mapInArrow(partial(_verified, percent=self.percent), "a long, b long"))
+def _grouped(sets: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
+    """Pairs of nodes with the leader of each group that shares a band: near copies meet in most of their bands."""
+    rows = sets.select("node", "size", "bands").join(nodes.hint("merge"), "node", "left_semi").select("node", "size", F.posexplode("bands").alias("at", "band"))
+    rows = saved(rows)
+    lead = saved(rows.groupBy("at", "band").agg(F.min(F.struct(F.xxhash64("node", F.col("at") % LEADERS).alias("k"), "node", "size")).alias("m"), F.count("*").alias("n")).where("n > 1").select("at", "band", F.col("m.node").alias("a"), F.col("m.size").alias("x")))
+    met = rows.join(lead.hint("merge"), ["at", "band"]).where("a <> node").where(100 * F.least("x", "size") >= percent * F.greatest("x", "size"))
+    return met.select(F.least("a", "node").alias("a"), F.greatest("a", "node").alias("b"))
 
 
 def _labelled(long_: DataFrame, labels: DataFrame) -> DataFrame:
     """Long posting lists with each node's component, without lists that one component fills."""
-    rows = long_.join(labels, "node", "left").withColumn("c", F.coalesce("component", "node")).drop("component")
+    rows = long_.join(labels.hint("merge"), "node", "left").withColumn("c", F.coalesce("component", "node")).drop("component")
     open_ = saved(rows.groupBy("token").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("token"))
-    return saved(rows.join(open_, "token", "left_semi"))
+    return saved(rows.join(open_.hint("merge"), "token", "left_semi"))
 
 
 def join(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -278,31 +326,29 @@ def join(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> Da
     """
     parts = parts_for(docs)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
-    info = saved(docs.mapInArrow(partial(_sets, k=n_words), "doc_id long, n long, node long"))
-    names = saved(info.where("node <> 0").groupBy("node").agg(F.min("doc_id").alias("doc_id")))
-
     common = common_tokens(docs, n_words, parts)
     buckets = 4 * parts
-    dealt = docs.select("text").mapInArrow(partial(_postings, k=n_words, percent=percent, buckets=buckets, common=common), "bucket int, tokens binary, nodes binary, sizes binary, positions binary")
+    dealt = docs.mapInArrow(partial(_postings, k=n_words, percent=percent, buckets=buckets, common=common), "bucket int, what int, tokens binary, nodes binary, sizes binary, positions binary")
     found = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_candidates, percent=percent, paired=PAIRED), "kind int, a long, b long, x long, y long"))
-    check = _Verifier(docs, names, n_words, percent, parts)
-    links = check.links(saved(found.where("kind = 0").select("a", "b").distinct()))
-    labels = saved(components(links, "a", "b"))
+    info = found.where("kind > 1").select(F.when(F.col("kind") == 2, F.col("a")).alias("doc_id"), F.col("x").alias("n"), F.col("b").alias("node"))
+    names = saved(info.where("node <> 0").groupBy("node").agg(F.min("doc_id").alias("doc_id")).where("doc_id is not null"))
+    pairs = found.where("kind = 0").select("a", "b")
     long_ = found.where("kind = 1").select(F.col("a").alias("token"), F.col("b").alias("node"), F.col("x").alias("size"), F.col("y").alias("pos"))
-    for r in range(ROUNDS + 1):
-        rest = _labelled(long_, labels)
-        if rest.isEmpty():
-            break
-        pairs = _leaders(rest, r, percent) if r < ROUNDS else _across(rest, percent)
-        more = check.links(saved(pairs))
-        if r == ROUNDS or not more.isEmpty():
-            links = links.unionAll(more)
-            labels = saved(components(links, "a", "b"))
-    by = saved(labels.withColumnRenamed("component", "top").join(names, "node"))
-    least = by.groupBy("top").agg(F.min("doc_id").alias("component_id"))
-    linked = saved(by.join(least, "top").select("node", "component_id"))
-    named = saved(names.join(linked, "node", "left").select("node", F.coalesce("component_id", "doc_id").alias("component_id")))
-    out = info.join(named, "node", "left")
+    crowd = saved(long_.select("node").distinct())
+    ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).unionAll(crowd).distinct()
+    sets = _whole_sets(docs, ends, names, n_words, percent)
+    links = _links(saved(pairs.unionAll(_grouped(sets, crowd, percent)).distinct()), sets, percent)
+    labels = saved(components(links, "a", "b"))
+    rest = _labelled(long_, labels)
+    if not rest.isEmpty():
+        more = _links(saved(_across(rest, percent)), sets, percent)
+        if not more.isEmpty():
+            labels = saved(components(links.unionAll(more), "a", "b"))
+    by = saved(labels.withColumnRenamed("component", "top").join(names.hint("merge"), "node"))
+    least = saved(by.groupBy("top").agg(F.min("doc_id").alias("component_id")))
+    linked = saved(by.join(least.hint("merge"), "top").select("node", "component_id"))
+    named = saved(names.join(linked.hint("merge"), "node", "left").select("node", F.coalesce("component_id", "doc_id").alias("component_id")))
+    out = saved(info).join(named.hint("merge"), "node", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"))
 
@@ -320,16 +366,6 @@ def keep_one(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -
     return kept.dropDuplicates(["doc_id", "text"])
 
 
-def _leaders(rest: DataFrame, r: int, percent: int) -> DataFrame:
-    """For each list, pairs of each component's member of this round with the list's leader of this round."""
-    key = F.xxhash64(F.lit(r), F.col("node"))
-    one = rest.groupBy("token", "c").agg(F.min(F.struct(key.alias("k"), "node", "size")).alias("m")).select("token", F.col("m.k").alias("k"), F.col("m.node").alias("node"), F.col("m.size").alias("size"))
-    one = saved(one)
-    lead = saved(one.groupBy("token").agg(F.min(F.struct("k", "node", "size")).alias("m")).select("token", F.col("m.node").alias("a"), F.col("m.size").alias("x")))
-    pairs = one.join(lead, "token").where("a <> node").where(100 * F.least("x", "size") >= percent * F.greatest("x", "size"))
-    return pairs.select(F.least("a", "node").alias("a"), F.greatest("a", "node").alias("b")).distinct()
-
-
 def _across(rest: DataFrame, percent: int) -> DataFrame:
     """All pairs of a list whose components differ and whose sizes and positions allow the similarity."""
     s = rest.select("token", F.col("node").alias("a"), F.col("size").alias("x"), F.col("pos").alias("px"), F.col("c").alias("ca"))

@@ -6,6 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 
 _BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
@@ -14,7 +15,7 @@ _LOWER[65:91] += 32
 _BLANK = np.zeros(256, dtype=bool)
 _BLANK[[9, 10, 11, 12, 13, 32]] = True
 #: Bytes looked at together; a longer text is looked at alone.
-CHUNK = 2 << 20
+CHUNK = 512 << 10
 
 
 def mix64(x: np.ndarray) -> np.ndarray:
@@ -26,10 +27,20 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
+_KNOWN: dict[int, np.ndarray] = {}
+
+
 def _powers(base: np.uint64, n: int) -> np.ndarray:
-    out = np.full(n, base, dtype=np.uint64)
-    out[:1] = 1
-    return np.cumprod(out, dtype=np.uint64)
+    """1, base, base^2, ...: kept for the usual chunk, made anew for a longer text."""
+    known = _KNOWN.get(int(base))
+    if known is not None and len(known) >= n:
+        return known[:n]
+    out = np.full(max(n, CHUNK), base, dtype=np.uint64)
+    out[0] = 1
+    out = np.cumprod(out, dtype=np.uint64)
+    if len(out) <= CHUNK:
+        _KNOWN[int(base)] = out
+    return out[:n]
 
 
 def chunks(texts: pa.Array) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
@@ -98,3 +109,16 @@ def shingles(texts: pa.Array, k: int) -> Iterator[tuple[int, np.ndarray]]:
         ends = np.searchsorted(text, np.arange(len(offsets)), "left")
         for i in range(len(offsets) - 1):
             yield first + i, np.unique(total[ends[i] : ends[i + 1]])
+
+
+def slices(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 6 << 20) -> Iterator[pa.RecordBatch]:
+    """The batches in runs of rows whose texts are about `most` bytes together, so that what is made of a run stays small."""
+    for b in batches:
+        size = pc.fill_null(pc.binary_length(b.column(column)), 0).to_numpy(zero_copy_only=False)
+        ends = np.cumsum(size)
+        first = 0
+        while first < len(size):
+            start = ends[first - 1] if first else 0
+            last = max(first + 1, int(np.searchsorted(ends, start + most, "right")))
+            yield b.slice(first, last - first)
+            first = last

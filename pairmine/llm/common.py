@@ -48,6 +48,8 @@ def parts_for(df: DataFrame, per_part: int = 12 << 20) -> int:
     spark = df.sparkSession
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
     size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    if size >= 1 << 56:  # the optimizer doesn't know: a row counts as 4 KB
+        size = df.count() << 12
     return max(least, min(200_000, math.ceil(size / per_part)))
 
 

@@ -72,7 +72,7 @@ def with_next(docs: DataFrame, parts: int) -> DataFrame:
     row's successor by falling doc_id stands in its own slice; the successor of the last row is the first of all. Bounds
     and the largest id of each slice, a number a slice, come to the driver.
     """
-    spread = 4 * parts
+    spread = min(4 * parts, 20_000)
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("t"))
     rows = rows.withColumn("__id", F.coalesce("doc_id", F.lit(-(1 << 63))))
     cuts = rows.select(F.percentile_approx("__id", [i / spread for i in range(1, spread)], 10 * spread).alias("q")).first()["q"] or []

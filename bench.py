@@ -38,6 +38,7 @@ def main() -> None:
     def run(name: str, f) -> tuple[float, int]:
         s, n = metrics.timed(f)
         queries[name], patterns[name] = round(s, 3), n
+        print(name, round(s, 2), n, file=sys.stderr, flush=True)
         return s, n
 
     began = time.perf_counter()
@@ -54,7 +55,7 @@ def main() -> None:
     run("userday_baseline", lambda: mine.baseline(tables["userday"], 0.01))
 
     ratios: dict[str, dict] = {}
-    big = {"first": 10_000, "pnum": 10, "psize": 12, "pinst": 100}
+    big = {"first": 10_000, "pnum": 10, "psize": 12, "pinst": 100, "alphabet": 1000}
     syn = checkpoint(workloads.synthetic(spark, d, **big))
     for ms in (100, 80, 60):
         a = run(f"synth_all_{ms}", lambda ms=ms: mine.all_frequent(syn, ms, 0.0001))

@@ -22,10 +22,10 @@ def example(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(list(EXAMPLE), PAIRS)
 
 
-def synthetic(spark: SparkSession, d: str, *, first: int, pnum: int, psize: int, pinst: int, seed: int = 1) -> DataFrame:
-    """Brand sequences of `first` orders with pnum patterns of up to psize events in pinst hosts each."""
+def synthetic(spark: SparkSession, d: str, *, first: int, pnum: int, psize: int, pinst: int, seed: int = 1, alphabet: int = BRANDS) -> DataFrame:
+    """Brand sequences of `first` orders with pnum patterns of up to psize events of 1..alphabet in pinst hosts each."""
     base = synth.base(pairs.order_sequences(spark, d, "p_brand"), seed, first)
-    return synth.inject(base, synth.patterns(spark, pnum, psize, BRANDS, seed), pinst, seed)
+    return synth.inject(base, synth.patterns(spark, pnum, psize, alphabet, seed), pinst, seed)
 
 
 def coded(rows: DataFrame) -> tuple[DataFrame, DataFrame]:

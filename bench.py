@@ -49,9 +49,9 @@ def main() -> None:
         "userday": checkpoint(pairs.userday_pairs(spark, d)),
     }
     n = {k: t.count() for k, t in tables.items()}
-    for k, share in (("orders", 0.3), ("lineitem", 0.02), ("userday", 0.01)):
-        run(f"{k}_all", lambda k=k, share=share: mine.all_frequent(tables[k], share, 0.0001))
-        run(f"{k}_closed", lambda k=k, share=share: mine.closed(tables[k], share, 0.0001))
+    for k, share in (("orders", 0.3), ("lineitem", 0.01), ("userday", 0.01)):
+        run(f"{k}_all", lambda k=k, share=share: mine.all_frequent(tables[k], share))
+        run(f"{k}_closed", lambda k=k, share=share: mine.closed(tables[k], share))
     run("userday_baseline", lambda: mine.baseline(tables["userday"], 0.01))
 
     ratios: dict[str, dict] = {}
@@ -64,13 +64,13 @@ def main() -> None:
     full = checkpoint(workloads.synthetic(spark, d, **big | {"psize": 30}))
     for ms in (100, 60, 20):
         run(f"synth30_closed_{ms}", lambda ms=ms: mine.closed(full, ms, 0.0001))
-    for first in (5_000, 15_000, 25_000):
+    for first in (5_000, 25_000):
         t = checkpoint(workloads.synthetic(spark, d, **big | {"first": first, "pnum": 30, "psize": 30}))
         run(f"synth_d_{first}", lambda t=t: mine.closed(t, 60, 0.0001))
-    for pnum in (10, 30, 50):
+    for pnum in (10, 50):
         t = checkpoint(workloads.synthetic(spark, d, **big | {"pnum": pnum, "psize": 30}))
         run(f"synth_pnum_{pnum}", lambda t=t: mine.closed(t, 60, 0.0001))
-    for psize in (30, 34, 38):
+    for psize in (30, 38):
         t = checkpoint(workloads.synthetic(spark, d, **big | {"pnum": 30, "psize": psize}))
         run(f"synth_psize_{psize}", lambda t=t: mine.closed(t, 60, 0.0001))
     copies = checkpoint(workloads.documents(spark, d, 12, stems=True))

@@ -28,7 +28,7 @@ SEEDS = ("idiot", "moron", "stupid", "loser", "scum", "trash", "clown", "worthle
 EXCEPTIONS = ("trash can", "trash bin", "clown fish", "circus clown", "sore loser", "stupid mistake")
 
 #: Labelled documents of each class that weights are learned from, at most.
-SAMPLE = {1: 5000, 0: 7000}
+SAMPLE = {1: 3000, 0: 7000}
 #: A learned stem has so many letters.
 STEM = range(4, 8)
 
@@ -112,19 +112,19 @@ def learn(rows: Iterable[tuple[str | None, int]], *, seeds: tuple[str, ...] = SE
     intercept are fitted by penalised logistic regression.
     """
     rows = [(t or "", int(y)) for t, y in rows]
-    ask: dict[str, set] = {}
     n_pos, n_neg = sum(y for _, y in rows) or 1, sum(1 - y for _, y in rows) or 1
-    df = Counter()
-    seen: set[str] = set()
-    for t, y in rows:
-        if y and t not in seen:
-            seen.add(t)
-            mine = set()
-            for p, beside in _patterns(t):
-                ask.setdefault(p, set()).add(hash(beside)) if len(ask.get(p, ())) < 64 else None
-                mine.add(p)
-            df.update(mine)
-    kept = {p for p, b in ask.items() if len(b) >= least and df[p] >= least_texts}
+    toxic = sorted({t for t, y in rows if y})
+    df: Counter = Counter()
+    for t in toxic:
+        df.update({p for p, _ in _patterns(t)})
+    df = Counter({p: n for p, n in df.items() if n >= least_texts})  # most patterns are of one text: they go before neighbours are gathered
+    beside: dict[str, set] = {}
+    for t in toxic:
+        for p, b in _patterns(t):
+            if p in df and len(got := beside.setdefault(p, set())) < least:
+                got.add(hash(b))
+    kept = {p for p, b in beside.items() if len(b) >= least}
+    del beside
     neg: Counter = Counter()
     for t, y in rows:
         if not y:

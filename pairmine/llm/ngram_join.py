@@ -5,17 +5,18 @@ prefixes, whatever global order the tokens stand in. Candidates are found in the
 tokens of many documents come last; then they must also share a prefix token under two other orders; what is left is
 compared whole. Equal sets are one node throughout. A token's posting list of more than PAIRED nodes isn't paired off at once:
 its nodes are first compared with the leaders of groups that share minima of hashes, linked ones become components, and
-then only nodes of different components are paired.
+then only nodes of different components are paired, if their parity bitmaps allow it: a bit holds whether a set has an odd
+number of the tokens that fall on it, so two bitmaps differ in at most as many bits as the sets differ in tokens.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import partial
+from functools import partial, reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import parts_for, saved
@@ -30,6 +31,8 @@ PAIRED = 8
 BANDS, MINIMA = 8, 2
 #: Ways in which the bands pick their groups' leaders: bands of one way mostly agree on the leader of near copies.
 LEADERS = 2
+#: Words of 64 bits of a set's parity bitmap.
+BITS = 16
 #: A token is common from so many documents on; the most common ones, up to MOST_COMMON, come last in the first order.
 COMMON, MOST_COMMON = 16, 1 << 20
 #: Rows that a hint may broadcast.
@@ -237,8 +240,15 @@ def _rows(kind: int, *values: np.ndarray) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.full(len(part[0]), kind, dtype=np.int32)), *part], names=["kind", "a", "b", "x", "y"])
 
 
+def parities(tokens: np.ndarray) -> np.ndarray:
+    """BITS words of a set's parity bitmap."""
+    at = (mix64(tokens ^ np.uint64(0xB175)) % np.uint64(64 * BITS)).astype(np.int64)
+    odd = (np.bincount(at, minlength=64 * BITS) & 1).astype(np.uint8)
+    return np.packbits(odd, bitorder="little").view("<i8")
+
+
 def _whole(batches: Iterator[pa.RecordBatch], k: int, percent: int) -> Iterator[pa.RecordBatch]:
-    """(node, size, p1 and p2: prefixes in the other orders by 32 bits, bands: hashes of MINIMA least hashes, tokens: the whole set by 48 bits)."""
+    """(node, size, p1 and p2: prefixes in the other orders by 32 bits, bands: hashes of MINIMA least hashes, bits: parity bitmap, tokens: the whole set by 48 bits)."""
     for b in slices(batches):
         got: dict[int, tuple] = {}
         for _, s in shingles(b.column("text"), k):
@@ -247,14 +257,14 @@ def _whole(batches: Iterator[pa.RecordBatch], k: int, percent: int) -> Iterator[
                 short = [np.unique(prefix(in_order(s, o), percent).astype(np.uint32)).view(np.int32) for o in (1, 2)]
                 minima = np.array([in_order_min(s, 3 + i) for i in range(BANDS * MINIMA)], dtype=np.uint64).reshape(BANDS, MINIMA)
                 bands = mix64(minima[:, 0] + mix64(minima[:, 1:]).sum(1, dtype=np.uint64)).view(np.int64)
-                got[node] = (len(s), *short, bands, _packed(np.unique(s & _KEEP), 6).tobytes())
+                got[node] = (len(s), *short, bands, parities(s), _packed(np.unique(s & _KEEP), 6).tobytes())
         v = list(got.values())
         yield pa.RecordBatch.from_arrays(
             [
                 pa.array(list(got), pa.int64()), pa.array([x[0] for x in v], pa.int64()), *[pa.array([x[i] for x in v], pa.list_(pa.int32())) for i in (1, 2)],
-                pa.array([x[3] for x in v], pa.list_(pa.int64())), pa.array([x[4] for x in v], pa.binary()),
+                *[pa.array([x[i] for x in v], pa.list_(pa.int64())) for i in (3, 4)], pa.array([x[5] for x in v], pa.binary()),
             ],
-            names=["node", "size", "p1", "p2", "bands", "tokens"],
+            names=["node", "size", "p1", "p2", "bands", "bits", "tokens"],
         )
 
 
@@ -281,7 +291,7 @@ def _whole_sets(docs: DataFrame, nodes: DataFrame, names: DataFrame, k: int, per
     ids = saved(names.join(nodes.hint("merge"), "node", "left_semi").select("doc_id").distinct())
     few = ids.count() <= BROADCAST
     texts = docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("text")
-    return saved(texts.mapInArrow(partial(_whole, k=k, percent=percent), "node long, size long, p1 array<int>, p2 array<int>, bands array<long>, tokens binary"))
+    return saved(texts.mapInArrow(partial(_whole, k=k, percent=percent), "node long, size long, p1 array<int>, p2 array<int>, bands array<long>, bits array<long>, tokens binary"))
 
 
 def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -341,6 +351,7 @@ def join(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> Da
     labels = saved(components(links, "a", "b"))
     rest = _labelled(long_, labels)
     if not rest.isEmpty():
+        rest = saved(rest.join(sets.select("node", "bits").hint("merge"), "node"))
         more = _links(saved(_across(rest, percent)), sets, percent)
         if not more.isEmpty():
             labels = saved(components(links.unionAll(more), "a", "b"))
@@ -367,9 +378,14 @@ def keep_one(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -
 
 
 def _across(rest: DataFrame, percent: int) -> DataFrame:
-    """All pairs of a list whose components differ and whose sizes and positions allow the similarity."""
-    s = rest.select("token", F.col("node").alias("a"), F.col("size").alias("x"), F.col("pos").alias("px"), F.col("c").alias("ca"))
-    t = rest.select("token", F.col("node").alias("b"), F.col("size").alias("y"), F.col("pos").alias("py"), F.col("c").alias("cb"))
+    """All pairs of a list whose components differ and whose sizes, positions and bitmaps allow the similarity.
+
+    Two sets that reach it differ in at most (100 - percent) / (100 + percent) of the sum of their sizes.
+    """
+    s = rest.select("token", F.col("node").alias("a"), F.col("size").alias("x"), F.col("pos").alias("px"), F.col("c").alias("ca"), F.col("bits").alias("ba"))
+    t = rest.select("token", F.col("node").alias("b"), F.col("size").alias("y"), F.col("pos").alias("py"), F.col("c").alias("cb"), F.col("bits").alias("bb"))
     most = 1 + F.least(F.col("x") - 1 - F.col("px"), F.col("y") - 1 - F.col("py"))
     ok = (100 * F.least("x", "y") >= percent * F.greatest("x", "y")) & ((100 + percent) * most >= percent * (F.col("x") + F.col("y")))
-    return s.join(t, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & ok).select("a", "b").distinct()
+    differ = reduce(Column.__add__, [F.bit_count(F.col("ba")[i].bitwiseXOR(F.col("bb")[i])) for i in range(BITS)])
+    alike = (100 + percent) * differ <= (100 - percent) * (F.col("x") + F.col("y"))
+    return s.join(t, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & ok & alike).select("a", "b").distinct()

@@ -304,6 +304,16 @@ def test_join_with_every_token_common(spark, monkeypatch):
     assert got == brute_join(rows, 4, 85)
 
 
+def test_bitmaps_never_differ_more_than_sets():
+    rng = np.random.default_rng(5)
+    for n in (0, 1, 30, 900, 6000):
+        for gone in (0, 1, 20, 300):
+            x = rng.integers(0, 1 << 63, n).astype(np.uint64)
+            y = np.r_[x[gone:], rng.integers(0, 1 << 63, gone).astype(np.uint64)]
+            bits = int(np.bitwise_count((ngram_join.parities(x) ^ ngram_join.parities(y)).view(np.uint64)).sum())
+            assert bits <= len(np.setxor1d(x, y)) and (gone > 20 or n > 900 or bits >= 0.8 * len(np.setxor1d(x, y)))
+
+
 def test_join_of_odd_rows(spark, odd, none):
     got = ngram_join.join(odd).collect()
     assert len(got) == len(ODD) and {r.component_id for r in got if r.doc_id in (4, 5)} == {4}

@@ -16,10 +16,10 @@ from functools import partial, reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import parts_for, saved
+from .common import detached, parts_for, saved
 from .components import components
 from .wordhash import mix64, shingles, slices
 
@@ -31,6 +31,8 @@ PAIRED = 8
 BANDS, MINIMA = 8, 2
 #: Ways in which the bands pick their groups' leaders: bands of one way mostly agree on the leader of near copies.
 LEADERS = 2
+#: Nodes of a posting list that masters() first pairs with the later ones, and how many times as many in each further round.
+HEADS = 8
 #: Words of 64 bits of a set's parity bitmap.
 BITS = 16
 #: A token is common from so many documents on; the most common ones, up to MOST_COMMON, come last in the first order.
@@ -389,3 +391,71 @@ def _across(rest: DataFrame, percent: int) -> DataFrame:
     differ = reduce(Column.__add__, [F.bit_count(F.col("ba")[i].bitwiseXOR(F.col("bb")[i])) for i in range(BITS)])
     alike = (100 + percent) * differ <= (100 - percent) * (F.col("x") + F.col("y"))
     return s.join(t, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & ok & alike).select("a", "b").distinct()
+
+
+def masters(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """(doc_id, master) of documents that are similar enough to one of a lesser id; master is the least such id.
+
+    The links are those of join(), but each has to be direct, so components don't serve. Equal sets are one node, named by
+    its least id. Short posting lists are paired off at once. Long ones are ordered by that id, and a node needs only its
+    least link: each round pairs the next nodes of every list with later ones that have no link below them yet. Members of a family of near copies find their
+    master in the first rounds, so the family costs its nodes, not its square; no list and no pair is left out.
+    """
+    parts = parts_for(docs)
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).where("doc_id is not null")
+    common = common_tokens(docs, n_words, parts)
+    dealt = docs.mapInArrow(partial(_postings, k=n_words, percent=percent, buckets=4 * parts, common=common), "bucket int, what int, tokens binary, nodes binary, sizes binary, positions binary")
+    found = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_candidates, percent=percent, paired=PAIRED), "kind int, a long, b long, x long, y long"))
+    info = found.where("kind = 2 and b <> 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"))
+    names = saved(info.groupBy("node").agg(F.min("doc_id").alias("doc_id")))
+    by_id = Window.partitionBy("token").orderBy("id")
+    lists = found.where("kind = 1").select(F.col("a").alias("token"), F.col("b").alias("node"), F.col("x").alias("size"), F.col("y").alias("pos"))
+    lists = saved(lists.join(names.withColumnRenamed("doc_id", "id").hint("merge"), "node").withColumn("rank", F.row_number().over(by_id)))
+    short = found.where("kind = 0").select("a", "b")
+    ends = short.select(F.col("a").alias("node")).unionAll(short.select(F.col("b").alias("node"))).unionAll(lists.select("node")).distinct()
+    ids = saved(names.join(ends.hint("merge"), "node", "left_semi").select("doc_id"))
+    maps = docs.join(ids.hint("merge"), "doc_id", "left_semi").select("text").mapInArrow(partial(_bitmaps, k=n_words), "node long, size long, bits array<long>")
+    maps = saved(maps.dropDuplicates(["node"]))
+
+    def least(pairs: DataFrame, best: DataFrame | None) -> DataFrame:
+        """(node, best): the least linked id of the nodes that have one, by these pairs and those before."""
+        pairs = _alike(saved(pairs.distinct()), maps, percent)
+        ends = saved(pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct())
+        links = _links(pairs, _whole_sets(docs, ends, names, n_words, percent).dropDuplicates(["node"]), percent)
+        id_ = lambda c: names.select(F.col("node").alias(c), F.col("doc_id").alias(f"i{c}")).hint("merge")
+        new = links.join(id_("a"), "a").join(id_("b"), "b").select(F.when(F.col("ia") < F.col("ib"), F.col("b")).otherwise(F.col("a")).alias("node"), F.least("ia", "ib").alias("best"))
+        new = new if best is None else new.unionAll(best)
+        return detached(new.groupBy("node").agg(F.min("best").alias("best")))
+
+    best = least(short, None)
+    low, high = 0, HEADS
+    longest = lists.agg(F.max("rank")).first()[0] or 0
+    while low < longest - 1:
+        a = lists.where((F.col("rank") > low) & (F.col("rank") <= high))
+        a = a.select("token", F.col("node").alias("a"), F.col("id").alias("ia"), F.col("size").alias("x"), F.col("pos").alias("px"), F.col("rank").alias("ra"))
+        b = lists.where(F.col("rank") > low + 1).join(best.hint("merge"), "node", "left")
+        b = b.select("token", F.col("node").alias("b"), F.col("size").alias("y"), F.col("pos").alias("py"), F.col("rank").alias("rb"), "best")
+        most = 1 + F.least(F.col("x") - 1 - F.col("px"), F.col("y") - 1 - F.col("py"))
+        ok = (100 * F.least("x", "y") >= percent * F.greatest("x", "y")) & ((100 + percent) * most >= percent * (F.col("x") + F.col("y")))
+        met = a.join(b, "token").where((F.col("ra") < F.col("rb")) & (F.col("best").isNull() | (F.col("ia") < F.col("best"))) & ok)
+        best = least(met.select("a", "b"), best)
+        low, high = high, high * HEADS
+    own = info.join(names.withColumnRenamed("doc_id", "least").hint("merge"), "node")
+    own = own.join(best.hint("merge"), "node", "left")
+    return own.groupBy("doc_id").agg(F.min(F.least("least", "best")).alias("master")).where("master < doc_id")
+
+
+def _bitmaps(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    """(node, size, bits: parity bitmap) of the texts' sets."""
+    for b in slices(batches):
+        got = [(set_id(s), len(s), parities(s)) for _, s in shingles(b.column("text"), k) if len(s)]
+        yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in got], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.list_(pa.int64())))], names=["node", "size", "bits"])
+
+
+def _alike(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs whose bitmaps allow the similarity, as in _across()."""
+    a = sets.select(F.col("node").alias("a"), F.col("size").alias("x"), F.col("bits").alias("ba"))
+    b = sets.select(F.col("node").alias("b"), F.col("size").alias("y"), F.col("bits").alias("bb"))
+    differ = reduce(Column.__add__, [F.bit_count(F.col("ba")[i].bitwiseXOR(F.col("bb")[i])) for i in range(BITS)])
+    both = pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b")
+    return saved(both.where((100 + percent) * differ <= (100 - percent) * (F.col("x") + F.col("y"))).select("a", "b"))

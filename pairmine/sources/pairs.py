@@ -150,23 +150,15 @@ def duplicates(docs: DataFrame, all_pairs: bool = False) -> DataFrame:
     return out
 
 
-#: A shingle of more documents than this links none: such a frequent one says little, and pairs grow with its square.
-FREQUENT_SHINGLE = 200
-
-
-def near_duplicates(docs: DataFrame, k: int = 3, threshold: float = 0.5, n_words: int = 60) -> DataFrame:
-    """(doc_id, master) of documents whose first n_words words share enough k-token shingles with an older one, its least such id."""
-    t = F.slice(T.tokens(F.col("text")), 1, n_words)
-    d = docs.select("doc_id", t.alias("t")).where(F.size("t") >= k)
-    shingle = F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("t") - k + 1), lambda i: F.array_join(F.slice("t", i, k), " ")))
-    s = d.select("doc_id", shingle.alias("s"))
-    one = s.select("doc_id", F.size("s").alias("n"), F.explode("s").alias("x"))
-    rare = one.groupBy("x").agg(F.count("*").alias("m")).where(F.col("m").between(2, FREQUENT_SHINGLE)).select("x")
-    one = one.join(rare, "x")
-    a, b = one.select("x", F.col("doc_id").alias("a"), F.col("n").alias("na")), one.select("x", F.col("doc_id").alias("b"), F.col("n").alias("nb"))
-    met = a.join(b, "x").where("a < b").groupBy("a", "b").agg(F.first("na").alias("na"), F.first("nb").alias("nb"), F.count("*").alias("both"))
-    ok = met.where(F.col("both") >= threshold * (F.col("na") + F.col("nb") - F.col("both")))
-    return ok.groupBy(F.col("b").alias("doc_id")).agg(F.min("a").alias("master"))
+def near_duplicates(docs: DataFrame, k: int = 3, percent: int = 50) -> DataFrame:
+    """(doc_id, master) of documents whose k-token shingles have a Jaccard similarity of percent / 100 or more with an older one's, its least such id.
+
+    Texts are taken whole and no shingle is too frequent; texts of fewer than k tokens have no shingle.
+    """
+    from ..llm import common, ngram_join  # the corpus operators may not be installed
+
+    t = docs.select("doc_id", T.tokens(F.col("text")).alias("t")).where(F.size("t") >= k)
+    return ngram_join.masters(common.saved(t.select("doc_id", F.array_join("t", " ").alias("text"))), n_words=k, percent=percent)
 
 
 def mismatched(dups: DataFrame, seed: int = 11) -> DataFrame:

@@ -1,5 +1,7 @@
 """Sources, sinks, encoding, synthetic data, measures."""
 
+import random
+
 import pytest
 from pairmine.operators import features, metrics, mine
 from pairmine.plans import workloads
@@ -67,6 +69,32 @@ def test_no_copy_meets_its_own_master(spark):
     assert bad.count() == 0 and pairs.mismatched(dups).count() == 33
 
 
+def test_near_duplicates_are_whole(spark):
+    """A group of 300 near and 250 exact copies, texts that differ or agree only after word 60, random families: as brute force has it."""
+    rng = random.Random(5)
+    words = [f"w{i}" for i in range(400)]
+    text = lambda n: rng.choices(words, k=n)
+    base, head, tail, copy = text(90), text(60), text(200), text(40)
+    rows = []
+    for i in range(300):
+        edited = base.copy()
+        edited[rng.randrange(90)] = f"x{i}"
+        rows.append(edited)
+    rows += [copy] * 250 + [head + text(200), head + text(200), text(60) + tail, text(60) + tail, ["a", "b"], ["a", "b"], ["a", "b", "c"], ["a", "b", "c"]]
+    for _ in range(20):
+        root = text(rng.randrange(20, 80))
+        for _ in range(4):
+            rows.append([w if rng.random() > 0.12 else rng.choice(words) for w in root])
+    rng.shuffle(rows)
+    texts = [(i, " ".join(r).upper() if i % 2 else ", ".join(r)) for i, r in enumerate(rows)]
+    sets = [{tuple(r[j : j + 3]) for j in range(len(r) - 2)} for r in rows]
+    want = {}
+    for b, s in enumerate(sets):
+        want[b] = next((a for a, t in enumerate(sets[:b]) if s and t and 2 * len(s & t) >= len(s | t)), None)
+    got = pairs.near_duplicates(spark.createDataFrame([*texts, (9999, None)], "doc_id long, text string")).collect()
+    assert len(got) > 548 and {r.doc_id: r.master for r in got} == {b: a for b, a in want.items() if a is not None}
+
+
 def test_measures(spark):
     s = spark.createDataFrame([(0.9, 1), (0.8, 0), (0.8, 1), (0.1, 0)], "score double, label int")
     assert metrics.auc(s).first()[0] == pytest.approx(0.875)

@@ -21,8 +21,12 @@ SHARD, MOST_SHARDS = 1500, 2048
 #: Shards that a vector is indexed in: tried in turn until the audit's recall reaches ENOUGH.
 OVERLAPS = (4, 8, 16)
 ENOUGH = 0.98
+#: A recall below this is an error.
+DEMANDED = 0.9
 #: Neighbours looked at for pruning and kept, slack of the pruning, width of the search.
 NEAR, DEGREE, SLACK, WIDTH = 64, 24, 1.2, 32
+#: Vectors asked for in a group of the exact search, about.
+ASKED = 4096
 #: Vectors that the audit compares with all others.
 AUDIT = 128
 
@@ -264,8 +268,91 @@ def links(nodes: DataFrame, least: float, overlap: int, c: np.ndarray) -> tuple[
     return counts, found.where("kind = 1").select("a", "b").unionAll(cross)
 
 
+def _radii(batches: Iterator[pa.RecordBatch], c: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """(home, angle) of each vector's nearest centroid, the widest angle of the batch for each."""
+    unit = c / np.maximum(np.linalg.norm(c, axis=1, keepdims=True), 1e-300)
+    for b in batches:
+        if not b.num_rows:
+            continue
+        x = matrix(b.column("unit").to_pylist())
+        home = (x @ c.T).argmax(1)
+        angle = np.arccos(np.clip(np.einsum("nd,nd->n", x, unit[home]), -1, 1))
+        used = np.unique(home)
+        yield pa.RecordBatch.from_arrays([pa.array(used), pa.array([angle[home == h].max() for h in used])], names=["home", "angle"])
+
+
+def _reach(batches: Iterator[pa.RecordBatch], c: np.ndarray, radius: np.ndarray, least: float, salts: int) -> Iterator[pa.RecordBatch]:
+    """(node, unit, weight, shard, salt, asks): each vector as a member of its home for every salt, and as one that asks in all shards it can have links in."""
+    unit = c / np.maximum(np.linalg.norm(c, axis=1, keepdims=True), 1e-300)
+    for b in batches:
+        for at in range(0, b.num_rows, 1024):
+            part = b.slice(at, 1024)
+            x = matrix(part.column("unit").to_pylist())
+            home = (x @ c.T).argmax(1)
+            # two vectors within the angle: their angles to a centroid differ by no more than it
+            may = np.arccos(np.clip(x @ unit.T, -1, 1)) <= radius + math.acos(least) + 1e-6
+            salt = np.mod(part.column("node").to_numpy(), salts)
+            row, shard = np.nonzero(may)
+            rows = np.concatenate([np.repeat(np.arange(len(x)), salts), row])
+            out = pa.Table.from_batches([part]).take(pa.array(rows))
+            columns = {
+                "shard": np.concatenate([np.repeat(home, salts), shard]),
+                "salt": np.concatenate([np.tile(np.arange(salts), len(x)), salt[row]]),
+                "asks": np.concatenate([np.zeros(len(x) * salts, dtype=bool), np.ones(len(row), dtype=bool)]),
+            }
+            for name, v in columns.items():
+                out = out.append_column(name, pa.array(v))
+            yield from out.combine_chunks().to_batches()
+
+
+def _compared(group: pd.DataFrame, least: float) -> pd.DataFrame:
+    """kind 0: (node, weight of what it links with among the members), 1: links of a spanning forest."""
+    member, asks = group[~group["asks"]], group[group["asks"]]
+    empty = np.zeros((0, 3), dtype=np.int64)
+    out = [empty]
+    if len(member) and len(asks):
+        x, m, w = matrix(member["unit"]), member["node"].to_numpy(), member["weight"].to_numpy()
+        q, n = matrix(asks["unit"]), asks["node"].to_numpy()
+        names = np.unique(np.concatenate([m, n]))
+        root = list(range(len(names)))
+
+        def find(i: int) -> int:
+            while root[i] != i:
+                root[i] = root[root[i]]
+                i = root[i]
+            return i
+
+        at_m, at_n, tree = np.searchsorted(names, m), np.searchsorted(names, n), []
+        for at in range(0, len(q), 256):
+            near = (q[at : at + 256] @ x.T >= least) & (n[at : at + 256, None] != m)
+            count = (near * w).sum(1)
+            own = np.flatnonzero(count)
+            out.append(np.column_stack([np.zeros(len(own), dtype=np.int64), n[at + own], count[own]]))
+            for i, j in np.argwhere(near).tolist():
+                i, j = find(at_n[at + i]), find(at_m[j])
+                if i != j:
+                    root[max(i, j)] = min(i, j)
+                    tree.append((names[i], names[j]))
+        if tree:
+            t = np.array(tree, dtype=np.int64)
+            out.append(np.column_stack([np.ones(len(t), dtype=np.int64), t]))
+    return pd.DataFrame(np.vstack(out), columns=["kind", "a", "b"])
+
+
+def exact_links(nodes: DataFrame, least: float, c: np.ndarray) -> tuple[DataFrame, DataFrame]:
+    """links() by comparing every node with the members of all shards whose centroid and radius allow the cosine, in blocks: slow, but whole."""
+    radius = np.full(len(c), -np.inf)
+    for r in nodes.mapInArrow(lambda it: _radii(it, c), "home long, angle double").groupBy("home").agg(F.max("angle").alias("angle")).collect():
+        radius[r["home"]] = r["angle"]
+    salts = max(1, math.ceil(nodes.count() / ASKED))
+    placed = nodes.mapInArrow(lambda it: _reach(it, c, radius, least, salts), "node long, unit binary, weight long, shard long, salt long, asks boolean")
+    found = saved(placed.groupBy("shard", "salt").applyInPandas(lambda g: _compared(g, least), "kind long, a long, b long"))
+    counts = saved(found.where("kind = 0").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("n")))
+    return counts, found.where("kind = 1").select("a", "b")
+
+
 def audit(nodes: DataFrame, counts: DataFrame, least: float) -> float:
-    """Share of the true linked weight that was found, over AUDIT nodes compared with all in blocks; 1 if there is none."""
+    """Share of the true linked weight that was found, over all and as a mean over the nodes with links, the lesser; of AUDIT nodes compared with all in blocks. 1 if there is none."""
     picked = bounded_sample(nodes.withColumn("all", F.lit(1)), ["all"], "node", AUDIT)
     asked = nodes.join(F.broadcast(picked.select("node")), "node").select("node", "unit").toPandas().sort_values("node")
     if asked.empty:
@@ -274,8 +361,8 @@ def audit(nodes: DataFrame, counts: DataFrame, least: float) -> float:
     true = nodes.mapInArrow(lambda it: _weights_near(it, ids, x, least), "node long, true long").groupBy("node").agg(F.sum("true").alias("true"))
     own = nodes.select("node", "weight")
     got = true.join(own, "node").join(counts, "node", "left").select((F.col("true") - F.col("weight")).alias("t"), F.coalesce("n", F.lit(0)).alias("n"))
-    r = got.agg(F.sum("t").alias("t"), F.sum(F.least("t", "n")).alias("n")).first()
-    return 1.0 if not r["t"] else r["n"] / r["t"]
+    r = got.agg(F.sum("t").alias("t"), F.sum(F.least("t", "n")).alias("n"), F.avg(F.when(F.col("t") > 0, F.least("t", "n") / F.col("t"))).alias("each")).first()
+    return 1.0 if not r["t"] else min(r["n"] / r["t"], r["each"])
 
 
 def near_duplicates(vectors: DataFrame, *, least: float = 0.9) -> DataFrame:
@@ -286,7 +373,8 @@ def near_duplicates(vectors: DataFrame, *, least: float = 0.9) -> DataFrame:
     batch's. Equal vectors are one node with a weight, so a hot vector costs nothing more. Shards are the clusters of
     centroids fitted on a bounded sample; each node is indexed in its `overlap` nearest ones and searched for in the
     first. Pairs whose ends share that home are counted where they are found; only pairs across homes are sent on. The
-    recall, audited against brute force, is a column; below ENOUGH the overlap is widened.
+    recall, audited against brute force, is a column; below ENOUGH the overlap is widened, and if that isn't enough, all
+    nodes are searched for exactly. A recall below DEMANDED even then is an error.
     """
     rows = saved(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").mapInArrow(_units, "vec_id long, unit binary"))
     rows = rows.withColumn("node", F.when(F.col("unit").isNotNull(), F.xxhash64("unit")))
@@ -304,6 +392,11 @@ def near_duplicates(vectors: DataFrame, *, least: float = 0.9) -> DataFrame:
             recall = audit(body, counts, least)
             if recall >= ENOUGH or overlap >= len(c):
                 break
+        if recall < ENOUGH:
+            counts, spanning = exact_links(body, least, c)
+            recall = audit(body, counts, least)
+            if recall < DEMANDED:
+                raise RuntimeError(f"the exact search has a recall of {recall}")
     if counts is None:
         return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"), F.lit(recall).alias("recall"))
     top = components(spanning, "a", "b")

@@ -234,6 +234,22 @@ def test_vectors(spark):
     assert vectors.near_duplicates(df.where("vec_id >= 500")).count() == 5
 
 
+def test_vectors_that_no_overlap_finds(spark, monkeypatch):
+    """Close copies over more shards than a vector is indexed in: the exact search gives all links."""
+    for name, value in (("SHARD", 20), ("OVERLAPS", (1, 2)), ("ASKED", 100)):
+        monkeypatch.setattr(vectors, name, value, raising=False)
+    rnd = np.random.default_rng(7)
+    x = np.vstack([rnd.normal(size=16) + rnd.normal(size=(300, 16)) * 0.12, rnd.normal(size=(60, 16))])
+    u = x / np.linalg.norm(x, axis=1, keepdims=True)
+    near = u @ u.T >= 0.9
+    np.fill_diagonal(near, False)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {r.vec_id: r for r in vectors.near_duplicates(df).collect()}
+    assert [got[i].n_links for i in range(len(x))] == near.sum(1).tolist() and got[0].recall == 1
+    comp = union_find(np.argwhere(near).tolist(), range(len(x)))
+    assert all(got[i].component_id == comp[i] for i in range(len(x)))
+
+
 # ---- 6 toxicity
 
 

@@ -16,8 +16,10 @@ from .common import bounded_sample, held_out
 SAMPLE_DOCS, SAMPLE_CHARS = 128, 400
 #: Languages, at most; more raise an error.
 MOST_LANGUAGES = 64
-#: Symbols of the automata; rarer characters share one.
-SYMBOLS = 96
+#: Symbols of the automata; if the samples have more letters, the rarer ones share SHARED of them by code point.
+SYMBOLS, SHARED = 96, 32
+#: A shorter sample counts as one of so many characters when phrases are weighted.
+LEAST_CHARS = 2000
 #: Characters parsed in a row; a longer text is parsed in pieces whose phrases add up.
 PIECE = 512
 
@@ -54,11 +56,12 @@ def suffix_automaton(codes: np.ndarray, symbols: int) -> np.ndarray:
 
 @dataclass
 class Languages:
-    """names; code: symbol of each character below 0x3000 (0 for what ends every match); tables: an automaton for each name."""
+    """names; code: symbol of each code point (0 for what ends every match); tables: an automaton for each name; weights: what a phrase of each counts."""
 
     names: list[str]
     code: np.ndarray
     tables: list[np.ndarray]
+    weights: np.ndarray
 
     def phrases(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """([text, language] phrases of the cross-parse, letters of each text)."""
@@ -99,10 +102,13 @@ class Languages:
         return out, letters
 
     def predict(self, texts: list[str | None]) -> tuple[list[str], np.ndarray]:
-        """(language with the fewest phrases, und without letters; share of the evidence for it, 0 to 1). Ties go to the first name."""
+        """(language with the fewest weighted phrases, und without letters; share of the evidence for it, 0 to 1). Ties go to the first name."""
         phrases, letters = self.phrases([t or "" for t in texts])
         if not self.names:
             return ["und"] * len(texts), np.zeros(len(texts))
+        # phrases grow longer with the logarithm of what they may be copied from; where all languages tie, nothing was matched
+        tie = (phrases == phrases[:, :1]).all(1, keepdims=True)
+        phrases = np.where(tie, phrases, phrases * self.weights)
         best = phrases.argmin(1)
         z = np.clip(phrases - phrases.min(1, keepdims=True), 0, 50) * 0.5
         e = np.exp(-z)
@@ -111,30 +117,35 @@ class Languages:
 
 
 def build(samples: dict[str, str], symbols: int = SYMBOLS) -> Languages:
-    """Automata of {language: text}. Symbol 0 stands for characters that no sample has, 1 for all that aren't letters."""
+    """Automata of {language: text}. Symbol 0 stands for letters that no sample has, 1 for all that aren't letters.
+
+    A phrase counts by the logarithm of its language's characters, so samples may differ in length.
+    """
     names = sorted(samples)
     counts: dict[str, int] = {}
     for t in samples.values():
         for ch in t.lower():
             if ch.isalpha():
                 counts[ch] = counts.get(ch, 0) + 1
-    known = sorted(counts, key=lambda ch: (-counts[ch], ch))[: symbols - 2]
-    code = np.zeros(0x3000, dtype=np.int16)
-    for p in range(len(code) - 1):
+    ranked = sorted(counts, key=lambda ch: (-counts[ch], ch))
+    known = ranked if len(ranked) <= symbols - 2 else ranked[: symbols - 2 - min(SHARED, symbols - 3)]
+    shared = symbols - 2 - len(known) if len(known) < len(ranked) else 0
+    code = np.zeros(0x110000, dtype=np.int16)
+    for p in range(len(code)):
         if not chr(p).isalpha():
             code[p] = 1
-    for k, ch in enumerate(known):
-        if ord(ch) < len(code) - 1:
-            code[ord(ch)] = k + 2
+    for k, ch in enumerate(ranked):
+        code[ord(ch)] = 2 + (k if k < len(known) else len(known) + ord(ch) % shared)
     tables = []
     for name in names:
         points = np.frombuffer(samples[name].lower().encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
         c = code[np.minimum(points, len(code) - 1)]
         c = c[(c != 1) | np.r_[True, c[:-1] != 1]] if len(c) else c
-        table = suffix_automaton(c, len(known) + 2)
+        table = suffix_automaton(c, len(known) + shared + 2)
         table[:, 0] = -1
         tables.append(table)
-    return Languages(names, code, tables)
+    logs = np.log([max(LEAST_CHARS, len(samples[name])) for name in names])
+    return Languages(names, code, tables, logs / logs.max() if names else logs)
 
 
 def fit(docs: DataFrame, *, docs_each: int = SAMPLE_DOCS, chars_each: int = SAMPLE_CHARS) -> Languages:
@@ -147,9 +158,7 @@ def fit(docs: DataFrame, *, docs_each: int = SAMPLE_DOCS, chars_each: int = SAMP
         samples.setdefault(r["lang"], []).append(r["text"])
     if len(samples) > MOST_LANGUAGES:
         raise ValueError(f"{len(samples)} languages; at most {MOST_LANGUAGES} are meant")
-    # as much text for each: a longer sample would match longer phrases
-    least = min((sum(map(len, v)) for v in samples.values()), default=0)
-    return build({k: "\n".join(v)[: max(2000, least)] for k, v in samples.items()})
+    return build({k: "\n".join(v) for k, v in samples.items()})
 
 
 def identify(docs: DataFrame, model: Languages) -> DataFrame:

@@ -198,6 +198,26 @@ def test_language(spark, odd, none):
     assert language.identify(none, language.fit(none)).count() == 0
 
 
+def test_a_rare_language_cuts_no_other(spark):
+    docs = common.table(spark, D, "documents").where("lang is not null and text is not null")
+    one = spark.createDataFrame([(10**6 + i, "zyx wvu tsr", "zz", "a", 11) for i in range(3)], DOCS)
+    alone, with_it = language.fit(docs), language.fit(docs.unionByName(one))
+    assert "zz" in with_it.names and len(with_it.tables) == len(alone.tables) + 1
+    assert [len(with_it.tables[with_it.names.index(k)]) for k in alone.names] == [len(t) for t in alone.tables]
+    held = docs.where(common.held_out(F.col("doc_id"))).toPandas()
+    right = lambda m: (np.array(m.predict(held["text"].tolist())[0]) == held["lang"]).mean()
+    assert right(with_it) >= right(alone) - 0.01
+
+
+def test_languages_of_other_scripts():
+    rnd = random.Random(3)
+    words = {k: ["".join(chr(rnd.randrange(a, b)) for _ in range(2)) for _ in range(150)] for k, (a, b) in {"han": (0x4E00, 0x5200), "kana": (0x3041, 0x3090), "hangul": (0xAC00, 0xB000), "latin": (97, 123)}.items()}
+    text = lambda k, n: " ".join(rnd.choices(words[k], k=n))
+    m = language.build({k: text(k, 900) for k in words})
+    asked = [k for k in words for _ in range(5)]
+    assert m.predict([text(k, 30) for k in asked])[0] == asked
+
+
 def test_suffix_automaton_knows_all_substrings():
     rnd = random.Random(4)
     s = [rnd.randint(0, 2) for _ in range(60)]

@@ -31,8 +31,8 @@ def redact_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """docs as the mix has them: a row for each epoch, the last one of a source cut where its budget ends."""
-    return mixing.resample(docs)
+    """docs as the mix has them: a row for each epoch, the last one of a source cut where its budget ends, drawn by the labels' quality."""
+    return mixing.resample(docs, table(spark, sf_dir, "labels"))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -117,14 +117,19 @@ def mix_documents(docs: DataFrame, labels: DataFrame | None = None, **options: o
     return mix(saved(rows), **options).select("doc_id", "size", "source_size", "target", "taken")
 
 
-def resample(docs: DataFrame, **options: object) -> DataFrame:
+def resample(docs: DataFrame, labels: DataFrame | None = None, **options: object) -> DataFrame:
     """docs as the mix has them: a row for each whole epoch, and one more, cut after its last taken word, for a part.
 
+    The part is drawn by the quality of labels, as in mix_documents(); unlabelled rows have quality 1.
     Texts move once. A text taken in part keeps its first words, blanks as they were. Columns stay as they are;
     n_chars, if present, follows the text.
     """
     columns = docs.columns
-    rows = docs.withColumn("size", words(F.col("text"))).withColumn("quality", F.lit(1.0))
+    rows = docs.withColumn("size", words(F.col("text")))
+    if labels is None:
+        rows = rows.withColumn("quality", F.lit(1.0))
+    else:
+        rows = rows.drop("quality").join(quality_of(labels.select("doc_id", "quality")), "doc_id", "left")
     out = mix(rows, **options).where(F.col("taken") > 0)
     whole, part = F.floor(F.col("taken") / F.col("size")).cast("int"), (F.col("taken") % F.col("size")).cast("int")
     ends = F.concat(F.array_repeat(F.lit(-1), whole), F.when(part > 0, F.array(part)).otherwise(F.array().cast("array<int>")))

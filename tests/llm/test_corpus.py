@@ -478,6 +478,18 @@ def test_better_documents_are_drawn_more(spark):
     assert 1.5 < a[a["doc_id"] % 2 == 1]["taken"].sum() / a[a["doc_id"] % 2 == 0]["taken"].sum()
 
 
+def test_the_pipeline_draws_better_documents_more(spark, monkeypatch):
+    import corpus_pipeline
+
+    rows = [(i, "w w w w", None, "a" if i < 800 else "b", 0) for i in range(1600)]
+    labels = spark.createDataFrame([(i, i % 2, 0) for i in range(1600)], "doc_id long, quality int, toxic int")
+    monkeypatch.setattr(corpus_pipeline, "table", lambda spark, d, name: {"labels": labels}[name])
+    got = corpus_pipeline.mix_sources(spark, spark.createDataFrame(rows, DOCS), "").toPandas()
+    assert list(got.columns) == ["doc_id", "text", "lang", "source", "n_chars"]
+    more = got[got["doc_id"] >= 800]  # b gets a part of its documents
+    assert 1.5 < (more["doc_id"] % 2 == 1).sum() / (more["doc_id"] % 2 == 0).sum()
+
+
 def test_mixing_odd_rows(spark, odd, none, labels):
     assert mixing.mix_documents(odd, labels).count() == len(ODD) and mixing.mix_documents(none).count() == 0
     docs = odd.select("doc_id", "text", "lang", "source", "n_chars")

@@ -399,9 +399,9 @@ def docs_mismatched(spark, d):
     return pairs.mismatched(checkpoint(docs_duplicates(spark, d)))
 
 
-@query("""WITH t AS (SELECT doc_id, regexp_extract_all(lower(coalesce(text, '')), '[\\p{L}0-9]+')[1:60] AS t FROM documents),
+@query("""WITH t AS (SELECT doc_id, regexp_extract_all(lower(coalesce(text, '')), '[\\p{L}0-9]+') AS t FROM documents),
 s AS (SELECT doc_id, list_distinct(list_transform(range(1, len(t) - 1), lambda i: t[i] || ' ' || t[i + 1] || ' ' || t[i + 2])) AS s FROM t WHERE len(t) >= 3),
-one AS (SELECT doc_id, len(s) AS n, unnest(s) AS x FROM s), rare AS (SELECT x FROM one GROUP BY x HAVING count(*) BETWEEN 2 AND 200), o AS (SELECT one.* FROM one JOIN rare USING (x)),
+one AS (SELECT doc_id, len(s) AS n, unnest(s) AS x FROM s), rare AS (SELECT x FROM one GROUP BY x HAVING count(*) >= 2), o AS (SELECT one.* FROM one JOIN rare USING (x)),
 met AS (SELECT a.doc_id AS a, b.doc_id AS b, any_value(a.n) AS na, any_value(b.n) AS nb, count(*) AS k FROM o a JOIN o b ON a.x = b.x AND a.doc_id < b.doc_id GROUP BY 1, 2)
 SELECT b AS doc_id, min(a) AS master FROM met WHERE k >= 0.5 * (na + nb - k) GROUP BY 1""")
 def docs_near_pairs(spark, d):

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import text as T
+from . import near
 from .io import table
 
 #: Priorities and statuses as digits.
@@ -151,14 +152,8 @@ def duplicates(docs: DataFrame, all_pairs: bool = False) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, k: int = 3, percent: int = 50) -> DataFrame:
-    """(doc_id, master) of documents whose k-token shingles have a Jaccard similarity of percent / 100 or more with an older one's, its least such id.
-
-    Texts are taken whole and no shingle is too frequent; texts of fewer than k tokens have no shingle.
-    """
-    from ..llm import common, ngram_join  # the corpus operators may not be installed
-
-    t = docs.select("doc_id", T.tokens(F.col("text")).alias("t")).where(F.size("t") >= k)
-    return ngram_join.masters(common.saved(t.select("doc_id", F.array_join("t", " ").alias("text"))), n_words=k, percent=percent)
+    """(doc_id, master) of documents (doc_id, text) whose k-token shingles are near an older one's, its least such id. Texts are taken whole."""
+    return near.near_duplicates(docs.select("doc_id", T.tokens(F.col("text")).alias("t")), k, percent)
 
 
 def mismatched(dups: DataFrame, seed: int = 11) -> DataFrame:

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import math
 import tempfile
 from collections.abc import Callable
@@ -32,6 +33,22 @@ def saved(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def free(*frames: DataFrame) -> None:
+    """Deletes the files of saved() frames that nothing will read again; then lets Spark drop the shuffle files that only they and frames already gone held.
+
+    Spark cleans up after the driver's garbage collections, which are rare on a driver that has little to do.
+    """
+    for df in frames:
+        spark = df.sparkSession
+        plan = df._jdf.queryExecution().analyzed()
+        if plan.getClass().getSimpleName() == "LogicalRDD" and plan.rdd().getCheckpointFile().isDefined():
+            path = spark._jvm.org.apache.hadoop.fs.Path(plan.rdd().getCheckpointFile().get())
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    if frames:
+        gc.collect()
+        frames[0].sparkSession._jvm.System.gc()
+
+
 def detached(df: DataFrame) -> DataFrame:
     """saved(df) without the optimizer's size estimate.
 

@@ -1,50 +1,57 @@
 """Exact Jaccard join of word shingles by prefix filters under several global orders.
 
 A document is its set of shingle hashes. Two sets of like size that reach the similarity share a token of their
-prefixes, whatever global order the tokens stand in. Candidates are found in the prefixes of the first order, in which
-tokens of many documents come last; then they must also share a prefix token under two other orders; what is left is
-compared whole. Equal sets are one node throughout. A token's posting list of more than PAIRED nodes isn't paired off at once:
-its nodes are first compared with the leaders of groups that share minima of hashes, linked ones become components, and
-then only nodes of different components are paired, if their parity bitmaps allow it: a bit holds whether a set has an odd
-number of the tokens that fall on it, so two bitmaps differ in at most as many bits as the sets differ in tokens.
+prefixes, whatever global order the tokens stand in. Candidates meet in the prefixes of the first order, in which tokens
+of many documents come last; then they must also share a prefix token under two other orders; what is left is compared
+whole. Equal sets are one node throughout.
+
+Nodes of a token's posting list meet in the group of the list's least hashed node. The lists of a family of near copies
+hold much the same nodes, so they have few such groups between them, and a node's set goes to each of its groups once
+instead of once for each token or pair. Nodes of long lists are first compared with the leaders of groups that share
+minima of hashes, and what links becomes a component; a group then compares nodes of different components only, first by
+parity bitmaps: a bit holds whether a set has an odd number of the tokens that fall on it, so two bitmaps differ in at
+most as many bits as the sets differ in tokens. A large group is cut into blocks, and pairs of blocks are compared.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import partial, reduce
+from functools import partial
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import detached, parts_for, saved
+from .common import free, parts_for, saved
 from .components import components
-from .wordhash import mix64, shingles, slices
+from .wordhash import lean, mix64, shingles, slices
 
 #: Words of a shingle and least similarity in hundredths, as the query has them.
 WORDS, PERCENT = 4, 85
-#: Posting lists up to this length are paired off at once.
+#: In posting lists up to this length, nodes stay only if sizes and positions allow a pair of them.
 PAIRED = 8
 #: Groups that a node of a longer list is put into, each by MINIMA least hashes.
 BANDS, MINIMA = 8, 2
 #: Ways in which the bands pick their groups' leaders: bands of one way mostly agree on the leader of near copies.
 LEADERS = 2
-#: Nodes of a posting list that masters() first pairs with the later ones, and how many times as many in each further round.
-HEADS = 8
+#: Nodes, and shingles of all of them, that a block of a group holds.
+BLOCK_NODES, BLOCK_SHINGLES = 2048, 2 << 20
 #: Words of 64 bits of a set's parity bitmap.
 BITS = 16
 #: A token is common from so many documents on; the most common ones, up to MOST_COMMON, come last in the first order.
 COMMON, MOST_COMMON = 16, 1 << 20
 #: Rows that a hint may broadcast.
 BROADCAST = 500_000
+#: Bytes of text that are worked on together.
+SLICE = 3 << 20
 _KEEP = np.uint64((1 << 48) - 1)
 
 
-def token_mask(buckets: int) -> np.uint64:
-    """The bits of a token that are counted: what is left of them in a bucket fits five bytes."""
-    return np.uint64((1 << (40 + buckets.bit_length() - 1)) - 1)
+def counted(tokens: np.ndarray, buckets: int) -> np.ndarray:
+    """What tokens are counted by: their bucket, and three bytes of the rest. Tokens that fall together only stand later in the first order."""
+    n = np.uint64(buckets)
+    return (tokens // n & np.uint64(0xFFFFFF)) * n + tokens % n
 
 
 def need(n: np.ndarray | int, percent: int) -> np.ndarray | int:
@@ -60,13 +67,13 @@ def set_id(tokens: np.ndarray) -> int:
     return x or 1
 
 
-def in_order(tokens: np.ndarray, order: int, common: tuple[np.ndarray, np.uint64] | None = None) -> np.ndarray:
-    """tokens as the global order has them: by a mixed hash, and in order 0 the common ones (those whose masked bits are listed) last."""
+def in_order(tokens: np.ndarray, order: int, common: tuple[np.ndarray, int] | None = None) -> np.ndarray:
+    """tokens as the global order has them: by a mixed hash, and in order 0 the common ones last. common: what they are counted by, sorted, and the buckets."""
     key = mix64(tokens ^ np.uint64((order + 1) * 0x9E3779B97F4A7C15 & (1 << 64) - 1))
     if order == 0 and common is not None and len(common[0]):
-        masked = tokens & common[1]
-        at = np.minimum(np.searchsorted(common[0], masked), len(common[0]) - 1)
-        return tokens[np.lexsort((key, common[0][at] == masked))]
+        as_counted = counted(tokens, common[1])
+        at = np.minimum(np.searchsorted(common[0], as_counted), len(common[0]) - 1)
+        return tokens[np.lexsort((key, common[0][at] == as_counted))]
     return tokens[np.argsort(key, kind="stable")]
 
 
@@ -99,33 +106,37 @@ def _unpacked(data: bytes, width: int) -> np.ndarray:
 
 def _token_counts(batches: Iterator[pa.RecordBatch], k: int, buckets: int) -> Iterator[pa.RecordBatch]:
     """Tokens of distinct sets, dealt by the token: those that one of the run's sets has, and those of several with how many."""
-    mask, n = token_mask(buckets), np.uint64(buckets)
-    for b in slices(batches):
+    lean()
+    n = np.uint64(buckets)
+    for b in slices(batches, most=SLICE):
         seen: dict[int, np.ndarray] = {}
         for _, s in shingles(b.column("text"), k):
-            seen[set_id(s)] = s & mask
+            seen[set_id(s)] = counted(s, buckets)
         if not seen:
             continue
         tokens, counts = np.unique(np.concatenate(list(seen.values())), return_counts=True)
+        del seen
         for several in (False, True):
             some = (counts > 1) == several
             t = tokens[some]
             more = counts[some].astype(np.uint32) if several else np.zeros(len(t), dtype=np.uint8)[:, None][:, :0]
-            yield _dealt((t % n).astype(np.int64), buckets, {"tokens": _packed(t // n, 5), "counts": more})
+            yield _dealt((t % n).astype(np.int64), buckets, {"tokens": _packed(t // n, 3), "counts": more})
 
 
 def _common(batches: Iterator[pa.RecordBatch], least: int, buckets: int) -> Iterator[pa.RecordBatch]:
     """(token, count) of the tokens that reach `least` in this partition, which has all of its tokens' rows."""
+    lean()
     tokens, counts, held = [], [], 0
     for b in batches:
-        for bucket, t, c in zip(b.column("bucket").to_pylist(), b.column("tokens").to_pylist(), b.column("counts").to_pylist()):
-            t = _unpacked(t, 5) * np.uint64(buckets) + np.uint64(bucket)
+        for i in range(b.num_rows):
+            t = _unpacked(b.column("tokens")[i].as_py(), 3) * np.uint64(buckets) + np.uint64(b.column("bucket")[i].as_py())
+            c = b.column("counts")[i].as_py()
             tokens.append(t)
             counts.append(np.frombuffer(c, dtype=np.uint32) if c else np.ones(len(t), dtype=np.uint32))
             held += len(t)
-        if held > 4_000_000:
-            tokens, counts = _added(tokens, counts)
-            held = 0
+            if held > 1_000_000 + 2 * len(tokens[0]):
+                tokens, counts = _added(tokens, counts)
+                held = 0
     if tokens:
         tokens, counts = _added(tokens, counts)
         hot = counts[0] >= least
@@ -141,8 +152,8 @@ def _added(tokens: list[np.ndarray], counts: list[np.ndarray]) -> tuple[list[np.
     return [t[start]], [np.minimum(total, 1 << 31).astype(np.uint32)]
 
 
-def common_tokens(docs: DataFrame, k: int, parts: int) -> tuple[np.ndarray, np.uint64]:
-    """(masked bits of the most common tokens, sorted, MOST_COMMON at most; the mask). Any choice gives the same links: it only sets the order."""
+def common_tokens(docs: DataFrame, k: int, parts: int) -> tuple[np.ndarray, int]:
+    """(what the most common tokens are counted by, sorted, MOST_COMMON at most; the buckets). Any choice gives the same links: it only sets the order."""
     buckets = 4 * parts
     dealt = docs.select("text").mapInArrow(partial(_token_counts, k=k, buckets=buckets), "bucket int, tokens binary, counts binary")
     hot = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_common, least=COMMON, buckets=buckets), "token long, count long"))
@@ -150,16 +161,22 @@ def common_tokens(docs: DataFrame, k: int, parts: int) -> tuple[np.ndarray, np.u
     while hot.where(F.col("count") >= least).count() > MOST_COMMON:
         least *= 2
     got = hot.where(F.col("count") >= least).select("token").toPandas()["token"].to_numpy(dtype=np.int64)
-    return np.sort(got.astype(np.uint64)), token_mask(buckets)
+    return np.sort(got.astype(np.uint64)), buckets
 
 
-def _postings(batches: Iterator[pa.RecordBatch], k: int, percent: int, buckets: int, common: tuple[np.ndarray, np.uint64]) -> Iterator[pa.RecordBatch]:
+#: The columns of a posting: bytes of each. Tokens are told apart by five bytes beside their bucket, which can only add
+#: candidates; a position counts as 65,535 at most, which can only let more through.
+WIDTHS = {"tokens": 5, "nodes": 8, "sizes": 4, "positions": 2}
+
+
+def _postings(batches: Iterator[pa.RecordBatch], k: int, percent: int, buckets: int, common: tuple[np.ndarray, int]) -> Iterator[pa.RecordBatch]:
     """(token, node, size, position) of the prefixes in the first order, dealt by the token, a run's equal sets as one; and (id, node, size) of all documents.
 
     Document rows have what, the row's kind, above 0: 1 with an id, 2 for a null id.
     """
-    turn = 0
-    for b in slices(batches):
+    lean()
+    turn, n_buckets = 0, np.uint64(buckets)
+    for b in slices(batches, most=SLICE):
         seen: dict[int, np.ndarray] = {}
         sizes: dict[int, int] = {}
         info = []
@@ -175,18 +192,22 @@ def _postings(batches: Iterator[pa.RecordBatch], k: int, percent: int, buckets:
         for what, some in ((1, ~null), (2, null)):
             if some.any():
                 turn += 1
-                at = int(mix64(np.array([int(nodes[0]) % (1 << 62) + turn], dtype=np.uint64))[0] % np.uint64(buckets))
+                at = int(mix64(np.array([int(nodes[0]) % (1 << 62) + turn], dtype=np.uint64))[0] % n_buckets)
                 cols = (values[some].astype(np.uint64), nodes[some], n[some], np.zeros(0, np.int32))
-                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([what], pa.int32()), *[pa.array([c.tobytes()], pa.binary()) for c in cols]], names=["bucket", "what", "tokens", "nodes", "sizes", "positions"])
+                yield pa.RecordBatch.from_arrays([pa.array([at], pa.int32()), pa.array([what], pa.int32()), *[pa.array([c.tobytes()], pa.binary()) for c in cols]], names=["bucket", "what", *WIDTHS])
         if not seen:
             continue
         m = np.array([len(p) for p in seen.values()])
         tokens = np.concatenate(list(seen.values()))
-        node = np.repeat(np.array(list(seen), dtype=np.int64), m)
-        size = np.repeat(np.array(list(sizes.values()), dtype=np.int32), m)
-        pos = np.concatenate([np.arange(x, dtype=np.int32) for x in m])
-        out = _dealt((tokens % np.uint64(buckets)).astype(np.int64), buckets, {"tokens": tokens, "nodes": node, "sizes": size, "positions": pos})
-        yield pa.RecordBatch.from_arrays([out.column(0), pa.array(np.zeros(out.num_rows, dtype=np.int32)), *out.columns[1:]], names=["bucket", "what", *out.schema.names[1:]])
+        columns = {
+            "tokens": tokens // n_buckets,
+            "nodes": np.repeat(np.array(list(seen), dtype=np.int64), m).view(np.uint64),
+            "sizes": np.repeat(np.array(list(sizes.values()), dtype=np.uint64), m),
+            "positions": np.minimum(np.concatenate([np.arange(x) for x in m]), 0xFFFF).astype(np.uint64),
+        }
+        del seen
+        out = _dealt((tokens % n_buckets).astype(np.int64), buckets, {c: _packed(v, WIDTHS[c]) for c, v in columns.items()})
+        yield pa.RecordBatch.from_arrays([out.column(0), pa.array(np.zeros(out.num_rows, dtype=np.int32)), *out.columns[1:]], names=["bucket", "what", *WIDTHS])
 
 
 def _may(na: np.ndarray, nb: np.ndarray, pa_: np.ndarray, pb: np.ndarray, percent: int) -> np.ndarray:
@@ -197,43 +218,52 @@ def _may(na: np.ndarray, nb: np.ndarray, pa_: np.ndarray, pb: np.ndarray, percen
 
 
 def _candidates(batches: Iterator[pa.RecordBatch], percent: int, paired: int) -> Iterator[pa.RecordBatch]:
-    """kind 0: pairs (a, b, their sizes) of short lists; 1: the postings (token, node, size, position) of long ones; 2 and 3: documents (id, node, size), 3 with a null id."""
-    cols: list[list[np.ndarray]] = [[], [], [], []]
+    """kind 1: (group, node, size, 1 for a long list) of the posting lists of this partition; 2 and 3: documents (id, node, size), 3 with a null id."""
+    lean()
+    cols: list[list[np.ndarray]] = [[] for _ in WIDTHS]
     kinds = (np.uint64, np.int64, np.int32, np.int32)
     for b in batches:
-        what = b.column("what").to_numpy()
-        for i in np.flatnonzero(what > 0).tolist():
-            a, n, x = (np.frombuffer(b.column(c)[i].as_py(), dtype=t) for c, t in zip(("tokens", "nodes", "sizes"), kinds))
-            yield from _rows(1 + int(what[i]), a.view(np.int64), n, x, np.zeros(len(a), dtype=np.int64))
-        lists = b.filter(pa.array(what == 0))
-        for c, name, kind in zip(cols, ("tokens", "nodes", "sizes", "positions"), kinds):
-            c += [np.frombuffer(x, dtype=kind) for x in lists.column(name).to_pylist()]
+        for i in range(b.num_rows):
+            what, bucket = b.column("what")[i].as_py(), b.column("bucket")[i].as_py()
+            raw = [b.column(c)[i].as_py() for c in WIDTHS]
+            if what:
+                a, n, x = (np.frombuffer(r, dtype=t) for r, t in zip(raw[:3], kinds))
+                yield from _rows(1 + what, a.view(np.int64), n, x, np.zeros(len(a), dtype=np.int64))
+                continue
+            for c, r, (name, width), t in zip(cols, raw, WIDTHS.items(), kinds):
+                v = _unpacked(r, width)
+                # a partition holds few buckets: the bucket's low bits beside the token tell them apart
+                c.append(v | np.uint64((bucket & 0xFFFFFF) << 40) if name == "tokens" else v.view(np.int64) if name == "nodes" else v.astype(t))
     if not cols[0]:
         return
     token, node, size, pos = (np.concatenate(c) for c in cols)
     del cols
     order = np.lexsort((node, token))
-    token, node, size, pos = token[order], node[order], size[order].astype(np.int64), pos[order].astype(np.int64)
+    token, node = token[order], node[order]
     keep = np.ones(len(token), dtype=bool)
     keep[1:] = (token[1:] != token[:-1]) | (node[1:] != node[:-1])
-    token, node, size, pos = token[keep], node[keep], size[keep], pos[keep]
+    token, node, order = token[keep], node[keep], order[keep]
+    size, pos = size[order].astype(np.int64), pos[order].astype(np.int64)
     start = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
     length = np.diff(np.r_[start, len(token)])
-    pairs_a, pairs_b = [], []
+    stays = np.repeat(length > paired, length)
     for m in range(2, paired + 1):
         s = start[length == m]
         for i in range(m):
             for j in range(i + 1, m):
                 ok = _may(size[s + i], size[s + j], pos[s + i], pos[s + j], percent)
-                pairs_a.append(s[ok] + i)
-                pairs_b.append(s[ok] + j)
-    ia, ib = (np.concatenate(x) if x else np.zeros(0, dtype=np.int64) for x in (pairs_a, pairs_b))
-    low, high = np.minimum(node[ia], node[ib]), np.maximum(node[ia], node[ib])
-    order = np.lexsort((high, low))
-    first = order[np.r_[True, (low[order][1:] != low[order][:-1]) | (high[order][1:] != high[order][:-1])]] if len(order) else order
-    yield from _rows(0, low[first], high[first], size[ia[first]], size[ib[first]])
-    rows = np.flatnonzero(np.repeat(length > paired, length))
-    yield from _rows(1, token[rows].view(np.int64), node[rows], size[rows], pos[rows])
+                stays[s[ok] + i] = stays[s[ok] + j] = True
+    long_ = np.repeat(length > paired, length)[stays]
+    token, node, size = token[stays], node[stays], size[stays]
+    if not len(token):
+        return
+    start = np.flatnonzero(np.r_[True, token[1:] != token[:-1]])
+    least = np.minimum.reduceat(mix64(node.view(np.uint64)), start)
+    group = np.repeat(least, np.diff(np.r_[start, len(token)])).view(np.int64)
+    order = np.lexsort((~long_, node, group))
+    group, node, size, long_ = group[order], node[order], size[order], long_[order]
+    first = np.r_[True, (group[1:] != group[:-1]) | (node[1:] != node[:-1])]
+    yield from _rows(1, group[first], node[first], size[first], long_[first])
 
 
 def _rows(kind: int, *values: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -249,25 +279,23 @@ def parities(tokens: np.ndarray) -> np.ndarray:
     return np.packbits(odd, bitorder="little").view("<i8")
 
 
-def _whole(batches: Iterator[pa.RecordBatch], k: int, percent: int) -> Iterator[pa.RecordBatch]:
-    """(node, size, p1 and p2: prefixes in the other orders by 32 bits, bands: hashes of MINIMA least hashes, bits: parity bitmap, tokens: the whole set by 48 bits)."""
-    for b in slices(batches):
+def _whole(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
+    """(node, size, bands: hashes of MINIMA least hashes, bits: parity bitmap, tokens: the whole set by 48 bits)."""
+    lean()
+    for b in slices(batches, most=SLICE):
         got: dict[int, tuple] = {}
         for _, s in shingles(b.column("text"), k):
             node = set_id(s)
             if node and node not in got:
-                short = [np.unique(prefix(in_order(s, o), percent).astype(np.uint32)).view(np.int32) for o in (1, 2)]
                 minima = np.array([in_order_min(s, 3 + i) for i in range(BANDS * MINIMA)], dtype=np.uint64).reshape(BANDS, MINIMA)
                 bands = mix64(minima[:, 0] + mix64(minima[:, 1:]).sum(1, dtype=np.uint64)).view(np.int64)
-                got[node] = (len(s), *short, bands, parities(s), _packed(np.unique(s & _KEEP), 6).tobytes())
+                whole = np.unique(s & _KEEP)
+                got[node] = (len(s), bands, parities(whole).tobytes(), _packed(whole, 6).tobytes())
         v = list(got.values())
         yield pa.RecordBatch.from_arrays(
-            [
-                pa.array(list(got), pa.int64()), pa.array([x[0] for x in v], pa.int64()), *[pa.array([x[i] for x in v], pa.list_(pa.int32())) for i in (1, 2)],
-                *[pa.array([x[i] for x in v], pa.list_(pa.int64())) for i in (3, 4)], pa.array([x[5] for x in v], pa.binary()),
-            ],
-            names=["node", "size", "p1", "p2", "bands", "bits", "tokens"],
-        )
+            [pa.array(list(got), pa.int64()), pa.array([x[0] for x in v], pa.int64()), pa.array([x[1] for x in v], pa.list_(pa.int64())), *[pa.array([x[i] for x in v], pa.binary()) for i in (2, 3)]],
+            names=["node", "size", "bands", "bits", "tokens"],
+        )
 
 
 def in_order_min(tokens: np.ndarray, order: int) -> np.uint64:
@@ -275,42 +303,59 @@ def in_order_min(tokens: np.ndarray, order: int) -> np.uint64:
     return mix64(tokens ^ np.uint64((order + 1) * 0x9E3779B97F4A7C15 & (1 << 64) - 1)).min()
 
 
+class Whole:
+    """A set of 48-bit tokens with its prefixes in the other orders."""
+
+    def __init__(self, data: bytes, percent: int) -> None:
+        self.tokens, self.percent, self._short = _unpacked(data, 6), percent, None
+
+    def short(self) -> list[np.ndarray]:
+        if self._short is None:
+            self._short = [np.sort(prefix(in_order(self.tokens, o), self.percent)) for o in (1, 2)]
+        return self._short
+
+    def near(self, other: Whole) -> bool:
+        """Whether the similarity is reached: the other orders' prefixes are asked first, then the whole sets."""
+        if not all(_shared(a, b) for a, b in zip(self.short(), other.short())):
+            return False
+        common = _shared(self.tokens, other.tokens)
+        return 100 * common >= self.percent * (len(self.tokens) + len(other.tokens) - common)
+
+
+def _shared(s: np.ndarray, t: np.ndarray) -> int:
+    if len(s) > len(t):
+        s, t = t, s
+    return int((t[np.minimum(np.searchsorted(t, s), len(t) - 1)] == s).sum())
+
+
 def _verified(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
+    lean()
     for b in slices(batches, "ta"):
-        keep = []
-        for x, y in zip(b.column("ta").to_pylist(), b.column("tb").to_pylist()):
-            s, t = _unpacked(x, 6), _unpacked(y, 6)
-            if len(s) > len(t):
-                s, t = t, s
-            at = np.minimum(np.searchsorted(t, s), len(t) - 1)
-            common = int((t[at] == s).sum())
-            keep.append(100 * common >= percent * (len(s) + len(t) - common))
+        keep = [Whole(x, percent).near(Whole(y, percent)) for x, y in zip(b.column("ta").to_pylist(), b.column("tb").to_pylist())]
         yield pa.RecordBatch.from_arrays([b.column("a"), b.column("b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
 
-def _whole_sets(docs: DataFrame, nodes: DataFrame, names: DataFrame, k: int, percent: int) -> DataFrame:
+def _whole_sets(docs: DataFrame, nodes: DataFrame, names: DataFrame, k: int) -> DataFrame:
     """_whole() of the named nodes: texts are read once more, those of the nodes' least documents only."""
     ids = saved(names.join(nodes.hint("merge"), "node", "left_semi").select("doc_id").distinct())
-    few = ids.count() <= BROADCAST
-    texts = docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("text")
-    return saved(texts.mapInArrow(partial(_whole, k=k, percent=percent), "node long, size long, p1 array<int>, p2 array<int>, bands array<long>, bits array<long>, tokens binary"))
+    n = ids.count()
+    texts = docs.join(F.broadcast(ids) if n <= BROADCAST else ids, "doc_id", "left_semi").select("text")
+    sets = saved(texts.mapInArrow(partial(_whole, k=k), "node long, size long, bands array<long>, bits binary, tokens binary"))
+    if sets.count() > n:  # ids that repeat
+        sets = saved(sets.dropDuplicates(["node"]))
+    free(ids)
+    return sets
 
 
 def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs that reach the similarity: the other orders' prefixes are asked first, then whole sets."""
-
-    def both(of: DataFrame, *columns: str) -> DataFrame:
-        ends = saved(of.select(F.col("a").alias("node")).unionAll(of.select(F.col("b").alias("node"))).distinct())
-        few = ends.count() <= BROADCAST  # then only the sets that are asked for leave their place
-        asked = sets.join(F.broadcast(ends) if few else ends, "node", "left_semi")
-        a = asked.select(F.col("node").alias("a"), *[F.col(c).alias(f"{c}a") for c in columns])
-        b = asked.select(F.col("node").alias("b"), *[F.col(c).alias(f"{c}b") for c in columns])
-        return of.join(a.hint("merge"), "a").join(b.hint("merge"), "b")
-
-    alike = F.arrays_overlap("p1a", "p1b") & F.arrays_overlap("p2a", "p2b")
-    left = saved(both(pairs, "p1", "p2").where(alike).select("a", "b").distinct())
-    whole = both(left, "tokens").select("a", "b", F.col("tokensa").alias("ta"), F.col("tokensb").alias("tb"))
-    return saved(whole.mapInArrow(partial(_verified, percent=percent), "a long, b long"))
+    """The pairs that reach the similarity."""
+    ends = saved(pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct())
+    few = ends.count() <= BROADCAST  # then only the sets that are asked for leave their place
+    asked = sets.join(F.broadcast(ends) if few else ends, "node", "left_semi")
+    one = lambda c: asked.select(F.col("node").alias(c), F.col("tokens").alias(f"t{c}")).hint("merge")
+    out = saved(pairs.join(one("a"), "a").join(one("b"), "b").mapInArrow(partial(_verified, percent=percent), "a long, b long"))
+    free(ends)
+    return out
 
 
 def _grouped(sets: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
@@ -319,14 +364,125 @@ def _grouped(sets: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
     rows = saved(rows)
     lead = saved(rows.groupBy("at", "band").agg(F.min(F.struct(F.xxhash64("node", F.col("at") % LEADERS).alias("k"), "node", "size")).alias("m"), F.count("*").alias("n")).where("n > 1").select("at", "band", F.col("m.node").alias("a"), F.col("m.size").alias("x")))
     met = rows.join(lead.hint("merge"), ["at", "band"]).where("a <> node").where(100 * F.least("x", "size") >= percent * F.greatest("x", "size"))
-    return met.select(F.least("a", "node").alias("a"), F.greatest("a", "node").alias("b"))
+    out = saved(met.select(F.least("a", "node").alias("a"), F.greatest("a", "node").alias("b")).distinct())
+    free(rows, lead)
+    return out
 
 
-def _labelled(long_: DataFrame, labels: DataFrame) -> DataFrame:
-    """Long posting lists with each node's component, without lists that one component fills."""
-    rows = long_.join(labels.hint("merge"), "node", "left").withColumn("c", F.coalesce("component", "node")).drop("component")
-    open_ = saved(rows.groupBy("token").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("token"))
-    return saved(rows.join(open_.hint("merge"), "token", "left_semi"))
+def _blocked(members: DataFrame, labels: DataFrame) -> DataFrame:
+    """(g, lo, hi, node, block): for each group of more than one component, its members in each pair of blocks that they are compared in.
+
+    A component too large for a block has blocks of its own, which aren't compared with each other; the other components
+    share blocks. So a large family whose members are linked already costs its blocks times those of the few that aren't.
+    """
+    rows = members.join(labels.hint("merge"), "node", "left").select("g", "node", "size", F.coalesce("component", "node").alias("c"))
+    open_ = rows.groupBy("g").agg(F.min("c").alias("x"), F.max("c").alias("y")).where("x <> y").select("g")
+    rows = saved(rows.join(open_.hint("merge"), "g", "left_semi"))
+    per = rows.groupBy("g", "c").agg((F.count("*") / F.lit(float(BLOCK_NODES)) + F.sum("size") / F.lit(float(BLOCK_SHINGLES))).alias("load"))
+    per = saved(per.withColumn("own", F.when(F.col("load") > 1, F.ceil("load")).otherwise(0)))
+    before = Window.partitionBy("g").orderBy("c").rowsBetween(Window.unboundedPreceding, -1)
+    large = per.where("own > 0").select("g", "c", F.col("own").alias("n"), F.coalesce(F.sum("own").over(before), F.lit(0)).alias("at"))
+    shape = per.groupBy("g").agg(F.ceil(F.sum(F.when(F.col("own") > 0, 0.0).otherwise(F.col("load")))).alias("mixed"), F.sum("own").alias("own"))
+    placed = rows.join(shape.hint("merge"), "g").join(large.hint("merge"), ["g", "c"], "left")
+    first = F.col("mixed") + F.col("at")
+    block = F.when(F.col("n").isNotNull(), first + F.pmod(F.xxhash64("node"), F.col("n"))).otherwise(F.pmod(F.xxhash64("c"), F.greatest("mixed", F.lit(1))))
+    placed = placed.select("g", "node", "size", "c", block.cast("int").alias("block"), (F.col("mixed") + F.col("own")).cast("int").alias("blocks"), first.alias("first"), "n")
+    others = F.filter(F.sequence(F.lit(0), F.col("blocks") - 1), lambda j: F.col("n").isNull() | (j < F.col("first")) | (j >= F.col("first") + F.col("n")))
+    placed = placed.select("g", "node", "size", "c", "block", F.explode(others).alias("j"))
+    return placed.select("g", F.least("block", "j").alias("lo"), F.greatest("block", "j").alias("hi"), "block", "node", "size", "c")
+
+
+def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """The rows of each (g, lo, hi), from rows sorted by them."""
+    held: list[pa.RecordBatch] = []
+    last = None
+    for b in batches:
+        if not b.num_rows:
+            continue
+        key = np.stack([b.column(c).to_numpy() for c in ("g", "lo", "hi")])
+        cuts = np.flatnonzero((key[:, 1:] != key[:, :-1]).any(0)) + 1
+        for x, y in zip([0, *cuts.tolist()], [*cuts.tolist(), b.num_rows]):
+            now = tuple(key[:, x].tolist())
+            if held and now != last:
+                yield pa.Table.from_batches(held)
+                held = []
+            held.append(b.slice(x, y - x))
+            last = now
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _meetings(t: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(i, js, labels) for each row i of a run and the rows js behind it by size that it may be linked with: other labels, the other block, and bitmaps that allow it.
+
+    labels are the components as numbers; who changes them changes what comes later.
+    """
+    size = t.column("size").to_numpy()
+    order = np.argsort(size, kind="stable")
+    size = size[order]
+    labels = np.unique(t.column("c").to_numpy(), return_inverse=True)[1]
+    two = t.column("lo")[0] != t.column("hi")[0]
+    block = t.column("block").to_numpy()[order]
+    bits = np.frombuffer(b"".join(t.column("bits").to_pylist()), dtype=np.uint64).reshape(-1, BITS)[order]
+    ends = np.searchsorted(size, size * 100 // percent, "right")
+    for i in range(len(order)):
+        js = np.arange(i + 1, ends[i])
+        if two:
+            js = js[block[js] != block[i]]
+        js = js[labels[order[js]] != labels[order[i]]]
+        if len(js):
+            differ = np.bitwise_count(bits[js] ^ bits[i]).sum(1, dtype=np.int64)
+            js = js[(100 + percent) * differ <= (100 - percent) * (size[js] + size[i])]
+            if len(js):
+                yield order[i], order[js], labels
+
+
+def _alike(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
+    """The rows of runs that may be linked with another one of theirs."""
+    lean()
+    names = ["g", "lo", "hi", "block", "node", "size", "c"]
+    for t in _runs(batches):
+        some = np.zeros(t.num_rows, dtype=bool)
+        for i, js, _ in _meetings(t, percent):
+            some[i] = True
+            some[js] = True
+        if some.any():
+            yield from t.select(names).filter(pa.array(some)).combine_chunks().to_batches()
+
+
+def _near(batches: Iterator[pa.RecordBatch], percent: int) -> Iterator[pa.RecordBatch]:
+    """Links (a, b) of each run: enough of them that its linked rows are connected."""
+    lean()
+    for t in _runs(batches):
+        node, data = t.column("node").to_numpy(), t.column("tokens")
+        sets: dict[int, Whole] = {}
+
+        def whole(i: int, sets: dict[int, Whole] = sets, data: pa.ChunkedArray = data) -> Whole:
+            if i not in sets:
+                sets[i] = Whole(data[i].as_py(), percent)
+            return sets[i]
+
+        links = []
+        for i, js, labels in _meetings(t, percent):
+            for j in js.tolist():
+                if labels[i] != labels[j] and whole(i).near(whole(j)):
+                    links.append((node[i], node[j]))
+                    labels[labels == labels[j]] = labels[i]
+        if links:
+            ends = np.array(links, dtype=np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(ends[:, 0]), pa.array(ends[:, 1])], names=["a", "b"])
+
+
+def _compared(members: DataFrame, labels: DataFrame, sets: DataFrame, percent: int, parts: int) -> DataFrame:
+    """Links (a, b) between components of a group. Bitmaps go to the groups first, and whole sets only of what they leave."""
+    row = "g long, lo int, hi int, block int, node long, size long, c long"
+
+    def together(rows: DataFrame, *columns: str) -> DataFrame:
+        rows = rows.join(sets.select("node", *columns).hint("merge"), "node")
+        return rows.repartition(parts, "g", "lo", "hi").sortWithinPartitions("g", "lo", "hi")
+
+    left = saved(together(_blocked(members, labels), "bits").mapInArrow(partial(_alike, percent=percent), row))
+    return saved(together(left, "bits", "tokens").mapInArrow(partial(_near, percent=percent), "a long, b long"))
 
 
 def join(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> DataFrame:
@@ -335,33 +491,31 @@ def join(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> Da
     Documents whose sets of n_words-word shingles have a Jaccard similarity of percent / 100 or more are linked; a
     component's id is its least doc_id. A text of fewer words is one shingle. Null, empty and blank texts link with
     nothing. Rows of equal texts are one node, so a repeated row costs nothing more. A null doc_id has a null component.
+    Shingles stand as 64-bit hashes and are compared by 48 bits of them.
     """
     parts = parts_for(docs)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
     common = common_tokens(docs, n_words, parts)
-    buckets = 4 * parts
-    dealt = docs.mapInArrow(partial(_postings, k=n_words, percent=percent, buckets=buckets, common=common), "bucket int, what int, tokens binary, nodes binary, sizes binary, positions binary")
+    dealt = docs.mapInArrow(partial(_postings, k=n_words, percent=percent, buckets=4 * parts, common=common), "bucket int, what int, tokens binary, nodes binary, sizes binary, positions binary")
     found = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_candidates, percent=percent, paired=PAIRED), "kind int, a long, b long, x long, y long"))
-    info = found.where("kind > 1").select(F.when(F.col("kind") == 2, F.col("a")).alias("doc_id"), F.col("x").alias("n"), F.col("b").alias("node"))
+    info = saved(found.where("kind > 1").select(F.when(F.col("kind") == 2, F.col("a")).alias("doc_id"), F.col("x").alias("n"), F.col("b").alias("node")))
     names = saved(info.where("node <> 0").groupBy("node").agg(F.min("doc_id").alias("doc_id")).where("doc_id is not null"))
-    pairs = found.where("kind = 0").select("a", "b")
-    long_ = found.where("kind = 1").select(F.col("a").alias("token"), F.col("b").alias("node"), F.col("x").alias("size"), F.col("y").alias("pos"))
-    crowd = saved(long_.select("node").distinct())
-    ends = pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).unionAll(crowd).distinct()
-    sets = _whole_sets(docs, ends, names, n_words, percent)
-    links = _links(saved(pairs.unionAll(_grouped(sets, crowd, percent)).distinct()), sets, percent)
+    members = saved(found.where("kind = 1").groupBy(F.col("a").alias("g"), F.col("b").alias("node")).agg(F.max("x").alias("size"), F.max("y").alias("long")))
+    free(found)
+    crowd = saved(members.where("long = 1").select("node").distinct())
+    sets = _whole_sets(docs, members.select("node").distinct(), names, n_words)
+    links = _links(_grouped(sets, crowd, percent), sets, percent)
     labels = saved(components(links, "a", "b"))
-    rest = _labelled(long_, labels)
-    if not rest.isEmpty():
-        rest = saved(rest.join(sets.select("node", "bits").hint("merge"), "node"))
-        more = _links(saved(_across(rest, percent)), sets, percent)
-        if not more.isEmpty():
-            labels = saved(components(links.unionAll(more), "a", "b"))
+    more = _compared(members, labels, sets, percent, parts)
+    free(sets, members, crowd)
+    if not more.isEmpty():
+        labels = saved(components(links.unionAll(more), "a", "b"))
     by = saved(labels.withColumnRenamed("component", "top").join(names.hint("merge"), "node"))
     least = saved(by.groupBy("top").agg(F.min("doc_id").alias("component_id")))
     linked = saved(by.join(least.hint("merge"), "top").select("node", "component_id"))
     named = saved(names.join(linked.hint("merge"), "node", "left").select("node", F.coalesce("component_id", "doc_id").alias("component_id")))
-    out = saved(info).join(named.hint("merge"), "node", "left")
+    free(links, more, labels, by, least, linked, names)
+    out = info.join(named.hint("merge"), "node", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"))
 
@@ -377,85 +531,3 @@ def keep_one(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -
     if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
         return kept
     return kept.dropDuplicates(["doc_id", "text"])
-
-
-def _across(rest: DataFrame, percent: int) -> DataFrame:
-    """All pairs of a list whose components differ and whose sizes, positions and bitmaps allow the similarity.
-
-    Two sets that reach it differ in at most (100 - percent) / (100 + percent) of the sum of their sizes.
-    """
-    s = rest.select("token", F.col("node").alias("a"), F.col("size").alias("x"), F.col("pos").alias("px"), F.col("c").alias("ca"), F.col("bits").alias("ba"))
-    t = rest.select("token", F.col("node").alias("b"), F.col("size").alias("y"), F.col("pos").alias("py"), F.col("c").alias("cb"), F.col("bits").alias("bb"))
-    most = 1 + F.least(F.col("x") - 1 - F.col("px"), F.col("y") - 1 - F.col("py"))
-    ok = (100 * F.least("x", "y") >= percent * F.greatest("x", "y")) & ((100 + percent) * most >= percent * (F.col("x") + F.col("y")))
-    differ = reduce(Column.__add__, [F.bit_count(F.col("ba")[i].bitwiseXOR(F.col("bb")[i])) for i in range(BITS)])
-    alike = (100 + percent) * differ <= (100 - percent) * (F.col("x") + F.col("y"))
-    return s.join(t, "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & ok & alike).select("a", "b").distinct()
-
-
-def masters(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """(doc_id, master) of documents that are similar enough to one of a lesser id; master is the least such id.
-
-    The links are those of join(), but each has to be direct, so components don't serve. Equal sets are one node, named by
-    its least id. Short posting lists are paired off at once. Long ones are ordered by that id, and a node needs only its
-    least link: each round pairs the next nodes of every list with later ones that have no link below them yet. Members of a family of near copies find their
-    master in the first rounds, so the family costs its nodes, not its square; no list and no pair is left out.
-    """
-    parts = parts_for(docs)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).where("doc_id is not null")
-    common = common_tokens(docs, n_words, parts)
-    dealt = docs.mapInArrow(partial(_postings, k=n_words, percent=percent, buckets=4 * parts, common=common), "bucket int, what int, tokens binary, nodes binary, sizes binary, positions binary")
-    found = saved(dealt.repartition(parts, "bucket").mapInArrow(partial(_candidates, percent=percent, paired=PAIRED), "kind int, a long, b long, x long, y long"))
-    info = found.where("kind = 2 and b <> 0").select(F.col("a").alias("doc_id"), F.col("b").alias("node"))
-    names = saved(info.groupBy("node").agg(F.min("doc_id").alias("doc_id")))
-    by_id = Window.partitionBy("token").orderBy("id")
-    lists = found.where("kind = 1").select(F.col("a").alias("token"), F.col("b").alias("node"), F.col("x").alias("size"), F.col("y").alias("pos"))
-    lists = saved(lists.join(names.withColumnRenamed("doc_id", "id").hint("merge"), "node").withColumn("rank", F.row_number().over(by_id)))
-    short = found.where("kind = 0").select("a", "b")
-    ends = short.select(F.col("a").alias("node")).unionAll(short.select(F.col("b").alias("node"))).unionAll(lists.select("node")).distinct()
-    ids = saved(names.join(ends.hint("merge"), "node", "left_semi").select("doc_id"))
-    maps = docs.join(ids.hint("merge"), "doc_id", "left_semi").select("text").mapInArrow(partial(_bitmaps, k=n_words), "node long, size long, bits array<long>")
-    maps = saved(maps.dropDuplicates(["node"]))
-
-    def least(pairs: DataFrame, best: DataFrame | None) -> DataFrame:
-        """(node, best): the least linked id of the nodes that have one, by these pairs and those before."""
-        pairs = _alike(saved(pairs.distinct()), maps, percent)
-        ends = saved(pairs.select(F.col("a").alias("node")).unionAll(pairs.select(F.col("b").alias("node"))).distinct())
-        links = _links(pairs, _whole_sets(docs, ends, names, n_words, percent).dropDuplicates(["node"]), percent)
-        id_ = lambda c: names.select(F.col("node").alias(c), F.col("doc_id").alias(f"i{c}")).hint("merge")
-        new = links.join(id_("a"), "a").join(id_("b"), "b").select(F.when(F.col("ia") < F.col("ib"), F.col("b")).otherwise(F.col("a")).alias("node"), F.least("ia", "ib").alias("best"))
-        new = new if best is None else new.unionAll(best)
-        return detached(new.groupBy("node").agg(F.min("best").alias("best")))
-
-    best = least(short, None)
-    low, high = 0, HEADS
-    longest = lists.agg(F.max("rank")).first()[0] or 0
-    while low < longest - 1:
-        a = lists.where((F.col("rank") > low) & (F.col("rank") <= high))
-        a = a.select("token", F.col("node").alias("a"), F.col("id").alias("ia"), F.col("size").alias("x"), F.col("pos").alias("px"), F.col("rank").alias("ra"))
-        b = lists.where(F.col("rank") > low + 1).join(best.hint("merge"), "node", "left")
-        b = b.select("token", F.col("node").alias("b"), F.col("size").alias("y"), F.col("pos").alias("py"), F.col("rank").alias("rb"), "best")
-        most = 1 + F.least(F.col("x") - 1 - F.col("px"), F.col("y") - 1 - F.col("py"))
-        ok = (100 * F.least("x", "y") >= percent * F.greatest("x", "y")) & ((100 + percent) * most >= percent * (F.col("x") + F.col("y")))
-        met = a.join(b, "token").where((F.col("ra") < F.col("rb")) & (F.col("best").isNull() | (F.col("ia") < F.col("best"))) & ok)
-        best = least(met.select("a", "b"), best)
-        low, high = high, high * HEADS
-    own = info.join(names.withColumnRenamed("doc_id", "least").hint("merge"), "node")
-    own = own.join(best.hint("merge"), "node", "left")
-    return own.groupBy("doc_id").agg(F.min(F.least("least", "best")).alias("master")).where("master < doc_id")
-
-
-def _bitmaps(batches: Iterator[pa.RecordBatch], k: int) -> Iterator[pa.RecordBatch]:
-    """(node, size, bits: parity bitmap) of the texts' sets."""
-    for b in slices(batches):
-        got = [(set_id(s), len(s), parities(s)) for _, s in shingles(b.column("text"), k) if len(s)]
-        yield pa.RecordBatch.from_arrays([pa.array([x[i] for x in got], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.list_(pa.int64())))], names=["node", "size", "bits"])
-
-
-def _alike(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs whose bitmaps allow the similarity, as in _across()."""
-    a = sets.select(F.col("node").alias("a"), F.col("size").alias("x"), F.col("bits").alias("ba"))
-    b = sets.select(F.col("node").alias("b"), F.col("size").alias("y"), F.col("bits").alias("bb"))
-    differ = reduce(Column.__add__, [F.bit_count(F.col("ba")[i].bitwiseXOR(F.col("bb")[i])) for i in range(BITS)])
-    both = pairs.join(a.hint("merge"), "a").join(b.hint("merge"), "b")
-    return saved(both.where((100 + percent) * differ <= (100 - percent) * (F.col("x") + F.col("y"))).select("a", "b"))

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
+from contextlib import suppress
 
 import numpy as np
 import pyarrow as pa
@@ -111,6 +113,15 @@ def shingles(texts: pa.Array, k: int) -> Iterator[tuple[int, np.ndarray]]:
             yield first + i, np.unique(total[ends[i] : ends[i + 1]])
 
 
+def lean() -> None:
+    """Makes this worker give the memory of large arrays back as soon as they go: a reused worker otherwise keeps the peak of every stage it served."""
+    pa.set_memory_pool(pa.system_memory_pool())
+    with suppress(AttributeError, OSError):  # only glibc has it
+        libc = ctypes.CDLL(None)
+        libc.mallopt(-3, 256 << 10)  # M_MMAP_THRESHOLD, which else grows with what is freed
+        libc.malloc_trim(0)
+
+
 def slices(batches: Iterator[pa.RecordBatch], column: str = "text", most: int = 6 << 20) -> Iterator[pa.RecordBatch]:
     """The batches in runs of rows whose texts are about `most` bytes together, so that what is made of a run stays small."""
     for b in batches:

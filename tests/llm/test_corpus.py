@@ -340,6 +340,31 @@ def test_join_with_every_token_common(spark, monkeypatch):
     assert got == brute_join(rows, 4, 85)
 
 
+def test_join_of_groups_larger_than_blocks(spark, monkeypatch):
+    monkeypatch.setattr(ngram_join, "BLOCK_NODES", 6)
+    rows = corpus()
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.join(spark.createDataFrame(rows, "doc_id long, text string"), percent=90).collect()}
+    assert got == brute_join(rows, 4, 90)
+
+
+def test_blocks_meet_but_for_those_of_one_component(spark, monkeypatch):
+    monkeypatch.setattr(ngram_join, "BLOCK_NODES", 5)
+    nodes = [(7, i, 3, 1) for i in range(40)] + [(8, i, 3, 1) for i in range(30)]
+    members = spark.createDataFrame(nodes, "g long, node long, size long, long long")
+    labels = spark.createDataFrame([(i, 0) for i in range(30)], "node long, component long")
+    comp = {i: 0 if i < 30 else i for i in range(40)}
+    rows = ngram_join._blocked(members, labels).collect()
+    assert {r.g for r in rows} == {7}
+    met = set()
+    by = {}
+    for r in rows:
+        by.setdefault((r.lo, r.hi), []).append(r)
+    for (lo, hi), some in by.items():
+        met |= {(min(a.node, b.node), max(a.node, b.node)) for a in some for b in some if a.node != b.node and (lo == hi or a.block != b.block)}
+    assert met >= {(a, b) for a in range(40) for b in range(a + 1, 40) if comp[a] != comp[b]}
+    assert sum(a < b < 30 for a, b in met) < 30 * 29 / 4
+
+
 def test_bitmaps_never_differ_more_than_sets():
     rng = np.random.default_rng(5)
     for n in (0, 1, 30, 900, 6000):

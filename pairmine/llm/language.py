@@ -11,9 +11,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import bounded_sample, held_out
+from .wordhash import lean
 
-#: Labelled documents of each language, and characters of each of them, that the automata are built from, at most.
-SAMPLE_DOCS, SAMPLE_CHARS = 128, 400
+#: Whole labelled documents of each language, and characters of all of them, that the automata are built from, at most.
+SAMPLE_DOCS, SAMPLE_CHARS = 128, 51_200
+#: Documents of more than this part of SAMPLE_CHARS aren't chosen, unless a language has no others.
+LONG = 8
 #: Languages, at most; more raise an error.
 MOST_LANGUAGES = 64
 #: Symbols of the automata; if the samples have more letters, the rarer ones share SHARED of them by code point.
@@ -149,15 +152,26 @@ def build(samples: dict[str, str], symbols: int = SYMBOLS) -> Languages:
 
 
 def fit(docs: DataFrame, *, docs_each: int = SAMPLE_DOCS, chars_each: int = SAMPLE_CHARS) -> Languages:
-    """Automata from at most docs_each labelled documents of each language that aren't held out, chars_each characters of each (the bound of the fit)."""
-    rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    picked = bounded_sample(rows, ["lang"], "doc_id", docs_each)
-    got = rows.select("doc_id", "lang", F.substring("text", 1, chars_each).alias("text")).join(F.broadcast(picked), ["doc_id", "lang"])
+    """Automata from labelled documents of each language that aren't held out: at most docs_each, and whole ones as far as chars_each characters go (the bounds of the fit).
+
+    They come by a hash of doc_id, from those of at most chars_each / LONG characters. A language all of whose documents
+    are longer is learned from its shortest one, whole.
+    """
+    rows = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", "lang", F.length("text").alias("size"))
+    names = rows.select("lang").distinct().limit(MOST_LANGUAGES + 1).count()
+    if names > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages")
+    picked = bounded_sample(rows.where(F.col("size") <= chars_each // LONG), ["lang"], "doc_id", docs_each)
+    least = rows.where("doc_id is not null").groupBy("lang").agg(F.min(F.struct("size", F.xxhash64("doc_id").alias("h"), "doc_id")).alias("m"))
+    picked = picked.unionByName(least.where(F.col("m.size") > chars_each // LONG).select("lang", "m.doc_id")).distinct()
+    got = docs.where("text is not null").select("doc_id", "lang", "text").join(F.broadcast(picked), ["doc_id", "lang"]).withColumn("h", F.xxhash64("doc_id"))
     samples: dict[str, list[str]] = {}
-    for r in sorted(got.collect(), key=lambda r: (r["lang"], r["doc_id"], r["text"])):
-        samples.setdefault(r["lang"], []).append(r["text"])
-    if len(samples) > MOST_LANGUAGES:
-        raise ValueError(f"{len(samples)} languages; at most {MOST_LANGUAGES} are meant")
+    used: dict[str, int] = {}
+    for r in sorted(got.collect(), key=lambda r: (r["lang"], r["h"], r["doc_id"], r["text"])):
+        n = used.get(r["lang"], 0)
+        if not n or n + len(r["text"]) <= chars_each:
+            used[r["lang"]] = n + len(r["text"])
+            samples.setdefault(r["lang"], []).append(r["text"])
     return build({k: "\n".join(v) for k, v in samples.items()})
 
 
@@ -165,6 +179,7 @@ def identify(docs: DataFrame, model: Languages) -> DataFrame:
     """(doc_id, held_out, lang_pred, score) for every row. Whole texts are parsed; null and letterless texts are und with score 0."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         for b in batches:
             names, s = model.predict(b.column("text").to_pylist())
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(names, pa.string()), pa.array(s)], names=["doc_id", "lang_pred", "score"])

@@ -125,18 +125,21 @@ def resample(docs: DataFrame, labels: DataFrame | None = None, **options: object
     n_chars, if present, follows the text.
     """
     columns = docs.columns
-    rows = docs.withColumn("size", words(F.col("text")))
+    # the row goes as one struct, so none of its names clashes with those of the mix
+    rows = docs.select(F.struct(*columns).alias("__row"), "doc_id", "source", words(F.col("text")).alias("size"))
     if labels is None:
         rows = rows.withColumn("quality", F.lit(1.0))
     else:
-        rows = rows.drop("quality").join(quality_of(labels.select("doc_id", "quality")), "doc_id", "left")
+        rows = rows.join(quality_of(labels.select("doc_id", "quality")), "doc_id", "left")
     out = mix(rows, **options).where(F.col("taken") > 0)
     whole, part = F.floor(F.col("taken") / F.col("size")).cast("int"), (F.col("taken") % F.col("size")).cast("int")
     ends = F.concat(F.array_repeat(F.lit(-1), whole), F.when(part > 0, F.array(part)).otherwise(F.array().cast("array<int>")))
-    out = out.withColumn("__cut", F.explode(ends))
-    bits = F.regexp_extract_all("text", F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), 0)
-    text = F.when(F.col("__cut") < 0, F.col("text")).otherwise(F.array_join(F.slice(bits, 1, F.greatest(F.col("__cut"), F.lit(1))), ""))
-    out = out.withColumn("text", text)
+    old = F.col("__row").getField("text")
+    out = out.select("__row", F.explode(ends).alias("__cut"))
+    bits = F.regexp_extract_all(old, F.lit(r"[\x20\x09-\x0D]*[^\x20\x09-\x0D]+"), 0)
+    text = F.when(F.col("__cut") < 0, old).otherwise(F.array_join(F.slice(bits, 1, F.greatest(F.col("__cut"), F.lit(1))), ""))
+    out = out.withColumn("__new", text)
+    made = {"text": F.col("__new")}
     if "n_chars" in columns:
-        out = out.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return out.select(*columns)
+        made["n_chars"] = F.length("__new").cast(docs.schema["n_chars"].dataType)
+    return out.select(*[made.get(c, F.col("__row").getField(c)).alias(c) for c in columns])

@@ -523,11 +523,19 @@ def join(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> Da
 def keep_one(docs: DataFrame, *, n_words: int = WORDS, percent: int = PERCENT) -> DataFrame:
     """docs with one document of each component, that of the least doc_id; columns stay.
 
-    Documents without words, or without doc_id, stay. Rows that repeat a kept doc_id and its text are one document.
+    Documents without words, or without doc_id, stay. Rows that repeat a kept doc_id and its text are one document. Of a
+    doc_id with several texts, one counts by its id and the others as larger than any other id.
     """
     found = saved(join(docs.select("doc_id", "text"), n_words=n_words, percent=percent))
-    gone = saved(found.where("doc_id is not null and doc_id <> component_id").select("doc_id").distinct())
-    kept = docs.join(F.broadcast(gone) if gone.count() <= BROADCAST else gone, "doc_id", "left_anti").select(*docs.columns)
     if found.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
-        return kept
-    return kept.dropDuplicates(["doc_id", "text"])
+        gone = saved(found.where("doc_id <> component_id").select("doc_id").distinct())
+        return docs.join(F.broadcast(gone) if gone.count() <= BROADCAST else gone, "doc_id", "left_anti").select(*docs.columns)
+    h = F.xxhash64("text", F.length("text"))
+    first = saved(docs.where("doc_id is not null").groupBy("doc_id").agg(F.min(h).alias("__h")))
+    own = F.when(h == F.col("__h"), F.col("doc_id").cast("long")).otherwise(F.lit(1 << 62) + F.pmod(F.xxhash64("doc_id", h), F.lit(1 << 62)))
+    rows = docs.join(first.hint("merge"), "doc_id", "left").withColumn("__id", F.when(F.col("doc_id").isNotNull(), own))
+    found = saved(join(rows.select(F.col("__id").alias("doc_id"), "text"), n_words=n_words, percent=percent))
+    gone = saved(found.where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct())
+    kept = rows.join(F.broadcast(gone) if gone.count() <= BROADCAST else gone, "__id", "left_anti")
+    once = kept.where("__id is not null").dropDuplicates(["__id"])
+    return once.unionByName(kept.where("__id is null")).select(*docs.columns)

@@ -2,12 +2,12 @@
 
 Main path: DataFrame expressions only.
 
-A token of 20 or more of A-Z a-z 0-9 + / _ = - that holds a digit and a letter is a candidate. By its characters it is
-read as hex, base32, lower alphanumeric, alphanumeric or base64, and three tests ask whether it could be uniformly
-random in that alphabet: chi-squared over the symbols, runs above and below the alphabet's middle, and serial
-correlation of neighbours. Three times the least of the three probabilities is the token's p. Tokens whose randomness is
-rejected are text. The rejections of a length class are controlled together at a false-discovery rate over the whole
-corpus, as short tokens and long ones differ in power; the rest are reported.
+A run of 20 or more of A-Z a-z 0-9 + / _ - with its padding is a candidate. By its characters it is read as hex, letters
+of one or both cases, base32, alphanumeric or base64, and three tests ask whether it could be uniformly random in that
+alphabet: chi-squared over the symbols, runs above and below the alphabet's middle, and serial correlation of neighbours.
+Three times the least of the three probabilities is the token's p. Tokens whose randomness is rejected are text; the
+others are reported. Both errors are controlled over the whole corpus, in each length class by itself, as short tokens
+and long ones differ in power: random tokens among the rejected ones, and text among the reported ones.
 """
 
 from __future__ import annotations
@@ -24,22 +24,29 @@ ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?
 ACCESS = r"AKIA[A-Z0-9]+"
 HEX = r"[0-9a-f]+"
 LEAST = {"assign": 6, "access": 20, "hex": 24}
-CANDIDATE = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])(?=[0-9+/_=-]*[A-Za-z])[A-Za-z0-9+/_=-]{20,}"
+CANDIDATE = r"(?<![A-Za-z0-9+/_-])[A-Za-z0-9+/_-]{20,}={0,2}"
 
 _DIGITS, _LOWER = "0123456789", "abcdefghijklmnopqrstuvwxyz"
 #: name, characters a token may have, alphabet in order
 ENCODINGS = (
     ("hex", "^[0-9a-f]+$", _DIGITS + "abcdef"),
     ("HEX", "^[0-9A-F]+$", _DIGITS + "ABCDEF"),
+    ("lower", "^[a-z]+$", _LOWER),
+    ("upper", "^[A-Z]+$", _LOWER.upper()),
     ("base32", "^[A-Z2-7]+=*$", _LOWER.upper() + "234567"),
     ("alnum36", "^[0-9a-z]+$", _DIGITS + _LOWER),
+    ("letters", "^[A-Za-z]+$", _LOWER.upper() + _LOWER),
     ("alnum62", "^[0-9A-Za-z]+$", _DIGITS + _LOWER.upper() + _LOWER),
     ("base64", "", _LOWER.upper() + _LOWER + _DIGITS + "+/"),
 )
 #: Lower ends of the length classes.
 LENGTHS = (20, 32, 48, 96)
-#: False-discovery rate of the rejections.
+#: False-discovery rate of the rejections, and of the reports.
 RATE = 0.05
+#: Tokens of a larger p are taken to be random: they tell how many random ones there are. As a bin, and in p.
+RANDOM_BIN, RANDOM_P = 7, math.exp(-0.7)
+#: Text among the reports has to exceed its rate by so many standard deviations before the limit is moved.
+SURE = 1.645
 #: Bins of -ln p; the last one is open.
 BINS, PER_UNIT = 400, 10
 
@@ -88,7 +95,7 @@ def token_p(token: Column) -> Column:
     def battery(r: Column) -> Column:
         t, n, a, x = r["t"], r["n"], r["a"], r["x"]
         square = F.aggregate(F.array_distinct(r["chars"]), F.lit(0.0), lambda acc, c: acc + F.pow((n - F.length(F.replace(t, c, F.lit("")))), F.lit(2.0)))
-        chi = (square * a / n - n - (a - 1)) / F.sqrt(2.0 * (a - 1) * (n - 1) / n)
+        chi = (square * a / n - n - (a - 1)) / F.sqrt(F.greatest(F.lit(1e-9), 2.0 * (a - 1) * (n - 1) / n))
         bits = F.array_join(F.transform(x, lambda v: F.when(v > r["a"] / 2, "1").otherwise("0")), "")
         runs = F.length(F.regexp_replace(bits, r"(.)\1+", "$1")).cast("double")
         ones = F.aggregate(x, F.lit(0.0), lambda acc, v: acc + F.when(v > r["a"] / 2, 1.0).otherwise(0.0))
@@ -115,16 +122,15 @@ def length_class(n: Column) -> Column:
 
 
 def scan(docs: DataFrame, *keep: str) -> DataFrame:
-    """keep, and arrays assign, access, hex of spans (s, e, k, b) and random of (s, e, k, c, bin): candidates outside all others with their length class and bin of p."""
-    text = F.coalesce(F.col("text"), F.lit(""))
-    d = docs.select(*keep, text.alias("__t"))
+    """row: keep as one struct, so that no name clashes; arrays assign, access, hex of spans (s, e, k, b); random of (s, e, k, c, bin): candidates outside all others with their length class and bin of p."""
+    d = docs.select(F.struct(*keep).alias("row"), F.coalesce(F.col("text"), F.lit("")).alias("__t"))
     t = F.col("__t")
     d = d.select(
-        *keep,
+        "row",
         _kept(t, "assign", ASSIGN, r"(?i)(?:password|passwd|secret|token|api_?key)[\"']?\x20*[:=]").alias("assign"),
         _kept(t, "access", ACCESS, r"AKIA[A-Z0-9]{16}").alias("access"),
         _kept(t, "hex", HEX, r"[0-9a-f]{24}").alias("hex"),
-        _kept(t, "random", CANDIDATE, CANDIDATE).alias("__c"),
+        _kept(t, "random", CANDIDATE, r"[A-Za-z0-9+/_-]{20}").alias("__c"),
     )
     d = d.withColumn("__base", F.concat("assign", "access", "hex"))
     outside = F.filter("__c", lambda x: ~F.exists("__base", lambda b: (b["s"] < x["e"]) & (x["s"] < b["e"])))
@@ -137,16 +143,30 @@ def scan(docs: DataFrame, *keep: str) -> DataFrame:
 
 
 def thresholds(found: DataFrame, rate: float = RATE) -> dict[int, int]:
-    """For each length class, the least bin whose tokens are rejected as text (BINS + 1: none is).
+    """For each length class, the least bin whose tokens are rejected as text (BINS + 1: none is), from the counts of the bins.
 
-    Step-up over the counts of the bins: a bin's p counts as its upper end, and the rejections are the bins from the
-    least one where p * tokens / (tokens of at most that p) is within the rate. A row a class comes to the driver.
+    Of two limits the lesser. Rejected: step-up, a bin's p counts as its upper end, and the rejections are the bins from
+    the least one where p * tokens / (tokens of at most that p) is within the rate. Reported: random tokens have
+    uniform p, so those above RANDOM_P tell how many there are above any p; the reports are the bins up to the last one
+    where what they hold beyond that is within the rate, or no surer than chance. A row a class comes to the driver.
     """
-    counts = found.select(F.explode("random").alias("x")).groupBy("x.c", "x.bin").count()
-    falling = Window.partitionBy("c").orderBy(F.col("bin").desc()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    share = F.sum("count").over(falling) / F.sum("count").over(Window.partitionBy("c"))
-    ok = counts.withColumn("__r", share).where(F.exp(-F.col("bin") / PER_UNIT) <= rate * F.col("__r"))
-    got = {r["c"]: r["bin"] for r in ok.groupBy("c").agg(F.min("bin").alias("bin")).collect()}
+    counts = found.select(F.explode("random").alias("x")).groupBy("x.c", "x.bin").agg(F.count("*").alias("n"))
+    whole = Window.partitionBy("c")
+    falling = whole.orderBy(F.col("bin").desc()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    rising = whole.orderBy("bin").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    rejected = F.exp(-F.col("bin") / PER_UNIT) * F.sum("n").over(whole) <= rate * F.sum("n").over(falling)
+    random = (F.sum(F.when(F.col("bin") < RANDOM_BIN, F.col("n")).otherwise(0)).over(whole) + 1) / F.lit(1 - RANDOM_P)
+    random = random * (1 - F.exp(-(F.col("bin") + 1) / PER_UNIT))
+    reported = F.sum("n").over(rising)
+    fine = reported - random <= rate * reported + SURE * F.sqrt(random)
+    each = counts.select("c", "bin", rejected.alias("__r"), fine.alias("__f"))
+    last = F.max(F.when(F.col("__f"), F.col("bin")))
+    # a bin beyond the last occupied one that is fine holds nothing, unless a bin that isn't fine follows
+    limits = each.groupBy("c").agg(F.min(F.when(F.col("__r"), F.col("bin"))).alias("r"), last.alias("f"), F.max("bin").alias("top"))
+    got = {}
+    for x in limits.collect():
+        f = RANDOM_BIN if x["f"] is None else BINS + 1 if x["f"] == x["top"] else max(RANDOM_BIN, x["f"] + 1)
+        got[x["c"]] = min(f, BINS + 1 if x["r"] is None else x["r"])
     return {i: got.get(i, BINS + 1) for i in range(len(LENGTHS))}
 
 
@@ -175,7 +195,7 @@ def find(docs: DataFrame, *, rate: float = RATE) -> DataFrame:
     """
     found = saved(scan(docs, "doc_id"))
     limits = thresholds(found, rate)
-    out = found.withColumn("__all", all_spans(limits))
+    out = found.withColumn("__all", all_spans(limits)).withColumn("doc_id", F.col("row.doc_id"))
     base = F.filter("__all", lambda x: x["o"] < 3)
     size = lambda c: F.size(c).cast("long")
     return out.select(
@@ -190,18 +210,23 @@ def find(docs: DataFrame, *, rate: float = RATE) -> DataFrame:
 
 
 def redact(docs: DataFrame, *, rate: float = RATE, mark: str = "[SECRET]") -> DataFrame:
-    """docs with every reported span replaced by mark (overlapping spans by one); no row goes. Columns stay; n_chars, if present, follows the text."""
+    """docs with every reported span replaced by mark (overlapping spans by one); no row goes. Columns stay; n_chars, if present, follows the text.
+
+    Texts are scanned once: rows and spans go to a checkpoint, from which the limits are counted and the texts made.
+    """
     columns = docs.columns
-    limits = thresholds(saved(scan(docs)), rate)
-    d = scan(docs, *columns).withColumn("__all", all_spans(limits))
+    found = saved(scan(docs, *columns))
+    d = found.withColumn("__all", all_spans(thresholds(found, rate)))
+    old = F.col("row").getField("text")
     start = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
 
     def step(acc: Column, x: Column) -> Column:
-        new = F.concat(acc["out"], F.substr("text", acc["at"] + 1, x["s"] - acc["at"]), F.lit(mark))
+        new = F.concat(acc["out"], F.substr(old, acc["at"] + 1, x["s"] - acc["at"]), F.lit(mark))
         return F.struct(F.greatest(acc["at"], x["e"]).alias("at"), F.when(x["s"] >= acc["at"], new).otherwise(acc["out"]).alias("out"))
 
-    text = F.aggregate("__all", start, step, lambda acc: F.concat(acc["out"], F.substr("text", acc["at"] + 1)))
-    d = d.withColumn("text", F.when(F.size("__all") > 0, text).otherwise(F.col("text")))
+    text = F.aggregate("__all", start, step, lambda acc: F.concat(acc["out"], F.substr(old, acc["at"] + 1)))
+    d = d.select("row", F.when(F.size("__all") > 0, text).otherwise(old).alias("__new"))
+    made = {"text": F.col("__new")}
     if "n_chars" in columns:
-        d = d.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
-    return d.select(*columns)
+        made["n_chars"] = F.length("__new").cast(docs.schema["n_chars"].dataType)
+    return d.select(*[made.get(c, F.col("row").getField(c)).alias(c) for c in columns])

@@ -16,6 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import bounded_sample, held_out
+from .wordhash import lean
 
 # Characters that are written for Latin letters, and the digits and signs that stand for letters.
 HOMOGLYPHS = {
@@ -170,17 +171,16 @@ def fit(docs: DataFrame, labels: DataFrame, *, sample: dict[int, int] = SAMPLE,
     return learn(list(zip(got["text"], got["toxic"])))
 
 
-def score(docs: DataFrame, lexicon: Lexicon, *, threshold: float = 0.3, out: str = "score") -> DataFrame:
-    """docs plus `out` (0 to 1) and predicted (1 from threshold). Null and empty texts score as no match does."""
-    columns = docs.columns
-    schema = docs.select(*columns, F.lit(0.0).alias(out), F.lit(0).alias("predicted")).schema
+def keep_clean(docs: DataFrame, lexicon: Lexicon, *, threshold: float = 0.3) -> DataFrame:
+    """The rows of docs that score below threshold, columns as they are whatever their names. Null and empty texts score as no match does."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         for b in batches:
-            s = np.array([lexicon.score(t) for t in b.column("text").to_pylist()], dtype=float)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(s), pa.array((s >= threshold).astype("int32"))], names=[*b.schema.names, out, "predicted"])
+            clean = [lexicon.score(t.as_py()) < threshold for t in b.column("text")]
+            yield b.filter(pa.array(clean, pa.bool_()))
 
-    return docs.mapInArrow(run, schema)
+    return docs.mapInArrow(run, docs.schema)
 
 
 def score_documents(docs: DataFrame, labels: DataFrame, *, threshold: float = 0.3) -> DataFrame:
@@ -190,8 +190,9 @@ def score_documents(docs: DataFrame, labels: DataFrame, *, threshold: float = 0.
     schema = "doc_id long, score double, predicted int"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        lean()
         for b in batches:
-            s = np.array([lexicon.score(t) for t in b.column("text").to_pylist()], dtype=float)
+            s = np.array([lexicon.score(t.as_py()) for t in b.column("text")], dtype=float)
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(s), pa.array((s >= threshold).astype("int32"))], names=["doc_id", "score", "predicted"])
 
     return rows.mapInArrow(run, schema).select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", "predicted")

@@ -110,14 +110,9 @@ def filter_closed(result: DataFrame, orientation: str = "either") -> DataFrame:
     return result.join(big, same & covers(F.col("bl"), F.col("br"), F.col("pl"), F.col("pr"), orientation), "left_anti")
 
 
-def replay(pattern: tuple[list[int], list[int]], table: Sequence[tuple[list[int], list[int]]], tight: bool, orientation: str = "either") -> list[set[int]]:
-    """Gap events shared by all supporting pairs, in plain Python: each pair can only remove events, so it ends as soon as none is left."""
-    shared: list[set[int]] | None = None
-    for left, right in table:
-        got = pair_gaps(*pattern, left, right, tight, orientation)
-        if got is not None:
-            shared = got if shared is None else [a & b for a, b in zip(shared, got)]
-            if not any(shared):
-                break
-    return shared or []
-
+def equal_support(result: DataFrame, orientation: str = "either") -> DataFrame:
+    """(sl, sr, bl, br, unlike) of the pairs of patterns of equal support of which the second contains the first; unlike: their supports by class or gains differ, which can't be."""
+    small = result.select(F.col("pl").alias("sl"), F.col("pr").alias("sr"), "sup", F.col("p").alias("sp"), F.col("gain").alias("sg"))
+    big = result.select(F.col("pl").alias("bl"), F.col("pr").alias("br"), "sup", F.col("p").alias("bp"), F.col("gain").alias("bg"))
+    met = small.join(big, "sup").where(covers(F.col("bl"), F.col("br"), F.col("sl"), F.col("sr"), orientation))
+    return met.select("sl", "sr", "bl", "br", ((F.col("sp") != F.col("bp")) | (F.abs(F.col("sg") - F.col("bg")) > 1e-9)).alias("unlike"))

@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
+from itertools import chain
 
 from ..functions.score import bound_cutoffs, gain_of
-from .closure import pair_gaps
 
 Pair = tuple[list[int], list[int], int]
-#: A supporting pair: its number, then consumed events (pl's, pr's) in both orientations, -1 where dead.
-Entry = tuple[int, int, int, int, int]
+#: A supporting pair: its number, then for pl and pr the ends of their leftmost embedding, first in (left, right), then in (right, left); None where dead.
+Entry = tuple[int, tuple[int, ...] | None, tuple[int, ...] | None, tuple[int, ...] | None, tuple[int, ...] | None]
+#: A pattern that is still to be visited: pl, pr, its supporting pairs, whether its right side may grow.
+Node = tuple[tuple[int, ...], tuple[int, ...], list[Entry], bool]
 
 
 @dataclass(frozen=True)
@@ -39,141 +42,167 @@ class TooMany(RuntimeError):
 
 
 class Subtree:
+    """work counts the supporting pairs of all patterns visited; grow() stops where it passes budget and leaves the rest in unfinished."""
+
     def __init__(self, pairs: Sequence[Pair], settings: Settings) -> None:
-        self.pairs, self.s = pairs, settings
+        # short pairs first: they let fewer events into a gap, so a gap that isn't shared shows early
+        self.pairs, self.s = sorted(pairs, key=lambda x: len(x[0]) + len(x[1])), settings
         self.p_min, self.q_min = settings.cutoffs
+        self.back = [(left[::-1], right[::-1]) for left, right, _ in self.pairs]
         self.after = []  # sets of events behind each position, left and right
-        for left, right, _ in pairs:
+        for left, right, _ in self.pairs:
             both = []
             for seq in (left, right):
                 sets = [frozenset()]
                 for e in reversed(seq):
-                    sets.append(sets[-1] | {e})
+                    sets.append(sets[-1] if e in sets[-1] else sets[-1] | {e})
                 both.append(sets[::-1])
             self.after.append(both)
-        self.visited = self.emitted = self.cut_bound = self.cut_tight = 0
+        self.visited = self.emitted = self.cut_support = self.cut_bound = self.cut_tight = self.work = 0
+        self.unfinished: list[Node] = []
 
     def entries(self, pl: Sequence[int], pr: Sequence[int]) -> list[Entry]:
         """The projection on a pattern, from scratch."""
         out = []
         for i, (left, right, _) in enumerate(self.pairs):
-            a, b = _end(pl, left), _end(pr, right)
-            c, d = (_end(pl, right), _end(pr, left)) if self.s.orientation == "either" else (-1, -1)
-            if a < 0 or b < 0:
-                a = b = -1
-            if c < 0 or d < 0:
-                c = d = -1
-            if a >= 0 or c >= 0:
-                out.append((i, a, b, c, d))
+            a = _ends(pl, left)
+            b = _ends(pr, right) if a else None
+            c = _ends(pl, right) if self.s.orientation == "either" else None
+            d = _ends(pr, left) if c else None
+            if b or d:
+                out.append((i, a if b else None, b, c if d else None, d))
         return out
 
-    def _counts(self, rows: list[Entry]) -> tuple[dict[int, list[int]], dict[int, list[int]]]:
-        """For each side, event -> [support, positive support] of its append."""
-        lefts: dict[int, list[int]] = {}
-        rights: dict[int, list[int]] = {}
+    def _counts(self, rows: list[Entry]) -> tuple[tuple[Counter, Counter], tuple[Counter, Counter]]:
+        """For each side, the supports of its appends and the positive ones."""
+        all_: tuple[list, list] = ([], [])
+        pos: tuple[list, list] = ([], [])
         for i, a, b, c, d in rows:
-            sets, y = self.after[i], self.pairs[i][2]
-            if a < 0:
-                l, r = sets[1][c], sets[0][d]
-            elif c < 0:
-                l, r = sets[0][a], sets[1][b]
+            sets = self.after[i]
+            if a is None:
+                l, r = sets[1][c[-1]], sets[0][d[-1]]
+            elif c is None:
+                l, r = sets[0][a[-1]], sets[1][b[-1]]
             else:
-                l, r = sets[0][a] | sets[1][c], sets[1][b] | sets[0][d]
-            for found, events in ((lefts, l), (rights, r)):
-                for e in events:
-                    n = found.get(e)
-                    if n is None:
-                        found[e] = [1, y]
-                    else:
-                        n[0] += 1
-                        n[1] += y
-        return lefts, rights
+                l, r = sets[0][a[-1]] | sets[1][c[-1]], sets[1][b[-1]] | sets[0][d[-1]]
+            all_[0].append(l)
+            all_[1].append(r)
+            if self.pairs[i][2]:
+                pos[0].append(l)
+                pos[1].append(r)
+        count = lambda x: Counter(chain.from_iterable(x))
+        return (count(all_[0]), count(pos[0])), (count(all_[1]), count(pos[1]))
 
     def _append(self, rows: list[Entry], side: int, e: int) -> list[Entry]:
         out = []
         for i, a, b, c, d in rows:
-            left, right, _ = self.pairs[i]
-            if a >= 0:
-                x = _next(left, a, e) if side == 0 else _next(right, b, e)
-                a, b = (x, b) if side == 0 else (a, x)
-                if x < 0:
-                    a = b = -1
-            if c >= 0:
-                x = _next(right, c, e) if side == 0 else _next(left, d, e)
-                c, d = (x, d) if side == 0 else (c, x)
-                if x < 0:
-                    c = d = -1
-            if a >= 0 or c >= 0:
+            sets, pair = self.after[i], self.pairs[i]
+            if side == 0:
+                a = (*a, pair[0].index(e, a[-1]) + 1) if a and e in sets[0][a[-1]] else None
+                c = (*c, pair[1].index(e, c[-1]) + 1) if c and e in sets[1][c[-1]] else None
+                if a is None:
+                    b = None
+                if c is None:
+                    d = None
+            else:
+                b = (*b, pair[1].index(e, b[-1]) + 1) if b and e in sets[1][b[-1]] else None
+                d = (*d, pair[0].index(e, d[-1]) + 1) if d and e in sets[0][d[-1]] else None
+                if b is None:
+                    a = None
+                if d is None:
+                    c = None
+            if a is not None or c is not None:
                 out.append((i, a, b, c, d))
         return out
 
-    def _shared_gap(self, pl: tuple[int, ...], pr: tuple[int, ...], rows: list[Entry], tight: bool) -> bool:
-        """Whether some slot takes one event in all supporting pairs."""
-        shared: list[set[int]] | None = None
-        slots: list[int] = []
-        for i, *_ in rows:
-            left, right, _ = self.pairs[i]
-            got = pair_gaps(pl, pr, left, right, tight, self.s.orientation)
-            if shared is None:
-                shared = got
-                slots = [k for k, g in enumerate(got) if g]
-            else:
-                for k in slots:
-                    shared[k] &= got[k]
-                slots = [k for k in slots if shared[k]]
-            if not slots:
-                return False
-        return bool(slots)
-
-    def grow(self, pl: tuple[int, ...], pr: tuple[int, ...], rows: list[Entry], right_open: bool) -> Iterator[tuple]:
+    def _shared(self, pl: tuple[int, ...], pr: tuple[int, ...], rows: list[Entry], tight: bool, cand: list[dict] | None = None) -> list[dict] | None:
+        """For each side {slot: events} that every row lets into the slot, of cand only if given; None if there is none. Slots that are out are not looked at again."""
+        for i, a, b, c, d in rows:
+            live = [x for x in ((a, b, 0), (c, d, 1)) if x[0] is not None]
+            new: list[dict] = [{}, {}]
+            for s, pat in ((0, pl), (1, pr)):
+                here = None if cand is None else cand[s]
+                if here is not None and not here:
+                    continue
+                low = 0 if here is None else min(here)
+                found = []
+                for x in live:
+                    ends = x[s]
+                    seq, back = self.pairs[i][s ^ x[2]], self.back[i][s ^ x[2]]
+                    at = len(seq) - ends[-1] if tight else 0
+                    got = {}
+                    for j in range(len(pat) - 1, low - 1, -1):
+                        at = back.index(pat[j], at) + 1
+                        if here is None or j in here:
+                            got[j] = seq[ends[j] : len(seq) - at]
+                    found.append(got)
+                first, second = found[0], found[-1]
+                for j in range(len(pat)) if here is None else here:
+                    u, v = first[j], second[j]
+                    if here is None:
+                        ok = set(u) & set(v) if tight else {*u, *v}
+                    elif tight:
+                        ok = [e for e in here[j] if e in u and e in v]
+                    else:
+                        ok = [e for e in here[j] if e in u or e in v]
+                    if ok:
+                        new[s][j] = list(ok)
+            if not new[0] and not new[1]:
+                return None
+            cand = new
+        return cand
+
+    def grow(self, pl: tuple[int, ...], pr: tuple[int, ...], rows: list[Entry], right_open: bool, budget: float = float("inf")) -> Iterator[tuple]:
         """(pl, pr, p, q, gain) of the pattern and all that grow from it, each once."""
         s = self.s
-        stack = [(pl, pr, rows, right_open)]
+        stack: list[Node] = [(pl, pr, rows, right_open)]
         while stack:
+            if self.work > budget:
+                self.unfinished += stack
+                return
             pl, pr, rows, right_open = stack.pop()
             self.visited += 1
-            if s.closed and s.use_tight_prune and self._shared_gap(pl, pr, rows, True):
+            self.work += len(rows)
+            # what every pair lets in tightly it lets in loosely, so tight gaps are asked only for what loose ones share
+            loose = self._shared(pl, pr, rows, False) if s.closed else None
+            if loose and s.use_tight_prune and self._shared(pl, pr, rows, True, loose):
                 self.cut_tight += 1
                 continue
             n = len(rows)
-            p = sum(self.pairs[i][2] for i, *_ in rows)
-            lefts, rights = self._counts(rows)
+            p = sum(self.pairs[x[0]][2] for x in rows)
+            counts = self._counts(rows)
             g = gain_of(p, n - p, s.pos, s.neg)
-            if s.min_disc <= 0 or g >= s.min_disc - 1e-12:
-                forward = any(c[0] == n for c in lefts.values()) or any(c[0] == n for c in rights.values())
-                if not s.closed or not (forward or self._shared_gap(pl, pr, rows, False)):
-                    self.emitted += 1
-                    if s.max_patterns is not None and self.emitted > s.max_patterns:
-                        raise TooMany(f"more than {s.max_patterns} patterns in a subtree; raise max_patterns, min_sup or min_disc")
-                    yield list(pl), list(pr), p, n - p, g
+            if (s.min_disc <= 0 or g >= s.min_disc - 1e-12) and not (s.closed and (loose or any(n in c.values() for c, _ in counts))):
+                self.emitted += 1
+                if s.max_patterns is not None and self.emitted > s.max_patterns:
+                    raise TooMany(f"more than {s.max_patterns} patterns in a subtree; raise max_patterns, min_sup or min_disc")
+                yield list(pl), list(pr), p, n - p, g
             if s.max_len is not None and len(pl) + len(pr) >= s.max_len:
                 continue
-            for side, counts in ((0, lefts), (1, rights)):
+            for side, (every, positive) in enumerate(counts):
                 if side == 1 and not right_open:
                     continue
-                for e, (c, cp) in counts.items():
+                for e, c in every.items():
                     if c < s.min_sup:
+                        self.cut_support += 1
                         continue
+                    cp = positive.get(e, 0)
                     if cp < self.p_min and c - cp < self.q_min:
                         self.cut_bound += 1
                         continue
-                    nl, nr = (pl + (e,), pr) if side == 0 else (pl, pr + (e,))
+                    nl, nr = ((*pl, e), pr) if side == 0 else (pl, (*pr, e))
                     if s.scheme == "canonical" and s.orientation == "either" and nl > nr:
                         continue
                     stack.append((nl, nr, self._append(rows, side, e), right_open and (side == 1 or s.scheme == "basic")))
 
 
-def _end(pat: Sequence[int], seq: Sequence[int]) -> int:
-    at = 0
+def _ends(pat: Sequence[int], seq: list[int]) -> tuple[int, ...] | None:
+    """Ends of the prefixes of pat in its leftmost embedding, from 0; None if it doesn't occur."""
+    out, at = [0], 0
     for e in pat:
-        at = _next(seq, at, e)
-        if at < 0:
-            return -1
-    return at
-
-
-def _next(seq: list[int], at: int, e: int) -> int:
-    try:
-        return seq.index(e, at) + 1
-    except ValueError:
-        return -1
+        try:
+            at = seq.index(e, at) + 1
+        except ValueError:
+            return None
+        out.append(at)
+    return tuple(out)

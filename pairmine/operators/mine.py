@@ -9,21 +9,27 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from dataclasses import replace
+from functools import partial
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import score
 from ..functions.occurrence import next_pos, occurs, suffix
-from ..sources.io import checkpoint
+from ..sources.io import checkpoint, clean
 from . import closure, project, support, traverse
 from .local import Settings, Subtree, TooMany
 
-RESULT = "pl array<int>, pr array<int>, p long, q long, gain double"
+#: What a task of subtrees returns: kind 0 a result; 1 a supporting pair of a pattern that it hands back; 2 its counters.
+TASK = "kind int, pl array<int>, pr array<int>, p long, q long, gain double, phase string, label int, left array<int>, right array<int>, counters array<long>"
+COUNTERS = ("visited", "work", "cut_support", "cut_bound", "cut_tight")
 #: A pattern with at most so many supporting pairs is mined in one task; a task takes about BATCH rows of such patterns.
 LOCAL_ROWS, BATCH = 50_000, 40_000
+#: A task hands its unfinished patterns back, to be dealt to all tasks anew, after it has visited so many supporting pairs.
+WORK = 3_000_000
+#: Rows that a task returns at once.
+CHUNK = 20_000
 #: Children up to this many are broadcast to the frontier's rows.
 BROADCAST = 200_000
 
@@ -33,28 +39,83 @@ def threshold(pairs: DataFrame, min_sup: float) -> int:
     return max(1, math.ceil(min_sup * pairs.count() - 1e-9)) if 0 < min_sup < 1 else int(min_sup)
 
 
-def _subtrees(rows: pd.DataFrame, settings: Settings) -> Iterator[dict]:
-    for _, group in rows.groupby("pid", sort=False):
-        pairs = [(l.tolist(), r.tolist(), int(y)) for l, r, y in zip(group["left"], group["right"], group["label"])]
+def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """The rows of each pid, from rows sorted by it."""
+    held: list[pa.RecordBatch] = []
+    last = None
+    for b in batches:
+        pid = b.column("pid").to_numpy()
+        cuts = (pid[1:] != pid[:-1]).nonzero()[0] + 1
+        for x, y in zip([0, *cuts.tolist()], [*cuts.tolist(), len(pid)]):
+            if x == y:
+                continue
+            if held and pid[x] != last:
+                yield pa.Table.from_batches(held)
+                held = []
+            held.append(b.slice(x, y - x))
+            last = pid[x]
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _subtrees(batches: Iterator[pa.RecordBatch], settings: Settings, budget: float) -> Iterator[pa.RecordBatch]:
+    """TASK rows of the subtrees of (pid, pl, pr, phase, label, left, right), sorted by pid. All subtrees of a task share its budget."""
+    schema = pa.schema([("kind", pa.int32()), ("pl", pa.list_(pa.int32())), ("pr", pa.list_(pa.int32())), ("p", pa.int64()), ("q", pa.int64()), ("gain", pa.float64()), ("phase", pa.string()), ("label", pa.int32()), ("left", pa.list_(pa.int32())), ("right", pa.list_(pa.int32())), ("counters", pa.list_(pa.int64()))])
+    none = [None] * len(schema)
+    out: list[list] = []
+    spent, counters = 0, [0] * len(COUNTERS)
+
+    def flushed() -> pa.RecordBatch:
+        batch = pa.RecordBatch.from_arrays([pa.array([r[i] for r in out], f.type) for i, f in enumerate(schema)], schema=schema)
+        out.clear()
+        return batch
+
+    for t in _groups(batches):
+        pairs = list(zip(t.column("left").to_pylist(), t.column("right").to_pylist(), t.column("label").to_pylist()))
         tree = Subtree(pairs, settings)
-        pl, pr = tuple(group["pl"].iloc[0].tolist()), tuple(group["pr"].iloc[0].tolist())
-        for a, b, p, q, g in tree.grow(pl, pr, tree.entries(pl, pr), group["phase"].iloc[0] == "R"):
-            yield {"pl": a, "pr": b, "p": p, "q": q, "gain": g}
-
-
-def mine_subtrees(rows: DataFrame, patterns: DataFrame, settings: Settings) -> DataFrame:
-    """All results of the subtrees of patterns (pid, pl, pr, phase), each from its projection rows (pid, label, left, right) in one task."""
-    few = patterns.count()
+        pl, pr = tuple(t.column("pl")[0].as_py()), tuple(t.column("pr")[0].as_py())
+        for x in tree.grow(pl, pr, tree.entries(pl, pr), t.column("phase")[0].as_py() == "R", budget - spent):
+            out.append([0, *x, *none[6:]])
+            if len(out) >= CHUNK:
+                yield flushed()
+        for a, b, rows, right_open in tree.unfinished:
+            for i, *_ in rows:
+                left, right, y = tree.pairs[i]
+                out.append([1, a, b, None, None, None, "R" if right_open else "L", y, left, right, None])
+                if len(out) >= CHUNK:
+                    yield flushed()
+        spent += tree.work
+        counters = [n + getattr(tree, c) for n, c in zip(counters, COUNTERS)]
+    out.append([2, *none[1:10], counters])
+    yield flushed()
+
+
+def mine_subtrees(rows: DataFrame, patterns: DataFrame, settings: Settings, counters: list[dict] | None = None, budget: float = WORK) -> DataFrame:
+    """(pl, pr, p, q, gain) of all results of the subtrees of patterns (pid, pl, pr, phase, sup) from their projection rows (pid, label, left, right).
+
+    A pattern's rows go to one task, several patterns a task. A task that has spent its budget hands back the patterns it
+    hasn't visited, each with its supporting pairs, and the next round deals them to all tasks; so a subtree however deep
+    is never the work of one task alone.
+    """
+    spark = rows.sparkSession
+    found = None
     up = patterns.select("pid", "pl", "pr", "phase")
+    few = patterns.count()
     whole = rows.select("pid", "label", "left", "right").join(F.broadcast(up) if few <= BROADCAST else up, "pid")
     total = patterns.agg(F.sum("sup")).first()[0] or 0
-    buckets = max(1, math.ceil(total / BATCH), min(few, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))))
-    whole = whole.withColumn("__b", F.pmod("pid", F.lit(buckets)))
-
-    def run(g: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame(list(_subtrees(g, settings)), columns=["pl", "pr", "p", "q", "gain"])
-
-    return whole.groupBy("__b").applyInPandas(run, RESULT)
+    while few:
+        buckets = max(1, math.ceil(total / BATCH), min(few, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+        dealt = whole.repartition(buckets, "pid").sortWithinPartitions("pid")
+        out = checkpoint(dealt.mapInArrow(partial(_subtrees, settings=settings, budget=budget), TASK))
+        if counters is not None:
+            sums = out.where("kind = 2").agg(*[F.coalesce(F.sum(F.col("counters")[i]), F.lit(0)).alias(c) for i, c in enumerate(COUNTERS)]).first()
+            counters.append({"subtrees": few, **sums.asDict()})
+        now = out.where("kind = 0").select("pl", "pr", "p", "q", "gain")
+        found = now if found is None else found.unionAll(now)
+        whole = out.where("kind = 1").select(traverse.pattern_id().alias("pid"), "pl", "pr", "phase", "label", "left", "right")
+        left = whole.groupBy("pid").agg(F.count("*").alias("n")).agg(F.count("*"), F.sum("n")).first()
+        few, total = left[0], left[1] or 0
+    return found if found is not None else spark.createDataFrame([], "pl array<int>, pr array<int>, p long, q long, gain double")
 
 
 def mine(
@@ -77,8 +138,10 @@ def mine(
 
     orientation "direct" matches left with left only; the two sides then differ and no mirror is left out. min_disc 0
     ignores the gain. The switches change the work, not the result. local_rows 0 keeps every level distributed. max_len
-    bounds a pattern's events and so the search; max_patterns raises TooMany. counters gets a row a level.
+    asks for patterns of so many events at most, and leaves all larger ones out; max_patterns raises TooMany. counters
+    gets a row a level and a row a round of subtrees. Rows are counted, so pair_id may repeat; a null label is an error.
     """
+    pairs = clean(pairs)
     scheme = scheme or ("canonical" if orientation == "either" else "ordered")
     min_sup = threshold(pairs, min_sup)
     pos, neg = score.totals(pairs)
@@ -88,7 +151,7 @@ def mine(
         keep = keep & support.may_discriminate(pos, neg, min_disc)
     pairs = checkpoint(traverse.reduce_pairs(pairs.select("pair_id", "left", "right", "label"), min_sup))
     pats = checkpoint(traverse.base(pairs, keep, scheme, orientation))
-    n = pats.count()
+    n = traverse.distinct_ids(pats)
     rows = traverse.base_rows(pairs, pats, scheme, orientation, n <= BROADCAST)
     out: list[DataFrame] = []
     size = 2
@@ -96,13 +159,13 @@ def mine(
         small = pats.where(F.col("sup") <= local_rows)
         n_small = small.count() if local_rows else 0
         if counters is not None:
-            counters.append({"events": size, "patterns": n, "local": n_small, "rows": int(pats.agg(F.sum("sup")).first()[0])})
+            counters.append({"events": size, "patterns": n, "local": n_small, "rows": int(pats.agg(F.sum("sup")).first()[0]), "cut_tight": 0})
         if n_small == n:
-            out.append(mine_subtrees(rows, pats, settings))
+            out.append(mine_subtrees(rows, pats, settings, counters))
             break
         rows = checkpoint(rows)
         if n_small:
-            out.append(mine_subtrees(rows.join(F.broadcast(small.select("pid")) if n_small <= BROADCAST else small.select("pid"), "pid", "left_semi"), small, settings))
+            out.append(mine_subtrees(rows.join(F.broadcast(small.select("pid")) if n_small <= BROADCAST else small.select("pid"), "pid", "left_semi"), small, settings, counters))
             pats = checkpoint(pats.where(F.col("sup") > local_rows))
             n = pats.count()
         keys = pats.select("pid")
@@ -111,6 +174,8 @@ def mine(
         if closed and use_tight_prune:
             bad = checkpoint(closure.hopeless(full, orientation))
             pats = checkpoint(pats.join(bad, ["pl", "pr"], "left_anti"))
+            if counters is not None:
+                counters[-1]["cut_tight"] = n - pats.count()
             n = pats.count()
             keys = pats.select("pid")
             full = full.join(F.broadcast(keys) if n <= BROADCAST else keys, "pid", "left_semi")
@@ -124,11 +189,11 @@ def mine(
             done = done.join(closure.backward_events(some, False, orientation).select("pl", "pr").distinct(), ["pl", "pr"], "left_anti")
         out.append(checkpoint(done.select("pl", "pr", "p", "q", "gain")))
         kids = checkpoint(traverse.expand(counts, pats, keep, scheme, orientation))
-        kids = kids.dropDuplicates(["pid"]) if scheme == "basic" else kids
+        kids = kids.dropDuplicates(["pl", "pr"]) if scheme == "basic" else kids
         pats = checkpoint(kids.drop("parent", "side", "ev"))
-        n = pats.count()
+        n = traverse.distinct_ids(pats)
         if use_projection:
-            rows = project.advance(traverse._kid_rows(project.appends(rows), kids))
+            rows = traverse.kid_rows(rows, kids, n)
         else:
             rows = project.project(pairs, pats, orientation, n <= BROADCAST)
             rows = rows.select(traverse.pattern_id().alias("pid"), "pair_id", "label", "left", "right", "o0", "o1")
@@ -208,8 +273,10 @@ def baseline(pairs: DataFrame, min_sup: float, min_disc: float = 0.0, *, strateg
 
     All frequent sequences are needed, not only closed ones. strategy "cross" pairs every two of them and tests each
     candidate on every pair, as the plain method does; more than max_candidates is an error. "postings" meets them on
-    the pairs they share, so candidates that occur nowhere are never made.
+    the pairs they share, so candidates that occur nowhere are never made. Rows are counted, as mine() does: each gets a
+    number of its own, so a pair_id may repeat.
     """
+    pairs = checkpoint(clean(pairs).withColumn("pair_id", F.monotonically_increasing_id()))
     min_sup = threshold(pairs, min_sup)
     pos, neg = score.totals(pairs)
     side = lambda c, s: pairs.select("pair_id", F.lit(s).alias("side"), "label", F.col(c).alias("seq"))
@@ -230,8 +297,3 @@ def baseline(pairs: DataFrame, min_sup: float, min_disc: float = 0.0, *, strateg
     n = met.groupBy("pl", "pr").agg(F.sum("label").cast("long").alias("p"), F.count("*").alias("sup")).where(support.frequent(min_sup))
     n = support.scored(n.withColumn("q", F.col("sup") - F.col("p")), pos, neg)
     return n.where(support.discriminative(min_disc)).select("pl", "pr", "p", "q", "sup", "gain")
-
-
-def without(settings: Settings, **off: object) -> Settings:
-    """Settings with some switches changed."""
-    return replace(settings, **off)

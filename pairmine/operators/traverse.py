@@ -107,28 +107,52 @@ def expand(counts: DataFrame, patterns: DataFrame, keep: Column, scheme: str = "
     return out.select("parent", "side", "ev", pattern_id().alias("pid"), "pl", "pr", phase.alias("phase"), "p", "q", "sup")
 
 
-def visit_counts(pairs: DataFrame, min_sup: int, scheme: str, orientation: str = "either", max_size: int = 30) -> list[tuple[int, int, int]]:
+def visit_counts(pairs: DataFrame, min_sup: int, scheme: str, orientation: str = "either") -> list[tuple[int, int, int]]:
     """(events, visits, distinct patterns) of each level of a scheme; basic visits a pattern by every interleaving that reaches it.
 
     Visits are counted by weights: a pattern's are the sum of its parents', which is what walking the tree would count.
     """
     keep = support.frequent(min_sup)
     pats = checkpoint(base(pairs, keep, scheme, orientation).withColumn("visits", F.lit(1).cast("long")))
-    rows = checkpoint(base_rows(pairs, pats, scheme, orientation, True))
+    n = distinct_ids(pats)
+    rows = checkpoint(base_rows(pairs, pats, scheme, orientation, n <= BROADCAST))
     out, size = [], 2
-    while not pats.isEmpty() and size < max_size:
-        r = pats.agg(F.sum("visits").alias("v"), F.count("*").alias("n")).first()
-        out.append((size, int(r["v"]), int(r["n"])))
+    while n:
+        out.append((size, int(pats.agg(F.sum("visits")).first()[0]), n))
         kids = expand(project.append_counts(rows), pats, keep, scheme, orientation)
         kids = checkpoint(kids.join(pats.select(F.col("pid").alias("parent"), "visits"), "parent"))
-        one = kids.dropDuplicates(["pid"]).select("parent", "side", "ev", "pid")
-        rows = checkpoint(project.advance(_kid_rows(project.appends(rows), one)))
-        pats = checkpoint(kids.groupBy("pid").agg(F.sum("visits").alias("visits"), *[F.first(c).alias(c) for c in ("pl", "pr", "phase", "p", "q", "sup")]))
+        one = checkpoint(kids.dropDuplicates(["pid"]))
+        rows = checkpoint(kid_rows(rows, one, one.count()))
+        pats = checkpoint(kids.groupBy("pl", "pr").agg(F.sum("visits").alias("visits"), *[F.first(c).alias(c) for c in ("pid", "phase", "p", "q", "sup")]))
+        n = distinct_ids(pats)
         size += 1
     return out
 
 
-def _kid_rows(appended: DataFrame, kids: DataFrame) -> DataFrame:
-    """Rows of appends that became patterns, under the child's id; children are few beside rows, Spark picks the join."""
+#: Children up to this many are broadcast to the frontier's rows.
+BROADCAST = 200_000
+
+
+def distinct_ids(patterns: DataFrame) -> int:
+    """Number of patterns; two of one id, which would be merged, are an error."""
+    r = patterns.agg(F.count("*").alias("n"), F.countDistinct("pid").alias("ids")).first()
+    if r["n"] != r["ids"]:
+        raise RuntimeError(f"{r['n'] - r['ids']} patterns share the 64-bit id of another")
+    return r["n"]
+
+
+def kid_rows(rows: DataFrame, kids: DataFrame, n: int) -> DataFrame:
+    """The projection rows of children (parent, side, ev, pid), from their parents' rows.
+
+    Up to BROADCAST children are broadcast, and a row meets them where it is. More are gathered by parent first, so that
+    a row crosses the exchange once with all its parent's children, and not once for each of its events.
+    """
     k = kids.select(F.col("parent").alias("pid"), "side", "ev", F.col("pid").alias("__kid"))
-    return appended.join(k, ["pid", "side", "ev"]).drop("pid").withColumnRenamed("__kid", "pid")
+    if n <= BROADCAST:
+        out = project.appends(rows).join(F.broadcast(k), ["pid", "side", "ev"])
+        return project.advance(out.drop("pid").withColumnRenamed("__kid", "pid"))
+    by = k.groupBy("pid").agg(F.collect_list(F.struct("side", "ev", "__kid")).alias("__kids"))
+    met = rows.join(by.hint("merge"), "pid").drop("pid")
+    can = F.filter("__kids", lambda x: F.array_contains(F.when(x["side"] == "L", project.append_events("L")).otherwise(project.append_events("R")), x["ev"]))
+    met = met.withColumn("__kids", can).withColumn("__x", F.explode("__kids"))
+    return project.advance(met.select(F.col("__x.__kid").alias("pid"), "pair_id", "label", "left", "right", "o0", "o1", F.col("__x.side").alias("side"), F.col("__x.ev").alias("ev")))

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions import score
+from ..functions import canonical, occurrence, score
 from ..operators import closure, features, metrics, mine, project, support, traverse
 from ..sources import encode, pairs, synth
 from ..sources.io import checkpoint, flat, table
@@ -101,12 +101,22 @@ def _given(spark: SparkSession, patterns: list) -> DataFrame:
     return spark.createDataFrame(patterns, "pl array<int>, pr array<int>")
 
 
-@query("""SELECT * FROM (VALUES ('1', '4', 4::BIGINT, 4::BIGINT, 8::BIGINT), ('1,2,4', '5,3,4,4,5', 4, 1, 5), ('2', '5', 5, 2, 7), ('6', '6', 0, 0, 0)) t(pl, pr, p, q, sup)""")
+@query(f"{sql.matches_sql(sql.EXAMPLE, GIVEN)} SELECT g.pl, g.pr, coalesce(sum(label), 0)::BIGINT AS p, (count(label) - coalesce(sum(label), 0))::BIGINT AS q, count(label) AS sup FROM g LEFT JOIN hit USING (pl, pr) GROUP BY 1, 2")
 def ex_support_given(spark, d):
     return flat(support.count(workloads.example(spark), _given(spark, GIVEN)))
 
 
-@query("""SELECT 1::BIGINT AS pair_id, '1,4' AS pl, '3,4' AS pr, '4' AS first_left, '4,5' AS first_right, NULL::VARCHAR AS second_left, NULL::VARCHAR AS second_right, 4 AS first_idx_l, 4 AS first_idx_r""")
+def _projection_sql() -> str:
+    text = lambda seq, pat: f"array_to_string({seq}[{sql.embedding(pat, seq)[-1]} + 1:], ',')"
+    end = lambda seq, pat: sql.embedding(pat, seq)[-1]
+    one = lambda x, seq, pat, other, more: f"CASE WHEN ({end(seq, pat)} + {end(other, more)}) IS NOT NULL THEN {x} END"
+    l, r = [1, 4], [3, 4]
+    return f"""SELECT pair_id::BIGINT AS pair_id, '1,4' AS pl, '3,4' AS pr, {one(text('l', l), 'l', l, 'r', r)} AS first_left, {one(text('r', r), 'l', l, 'r', r)} AS first_right,
+{one(text('r', l), 'r', l, 'l', r)} AS second_left, {one(text('l', r), 'r', l, 'l', r)} AS second_right, {one(end('l', l) + ' + 1', 'l', l, 'r', r)}::INT AS first_idx_l, {one(end('r', r) + ' + 1', 'l', l, 'r', r)}::INT AS first_idx_r
+FROM ({sql.EXAMPLE}) WHERE pair_id = 1"""
+
+
+@query(_projection_sql())
 def ex_projection(spark, d):
     """Both suffix couples of the first pair; the mirrored match is dead."""
     ex = workloads.example(spark).where("pair_id = 1")
@@ -115,46 +125,153 @@ def ex_projection(spark, d):
     return out.select("pair_id", *map(text, ("pl", "pr", "first_left", "first_right", "second_left", "second_right")), "first_idx_l", "first_idx_r")
 
 
+# The pair and the pattern of the printed gap example.
+GAP_PAIR, GAP_PATTERN = ([1, 2, 2, 2, 3, 2, 3, 4], [1, 3, 2, 2, 3, 4, 24]), ([2, 3], [24])
+
+
 def _gap_rows(spark: SparkSession, tight: bool) -> DataFrame:
-    one = spark.createDataFrame([([2, 3], [24], [1, 2, 2, 2, 3, 2, 3, 4], [1, 3, 2, 2, 3, 4, 24])], "pl array<int>, pr array<int>, left array<int>, right array<int>")
+    one = spark.createDataFrame([(*GAP_PATTERN, *GAP_PAIR)], "pl array<int>, pr array<int>, left array<int>, right array<int>")
     got = one.select(F.explode(closure.gaps(tight)("pl", "pr", "left", "right")).alias("g"))
     return got.groupBy("g.slot").agg(F.array_join(F.array_sort(F.collect_list("g.ev")).cast("array<string>"), ",").alias("events"))
 
 
-@query("SELECT * FROM (VALUES (1, '1,2,3'), (2, '2,3'), (3, '1,2,3,4')) t(slot, events)")
+def _gap_sql(tight: bool) -> str:
+    gaps = sql.gap_lists(GAP_PATTERN[0], "l", tight) + sql.gap_lists(GAP_PATTERN[1], "r", tight)
+    rows = " UNION ALL ".join(f"SELECT {i + 1} AS slot, array_to_string(list_sort({g}), ',') AS events FROM t" for i, g in enumerate(gaps))
+    return f"WITH t AS (SELECT {GAP_PAIR[0]} AS l, {GAP_PAIR[1]} AS r) {rows}"
+
+
+@query(_gap_sql(False))
 def ex_gaps_loose(spark, d):
     return _gap_rows(spark, False)
 
 
-@query("SELECT * FROM (VALUES (1, '1,2'), (2, '2'), (3, '1,2,3,4')) t(slot, events)")
+@query(_gap_sql(True))
 def ex_gaps_tight(spark, d):
     return _gap_rows(spark, True)
 
 
-@query("SELECT * FROM (VALUES ('1', '4', 'L', 4), ('1', '4', 'R', 4)) t(pl, pr, side, ev)")
+@query(f"SELECT '1' AS pl, '4' AS pr, * FROM ({sql.forward(sql.EXAMPLE, [1], [4])})")
 def ex_forward(spark, d):
     return flat(closure.forward_events(project.project(workloads.example(spark), _given(spark, [([1], [4])]))))
 
 
-@query("SELECT * FROM (VALUES ('1,4', '5,3,4,4,5', 'L', 2, 2), ('1,4', '5,3,4,4,5', 'L', 2, 4), ('1,4', '5,3,4,4,5', 'L', 3, 4)) t(pl, pr, side, slot, ev) WHERE NOT (slot = 3)")
+@query(f"SELECT '1,4' AS pl, '5,3,4,4,5' AS pr, * FROM ({sql.shared_gaps(sql.EXAMPLE, [1, 4], [5, 3, 4, 4, 5], False)})")
 def ex_backward(spark, d):
     return flat(closure.backward_events(project.project(workloads.example(spark), _given(spark, [([1, 4], [5, 3, 4, 4, 5])]))))
 
 
-@query("SELECT '1' AS pl, '5,3,5' AS pr")
+DEAD = [([1], [5, 3, 5]), ([2, 4, 4], [5]), ([4], [4]), ([1, 4], [5, 4])]
+
+
+@query(" UNION ALL ".join(f"SELECT DISTINCT '{','.join(map(str, a))}' AS pl, '{','.join(map(str, b))}' AS pr FROM ({sql.shared_gaps(sql.EXAMPLE, a, b, True)})" for a, b in DEAD))
 def ex_hopeless(spark, d):
-    """Of these patterns only the first has no closed descendant."""
-    return flat(closure.hopeless(project.project(workloads.example(spark), _given(spark, [([1], [5, 3, 5]), ([2, 4, 4], [5])]))))
+    """Which of these patterns have no closed descendant."""
+    return flat(closure.hopeless(project.project(workloads.example(spark), _given(spark, DEAD))))
+
+
+@query(sql.enumerate_sql(sql.EXAMPLE, 4, closed=True))
+def ex_is_closed(spark, d):
+    """The closedness check as an operator of its own, over the projections of all frequent patterns."""
+    ex = workloads.example(spark)
+    freq = checkpoint(mine.all_frequent(ex, 4))
+    return flat(checkpoint(closure.is_closed(checkpoint(project.project(ex, freq)))).join(freq, ["pl", "pr"]))
+
+
+@query(f"""WITH f AS ({sql.grow_sql(sql.USERDAY, 30)}), m AS (SELECT *, '%' || replace('|' || replace(pl, ',', '||') || '|', '||', '|%|') || '%' AS a, '%' || replace('|' || replace(pr, ',', '||') || '|', '||', '|%|') || '%' AS b,
+'|' || replace(pl, ',', '||') || '|' AS l, '|' || replace(pr, ',', '||') || '|' AS r FROM f)
+SELECT count(*) AS nested, count(*) FILTER (s.p <> g.p OR s.gain <> g.gain) AS unlike FROM m s JOIN m g ON s.sup = g.sup AND length(g.l) + length(g.r) > length(s.l) + length(s.r) AND ((g.l LIKE s.a AND g.r LIKE s.b) OR (g.r LIKE s.a AND g.l LIKE s.b))""")
+def userday_equal_support(spark, d):
+    """Patterns of equal support of which one contains the other have equal gain: pairs of such, and those that don't (none)."""
+    f = checkpoint(mine.all_frequent(pairs.userday_pairs(spark, d), 30))
+    return closure.equal_support(f).agg(F.count("*").alias("nested"), F.coalesce(F.sum(F.col("unlike").cast("int")), F.lit(0)).cast("long").alias("unlike"))
+
+
+FROM_TO = [1, 5]
+
+
+@query(f"""SELECT pair_id, {sql.embedding(FROM_TO, 'l')[1]}::INT AS first_a, {sql.embedding(FROM_TO, 'l')[2]}::INT AS first_b, len(l) + 1 - list_position(list_reverse(l[1:len(l) - list_position(list_reverse(l), 5)]), 1) - list_position(list_reverse(l), 5) AS last_a,
+(len(l) - list_position(list_reverse(l), 5))::INT AS last_b FROM ({sql.USERDAY}) WHERE {sql.embedding(FROM_TO, 'l')[2]} IS NOT NULL""")
+def userday_embeddings(spark, d):
+    """Leftmost ends and rightmost places (from 0) of click, then view in the left half of a day."""
+    p = pairs.userday_pairs(spark, d)
+    pat = F.array(*map(F.lit, FROM_TO))
+    first, last = occurrence.leftmost(pat, F.col("left")), occurrence.rightmost(pat, F.col("left"))
+    return p.where(occurrence.is_subseq(pat, F.col("left"))).select("pair_id", first[0].alias("first_a"), first[1].alias("first_b"), (last[0] + 1).cast("long").alias("last_a"), last[1].cast("int").alias("last_b"))
+
+
+@query(f"WITH f AS ({sql.grow_sql(sql.EXAMPLE, 5)}) SELECT a.pl, a.pr, count(*) AS alike FROM f a JOIN (SELECT pl, pr FROM f UNION ALL SELECT pr, pl FROM f) b ON (a.pl = b.pl AND a.pr = b.pr) OR (a.pl = b.pr AND a.pr = b.pl) GROUP BY 1, 2")
+def ex_isomorphic(spark, d):
+    """Each frequent pattern meets itself and its mirror, and no other."""
+    f = checkpoint(mine.all_frequent(workloads.example(spark), 5).select("pl", "pr"))
+    other = f.unionAll(f.select(F.col("pr").alias("pl"), F.col("pl").alias("pr"))).select(F.col("pl").alias("bl"), F.col("pr").alias("br"))
+    key = canonical.canonicalise(F.col("pl"), F.col("pr"))
+    met = f.withColumn("k", key).join(other.withColumn("k2", canonical.canonicalise(F.col("bl"), F.col("br"))), F.col("k") == F.col("k2"))
+    met = met.where(canonical.same_pattern(F.col("pl"), F.col("pr"), F.col("bl"), F.col("br")))
+    return flat(met.groupBy("pl", "pr").agg(F.count("*").alias("alike")))
 
 
-@query("SELECT * FROM (VALUES ('canonical', 241::BIGINT, 241::BIGINT)) t(scheme, visits, patterns)")
+@query(f"SELECT 'canonical' AS scheme, count(*) AS visits, count(*) AS patterns FROM ({sql.grow_sql(sql.EXAMPLE, 4)})")
 def ex_scheme_visits(spark, d):
     """Every canonical pattern is visited once."""
     got = traverse.visit_counts(workloads.example(spark), 4, "canonical")
     return spark.createDataFrame([("canonical", sum(v for _, v, _ in got), sum(n for _, _, n in got))], "scheme string, visits long, patterns long")
 
 
-@query()
+REPEATED = f"SELECT row_number() OVER () AS pair_id, l, r, label FROM (SELECT * FROM ({sql.EXAMPLE}) UNION ALL SELECT * FROM ({sql.EXAMPLE}) WHERE pair_id IN (1, 8))"
+
+
+def _repeated(spark: SparkSession) -> DataFrame:
+    """The worked example with two of its rows twice, under the ids that they had, and one id for all others."""
+    ex = workloads.example(spark)
+    return ex.unionAll(ex.where("pair_id in (1, 8)")).withColumn("pair_id", F.when(F.col("pair_id") < 3, F.col("pair_id")).otherwise(3))
+
+
+@query(sql.grow_sql(REPEATED, 5))
+def ex_repeated_rows(spark, d):
+    """A pair table is a multi-set: rows are counted, whatever their ids."""
+    return flat(mine.all_frequent(_repeated(spark), 5))
+
+
+@query(sql.grow_sql(REPEATED, 5))
+def ex_repeated_baseline(spark, d):
+    return flat(mine.baseline(_repeated(spark), 5))
+
+
+@query(sql.grow_sql(sql.USERDAY, 100, 0.0001, closed=True))
+def userday_closed_levels(spark, d):
+    """Every level distributed, on a table."""
+    return flat(mine.closed(pairs.userday_pairs(spark, d), 100, 0.0001, local_rows=0))
+
+
+@query(sql.grow_sql(sql.LINEITEM, 300))
+def lineitem_levels(spark, d):
+    return flat(mine.all_frequent(pairs.lineitem_pairs(spark, d), 300, local_rows=0))
+
+
+@query(f"SELECT 'visited' AS counter, count(*) AS n FROM ({sql.grow_sql(sql.USERDAY, 30)})")
+def userday_counters(spark, d):
+    """Patterns that a run of all frequent ones visits: each once."""
+    rows: list[dict] = []
+    mine.all_frequent(pairs.userday_pairs(spark, d), 30, counters=rows).count()
+    done = sum(r["visited"] for r in rows if "visited" in r) + sum(r["patterns"] - r["local"] for r in rows if "patterns" in r)
+    return spark.createDataFrame([("visited", done)], "counter string, n long")
+
+
+def _schemes_sql() -> str:
+    """Levels by walking the schemes: ordered and canonical visit a pattern once, basic once for each interleaving of its sides."""
+    one = sql.grow_sql(sql.EXAMPLE, 5)
+    size = "(length(pl) - length(replace(pl, ',', '')) + length(pr) - length(replace(pr, ',', '')) + 2)::INT"
+    ways = "(factorial((nl + nr - 2)::INT) / factorial((nl - 1)::INT) / factorial((nr - 1)::INT))::BIGINT"
+    both = "SELECT pl, pr FROM f UNION SELECT pr, pl FROM f"
+    sized = "SELECT *, length(pl) - length(replace(pl, ',', '')) + 1 AS nl, length(pr) - length(replace(pr, ',', '')) + 1 AS nr FROM b"
+    return f"""WITH f AS ({one}), b AS ({both}), z AS ({sized})
+SELECT 'canonical' AS scheme, {size} AS events, count(*) AS visits, count(*) AS patterns FROM f GROUP BY 2
+UNION ALL SELECT 'ordered', (nl + nr)::INT, count(*), count(*) FROM z GROUP BY 2
+UNION ALL SELECT 'basic', (nl + nr)::INT, sum({ways})::BIGINT, count(*) FROM z GROUP BY 2"""
+
+
+@query(_schemes_sql())
 def ex_scheme_levels(spark, d):
     """(scheme, events, visits, patterns): basic visits patterns again and again, ordered once, canonical about half of them."""
     rows = [(s, *x) for s in ("basic", "ordered", "canonical") for x in traverse.visit_counts(workloads.example(spark), 5, s)]
@@ -261,10 +378,10 @@ def userday_baseline(spark, d):
     return flat(mine.baseline(pairs.userday_pairs(spark, d), 30))
 
 
-@query(sql.grow_sql(sql.USERDAY, 145))
+@query(sql.grow_sql(sql.USERDAY, 1).replace("HAVING count(*) >= 1)", "HAVING count(*) >= (SELECT ceil(0.05 * count(*)) FROM raw))"))
 def userday_share(spark, d):
-    """The least support as a share of the pairs: 5 % of 2,897 at scale 0.01."""
-    return flat(mine.all_frequent(pairs.userday_pairs(spark, d), 145))
+    """The least support as a share of the pairs."""
+    return flat(mine.all_frequent(pairs.userday_pairs(spark, d), 0.05))
 
 
 SINGLE = f"""WITH raw AS ({sql.USERDAY}), s AS (SELECT pair_id, 0 AS side, l AS s FROM raw UNION ALL SELECT pair_id, 1, r FROM raw),

@@ -183,12 +183,45 @@ def register(query: Callable) -> None:  # noqa: C901
 
     # ---- streaming, run to the end of what is there
 
-    given = "(SELECT unnest([1, 3, 5]) AS a, unnest([4, 4, 1]) AS b)"
+    watched = [([1], [4]), ([1, 5], [4]), ([1], [4, 4]), ([5], [1]), ([3, 5], [5, 1])]
 
-    @query(f"""SELECT a, b, sum(label)::BIGINT AS p, count(*) AS sup FROM ({sql.USERDAY}), {given} WHERE (list_contains(l, a) AND list_contains(r, b)) OR (list_contains(l, b) AND list_contains(r, a)) GROUP BY 1, 2""")
+    @query(f"{sql.matches_sql(sql.USERDAY, watched)} SELECT pl, pr, sum(label)::BIGINT AS p, count(*) AS sup FROM hit GROUP BY 1, 2")
     def stream_support(spark, d):
-        """Running supports of fixed patterns over a stream of pairs."""
-        return streams.support_to_end(checkpoint(pairs.userday_pairs(spark, d)), [([1], [4]), ([3], [4]), ([5], [1])])
+        """Running supports of fixed patterns over a stream of pairs; some begin alike."""
+        return flat(streams.support_to_end(checkpoint(pairs.userday_pairs(spark, d)), watched))
+
+    @query(f"{sql.matches_sql(sql.USERDAY, watched)} SELECT x.pair_id, count(pl)::INT AS hits FROM x LEFT JOIN hit USING (pair_id) GROUP BY 1")
+    def stream_flags(spark, d):
+        """Each pair of a stream with the number of watched patterns that it has."""
+        return streams.flagged_to_end(checkpoint(pairs.userday_pairs(spark, d)), watched).select("pair_id", "hits")
+
+    @query("SELECT DISTINCT event_id FROM (SELECT event_id FROM events UNION ALL SELECT event_id FROM events WHERE event_id % 3 = 0)")
+    def stream_distinct(spark, d):
+        """Events of which every third arrives twice: each id once."""
+        e = table(spark, d, "events", "event_id", "ts").withColumn("ts", F.col("ts").cast("timestamp"))
+        twice = e.withColumn("batch", F.lit(0)).unionAll(e.where("event_id % 3 = 0").withColumn("batch", F.lit(0)))
+        return streams.distinct_to_end(checkpoint(twice), "batch", "400 days").select("event_id")
+
+    @query("SELECT event_id FROM events WHERE ts >= (SELECT max(ts) FROM events) - INTERVAL '2 days'")
+    def stream_late(spark, d):
+        """Of three batches, the newest events, the last one again, then all: what is late by more than the watermark's delay is dropped, what came already too."""
+        e = table(spark, d, "events", "event_id", "ts").withColumn("ts", F.col("ts").cast("timestamp"))
+        last = e.agg(F.max("ts").alias("last"))
+        new = e.join(F.broadcast(last)).where("ts >= last - interval 2 days").drop("last").withColumn("batch", F.lit(0))
+        again = e.join(F.broadcast(last)).where("ts = last").drop("last").withColumn("batch", F.lit(1))
+        return streams.distinct_to_end(checkpoint(new.unionAll(again).unionAll(e.withColumn("batch", F.lit(2)))), "batch", "2 days").select("event_id")
+
+    @query(sql.grow_sql(sql.USERDAY, 150, 0.0001, closed=True))
+    def stream_remined(spark, d):
+        """Closed patterns mined anew when the second half of a table has arrived."""
+        return flat(streams.remined(checkpoint(pairs.userday_pairs(spark, d)), 150, 0.0001))
+
+    code = "CASE event_type WHEN 'click' THEN 1 WHEN 'error' THEN 2 WHEN 'purchase' THEN 3 WHEN 'signup' THEN 4 ELSE 5 END"
+
+    @query(f"""SELECT user_id, begins, string_agg({code}::VARCHAR, ',' ORDER BY ts, event_id) AS seq FROM (SELECT *, unnest([time_bucket(INTERVAL '1 day', ts), time_bucket(INTERVAL '1 day', ts) - INTERVAL '1 day']) AS begins FROM events) GROUP BY 1, 2""")
+    def stream_sliding(spark, d):
+        """Sequences of two days that begin each day."""
+        return streams.windows_to_end(spark, d, "2 days", "1 day").select("user_id", F.col("begins").cast("timestamp_ntz").alias("begins"), "seq")
 
     @query("""SELECT user_id, time_bucket(INTERVAL '1 day', ts) AS begins, string_agg(CASE event_type WHEN 'click' THEN 1 WHEN 'error' THEN 2 WHEN 'purchase' THEN 3 WHEN 'signup' THEN 4 ELSE 5 END::VARCHAR, ',' ORDER BY ts, event_id) AS seq
         FROM events GROUP BY 1, 2""")
@@ -196,12 +229,16 @@ def register(query: Callable) -> None:  # noqa: C901
         """Sequences of tumbling days from a stream of events."""
         return streams.windows_to_end(spark, d, "1 day").select("user_id", F.col("begins").cast("timestamp_ntz").alias("begins"), "seq")
 
-    @query()
+    @query(f"""SELECT user_id, min(ts) AS begins, string_agg({code}::VARCHAR, ',' ORDER BY ts, event_id) AS seq FROM (SELECT *, sum(opens) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS s FROM (
+        SELECT *, (coalesce(ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) > INTERVAL '6 hours', true))::INT AS opens FROM events)) GROUP BY user_id, s""")
     def stream_sessions(spark, d):
         """Sequences of sessions, apart by six hours without an event."""
-        return streams.sessions_to_end(spark, d, "6 hours")
+        return streams.sessions_to_end(spark, d, "6 hours").select("user_id", F.col("begins").cast("timestamp_ntz").alias("begins"), "seq")
 
-    @query()
+    @query(f"""WITH RECURSIVE e AS (SELECT user_id, {code} AS c, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) AS i FROM events),
+    walk AS (SELECT user_id, 0::BIGINT AS i, 0 AS place, 0 AS times FROM e GROUP BY 1
+        UNION ALL SELECT w.user_id, e.i, CASE WHEN e.c = [5, 1, 3][w.place + 1] THEN (w.place + 1) % 3 ELSE w.place END, CASE WHEN w.place = 2 AND e.c = 3 THEN w.times + 1 ELSE w.times END FROM walk w JOIN e ON e.user_id = w.user_id AND e.i = w.i + 1)
+    SELECT user_id, max_by(place, i)::INT AS position, max_by(times, i)::INT AS times FROM walk GROUP BY 1""")
     def stream_resume(spark, d):
         """How far each user has come in a sequence of event types: state kept by user over the stream."""
         return streams.resume_to_end(spark, d, [5, 1, 3])

@@ -122,3 +122,59 @@ grow AS (
     FROM grow g, ev e, (VALUES ('L'), ('R')) s(side) WHERE side = 'L' OR g.phase = 'R') c, pairs
   WHERE {order('c.sl', 'c.sr')} AND {occurs('c.sl', 'c.sr')} GROUP BY c.sl, c.sr, c.phase HAVING count(*) >= {min_sup}),
 {_tail('SELECT sl, sr, p, n - p AS q FROM grow', 'SELECT label FROM pairs', min_disc, closed, direct)}"""
+
+
+def _literal(codes: list[int]) -> str:
+    return "'" + "".join(f"|{c:05d}|" for c in codes) + "'"
+
+
+def matches_sql(pairs: str, patterns: list[tuple[list[int], list[int]]]) -> str:
+    """(pl, pr, pair_id, label) of the given patterns' occurrences; CTEs g (sl, sr, pl, pr) and hit."""
+    pat = lambda c: f"('%' || replace({c}, '||', '|%|') || '%')"
+    rows = ", ".join(f"({_literal(a)}, {_literal(b)}, '{','.join(map(str, a))}', '{','.join(map(str, b))}')" for a, b in patterns)
+    return f"""WITH x AS (SELECT pair_id, label, coalesce({_cells('l')}, '') AS l, coalesce({_cells('r')}, '') AS r FROM ({pairs})), g(sl, sr, pl, pr) AS (VALUES {rows}),
+hit AS (SELECT g.pl, g.pr, pair_id, label FROM x, g WHERE (l LIKE {pat('sl')} AND r LIKE {pat('sr')}) OR (l LIKE {pat('sr')} AND r LIKE {pat('sl')}))"""
+
+
+def embedding(pat: list[int], seq: str) -> list[str]:
+    """Ends of the leftmost embedding's prefixes, from 0; NULL from where the pattern doesn't go on."""
+    out = ["0"]
+    for e in pat:
+        out.append(f"({out[-1]} + nullif(list_position({seq}[{out[-1]} + 1:], {e}), 0))")
+    return out
+
+
+def gap_lists(pat: list[int], seq: str, tight: bool) -> list[str]:
+    """The events of each gap of pat in seq, as list expressions; NULL where it doesn't occur."""
+    ends = embedding(pat, seq)
+    at, out = f"({ends[-1]} + 1)" if tight else f"(len({seq}) + 1 + 0 * {ends[-1]})", []
+    for e, before in zip(reversed(pat), reversed(ends[:-1])):
+        at = f"({at} - list_position(list_reverse({seq}[1:{at} - 1]), {e}))"
+        out.append(f"list_distinct({seq}[{before} + 1:{at} - 1])")
+    return out[::-1]
+
+
+def shared_gaps(pairs: str, pl: list[int], pr: list[int], tight: bool) -> str:
+    """(side, slot, ev) of the events that every supporting pair lets into a gap: loose gaps unite the orientations, tight ones intersect them."""
+    slots = [("L", i + 1, x, y) for i, (x, y) in enumerate(zip(gap_lists(pl, "l", tight), gap_lists(pl, "r", tight)))]
+    slots += [("R", i + 1, x, y) for i, (x, y) in enumerate(zip(gap_lists(pr, "r", tight), gap_lists(pr, "l", tight)))]
+    first = f"({embedding(pl, 'l')[-1]} + {embedding(pr, 'r')[-1]}) IS NOT NULL"
+    second = f"({embedding(pl, 'r')[-1]} + {embedding(pr, 'l')[-1]}) IS NOT NULL"
+    both = "list_intersect" if tight else "list_concat"
+    rows = " UNION ALL ".join(
+        f"SELECT pair_id, '{side}' AS side, {slot} AS slot, unnest(list_distinct(CASE WHEN one AND two THEN {both}({x}, {y}) WHEN one THEN {x} ELSE {y} END)) AS ev FROM sup" for side, slot, x, y in slots
+    )
+    return f"""WITH sup AS (SELECT * FROM (SELECT *, {first} AS one, {second} AS two FROM ({pairs})) WHERE one OR two), e AS ({rows})
+SELECT side, slot, ev FROM e GROUP BY ALL HAVING count(*) = (SELECT count(*) FROM sup)"""
+
+
+def forward(pairs: str, pl: list[int], pr: list[int]) -> str:
+    """(side, ev) of the events that can be appended to a side in every supporting pair."""
+    first = f"({embedding(pl, 'l')[-1]} + {embedding(pr, 'r')[-1]}) IS NOT NULL"
+    second = f"({embedding(pl, 'r')[-1]} + {embedding(pr, 'l')[-1]}) IS NOT NULL"
+    rows = " UNION ALL ".join(
+        f"SELECT pair_id, '{side}' AS side, unnest({seq}[{embedding(pat, seq)[-1]} + 1:]) AS ev FROM sup WHERE {live}"
+        for side, pat, seq, live in (("L", pl, "l", "one"), ("L", pl, "r", "two"), ("R", pr, "r", "one"), ("R", pr, "l", "two"))
+    )
+    return f"""WITH sup AS (SELECT * FROM (SELECT *, {first} AS one, {second} AS two FROM ({pairs})) WHERE one OR two), e AS (SELECT DISTINCT * FROM ({rows}))
+SELECT side, ev FROM e GROUP BY ALL HAVING count(*) = (SELECT count(*) FROM sup)"""

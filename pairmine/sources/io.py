@@ -16,8 +16,23 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
     return df.select(*columns) if columns else df
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that spark.checkpoint.dir names. Where it is unset, a private one for a local master; on a cluster that is an error, as executors don't see each other's folders."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named
+    if not spark.sparkContext.master.split("[")[0] == "local":
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
+    global _PRIVATE
+    _PRIVATE = _PRIVATE or tempfile.mkdtemp(prefix="checkpoints-")
+    return _PRIVATE
+
+
+_PRIVATE: str | None = None
+
+
 def checkpoint(df: DataFrame) -> DataFrame:
-    """df cut from its lineage, in the folder that spark.checkpoint.dir names; where that is unset, in a private one (tests).
+    """df cut from its lineage, in the shared folder.
 
     A checkpoint keeps the optimizer's size estimate, and a join's is the product of its sides', so over the levels of a
     run it would double its digits until it fills the driver. The frame returned is made from the saved rows and has none.
@@ -25,7 +40,7 @@ def checkpoint(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     sc = spark.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        sc.setCheckpointDir(shared_folder(spark))
     kept = df.checkpoint()._jdf
     return DataFrame(spark._jsparkSession.createDataFrame(kept.javaRDD(), kept.schema()), spark)
 
@@ -36,7 +51,7 @@ def _events(c: Column) -> Column:
 
 
 def read_pairs(spark: SparkSession, path: str, fmt: str) -> DataFrame:
-    """Pairs from parquet or orc as they are; from json, csv (with header) or text lines `left;right;label`, sequences as codes apart by commas or blanks."""
+    """Pairs from parquet or orc as they are; from json, csv (with header) or text lines `left;right;label`, sequences as codes apart by commas or blanks. Text lines get numbers of their own, so equal lines stay apart."""
     if fmt in ("parquet", "orc"):
         return spark.read.format(fmt).load(path)
     if fmt == "json":
@@ -46,7 +61,7 @@ def read_pairs(spark: SparkSession, path: str, fmt: str) -> DataFrame:
         raw = spark.read.schema("pair_id long, left string, right string, label int").option("header", True).csv(path)
     elif fmt == "text":
         bits = F.split("value", ";")
-        raw = spark.read.text(path).select(F.xxhash64("value").alias("pair_id"), F.get(bits, 0).alias("left"), F.get(bits, 1).alias("right"), F.trim(F.get(bits, 2)).cast("int").alias("label"))
+        raw = spark.read.text(path).select(F.monotonically_increasing_id().alias("pair_id"), F.get(bits, 0).alias("left"), F.get(bits, 1).alias("right"), F.trim(F.get(bits, 2)).cast("int").alias("label"))
     else:
         raise ValueError(f"unknown format {fmt}")
     return clean(raw.select("pair_id", _events(F.col("left")).alias("left"), _events(F.col("right")).alias("right"), "label"))

@@ -6,7 +6,6 @@ has gathered. *_to_end() runs a query over what its source holds and returns the
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -16,13 +15,13 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.occurrence import occurs
+from ..sources.io import shared_folder
 from ..sources.pairs import event_code
 
 
 def folder(spark: SparkSession) -> str:
-    """A new folder in the shared place that spark.checkpoint.dir names; a private one where that is unset (tests)."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{named}/stream-{uuid.uuid4().hex}" if named else tempfile.mkdtemp(prefix="stream-")
+    """A new folder in the shared place that spark.checkpoint.dir names."""
+    return f"{shared_folder(spark)}/stream-{uuid.uuid4().hex}"
 
 
 def events(spark: SparkSession, d: str, delay: str = "1 day") -> DataFrame:
@@ -50,16 +49,16 @@ def sessions(stream: DataFrame, gap: str) -> DataFrame:
     return stream.groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(_sequence()).select("user_id", F.col("w.start").alias("begins"), "seq")
 
 
-def distinct_events(stream: DataFrame, delay: str = "1 day") -> DataFrame:
-    """Without events of an id that came before within the watermark."""
+def distinct_events(stream: DataFrame) -> DataFrame:
+    """Without events of an id that came before within the stream's watermark."""
     return stream.dropDuplicatesWithinWatermark(["event_id"])
 
 
 def supports(stream: DataFrame, patterns: list[tuple[list[int], list[int]]]) -> DataFrame:
-    """(a, b, p, sup): running supports of fixed patterns over a stream of pairs (left, right, label), by their first events."""
+    """(pl, pr, p, sup): running supports of fixed patterns over a stream of pairs (left, right, label)."""
     hit = F.array(*[F.struct(F.array(*map(F.lit, a)).alias("pl"), F.array(*map(F.lit, b)).alias("pr")) for a, b in patterns])
     rows = stream.withColumn("x", F.explode(hit)).where(occurs(F.col("x.pl"), F.col("x.pr"), F.col("left"), F.col("right")))
-    return rows.groupBy(F.get("x.pl", F.lit(0)).alias("a"), F.get("x.pr", F.lit(0)).alias("b")).agg(F.sum("label").cast("long").alias("p"), F.count("*").alias("sup"))
+    return rows.groupBy(F.col("x.pl").alias("pl"), F.col("x.pr").alias("pr")).agg(F.sum("label").cast("long").alias("p"), F.count("*").alias("sup"))
 
 
 def flagged(stream: DataFrame, patterns: list[tuple[list[int], list[int]]]) -> DataFrame:
@@ -94,8 +93,38 @@ def support_to_end(pairs: DataFrame, patterns: list[tuple[list[int], list[int]]]
     return to_end(supports(stream, patterns), "complete")
 
 
-def windows_to_end(spark: SparkSession, d: str, width: str) -> DataFrame:
-    return to_end(windowed(events(spark, d), width), "complete")
+def windows_to_end(spark: SparkSession, d: str, width: str, slide: str | None = None) -> DataFrame:
+    return to_end(windowed(events(spark, d), width, slide), "complete")
+
+
+def distinct_to_end(rows: DataFrame, at: str, delay: str = "1 day") -> DataFrame:
+    """distinct_events() over rows (event_id, ts, batch) that arrive in order of batch, a file each."""
+    spark = rows.sparkSession
+    path = f"{folder(spark)}/events"
+    for b in sorted(r[0] for r in rows.select(at).distinct().collect()):  # a handful of batches
+        rows.where(F.col(at) == b).coalesce(1).write.mode("append").parquet(f"{path}/{at}={b}")
+    schema = rows.drop(at).schema
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("latestFirst", False).option("pathGlobFilter", "*.parquet").option("recursiveFileLookup", True).parquet(path)
+    return to_end(distinct_events(stream.withWatermark("ts", delay)), "append")
+
+
+def flagged_to_end(pairs: DataFrame, patterns: list[tuple[list[int], list[int]]]) -> DataFrame:
+    """flagged() over a pair table that is read as a stream."""
+    spark = pairs.sparkSession
+    at = f"{folder(spark)}/pairs"
+    pairs.write.parquet(at)
+    return to_end(flagged(spark.readStream.schema(pairs.schema).parquet(at), patterns), "append")
+
+
+def remined(pairs: DataFrame, min_sup: float, min_disc: float) -> DataFrame:
+    """remine() over a pair table that arrives in two parts, by pair_id's parity: the closed patterns after the last one."""
+    spark = pairs.sparkSession
+    at = folder(spark)
+    for part in (0, 1):
+        pairs.where(F.col("pair_id") % 2 == part).coalesce(1).write.mode("append").parquet(f"{at}/in")
+        stream = spark.readStream.schema(pairs.schema).parquet(f"{at}/in")
+        remine(stream, f"{at}/all", f"{at}/mined", min_sup, min_disc).option("checkpointLocation", f"{at}/state").start().awaitTermination()
+    return spark.read.parquet(f"{at}/mined/batch=1")
 
 
 def sessions_to_end(spark: SparkSession, d: str, gap: str) -> DataFrame:

@@ -64,8 +64,8 @@ def mix(rows: DataFrame, *, weights: tuple[float, ...] = WEIGHTS, max_epochs: in
     An empty table gives an empty table.
 
     Only the one key bucket of a source in which its budget ends needs an order of rows, so a source that holds a third
-    of all rows costs what its rows cost: sums by bucket are aggregated before the shuffle, and the window runs in
-    (source, bucket).
+    of all rows costs what its rows cost: sums by bucket are aggregated before the shuffle, and only rows of those buckets
+    go through a window; all others are decided where they are.
     """
     quality = F.when(F.col("quality") > 0, F.col("quality")).otherwise(1.0)
     key = -F.log(uniform(F.col("doc_id"), seed)) / quality
@@ -91,14 +91,12 @@ def mix(rows: DataFrame, *, weights: tuple[float, ...] = WEIGHTS, max_epochs: in
     )
     few = plan.count() <= BROADCAST_SOURCES
     joined = keyed.join(F.broadcast(plan) if few else plan, F.expr("source <=> __source"), "left")
+    whole = F.col("__epochs") * F.col("size")
     here = Window.partitionBy("source", "__bucket").orderBy("__key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     start = F.col("__at") + F.sum("size").over(here) - F.col("size")
-    part = (
-        F.when(F.col("__bucket") < F.col("__b"), F.col("size"))
-        .when(F.col("__bucket") == F.col("__b"), F.least(F.col("size"), F.greatest(F.lit(0), F.col("__rest") - start)))
-        .otherwise(0)
-    )
-    out = joined.withColumn("taken", (F.col("__epochs") * F.col("size") + part).cast("long"))
+    ends = joined.where("__bucket = __b").withColumn("taken", whole + F.least(F.col("size"), F.greatest(F.lit(0), F.col("__rest") - start)))
+    other = joined.where("__bucket <> __b").withColumn("taken", whole + F.when(F.col("__bucket") < F.col("__b"), F.col("size")).otherwise(0))
+    out = other.unionByName(ends).withColumn("taken", F.col("taken").cast("long"))
     return out.drop("__key", "__bucket", "__source", "__epochs", "__rest", "__b", "__at")
 
 
@@ -130,7 +128,7 @@ def resample(docs: DataFrame, labels: DataFrame | None = None, **options: object
     if labels is None:
         rows = rows.withColumn("quality", F.lit(1.0))
     else:
-        rows = rows.join(quality_of(labels.select("doc_id", "quality")), "doc_id", "left")
+        rows = rows.join(quality_of(labels.select("doc_id", "quality")).hint("merge"), "doc_id", "left")
     out = mix(rows, **options).where(F.col("taken") > 0)
     whole, part = F.floor(F.col("taken") / F.col("size")).cast("int"), (F.col("taken") % F.col("size")).cast("int")
     ends = F.concat(F.array_repeat(F.lit(-1), whole), F.when(part > 0, F.array(part)).otherwise(F.array().cast("array<int>")))

@@ -19,10 +19,14 @@ def position(l: Column, r: Column) -> Column:
     return F.when(l.isNotNull() & r.isNotNull(), F.struct(l.cast("int").alias("l"), r.cast("int").alias("r")))
 
 
-def project(pairs: DataFrame, patterns: DataFrame, orientation: str = "either", broadcast: bool = True) -> DataFrame:
-    """(pl, pr, pair_id, label, left, right, o0, o1) of every pair in which a pattern occurs, from scratch."""
-    pats = patterns.select("pl", "pr")
-    met = pairs.select("pair_id", "label", "left", "right").join(F.broadcast(pats) if broadcast else pats, F.array_contains("left", F.get("pl", F.lit(0))) | F.array_contains("right", F.get("pl", F.lit(0))))
+def project(pairs: DataFrame, patterns: DataFrame, orientation: str = "either", broadcast: bool = False) -> DataFrame:
+    """(pl, pr, pair_id, label, left, right, o0, o1) of every pair in which a pattern occurs, from scratch.
+
+    Pairs meet the patterns that begin with one of their events; broadcast is for patterns of a checked number.
+    """
+    pats = patterns.select("pl", "pr", F.get("pl", F.lit(0)).alias("__a"))
+    events = F.array_distinct("left") if orientation == "direct" else F.array_distinct(F.concat("left", "right"))
+    met = pairs.select("pair_id", "label", "left", "right", F.explode(events).alias("__a")).join(F.broadcast(pats) if broadcast else pats, "__a")
     o0 = position(first_end(F.col("pl"), F.col("left")), first_end(F.col("pr"), F.col("right")))
     o1 = position(first_end(F.col("pl"), F.col("right")), first_end(F.col("pr"), F.col("left"))) if orientation == "either" else F.lit(None).cast("struct<l:int,r:int>")
     rows = met.select("pl", "pr", "pair_id", "label", "left", "right", o0.alias("o0"), o1.alias("o1"))

@@ -484,20 +484,19 @@ def synth_generate(spark, d):
 # ---- documents, conversations
 
 
-
-
 @query()
 def docs_tokens(spark, d):
-    t = pairs.first_tokens(table(spark, d, "documents", "doc_id", "text", "lang"), 4)
+    """First lines without stop words, English words as their stems."""
+    t = pairs.first_tokens(table(spark, d, "documents", "doc_id", "text", "lang"), stems=True)
     return t.select("doc_id", F.array_join("tokens", " ").alias("tokens"))
 
 
-@query("""SELECT doc_id, array_to_string(regexp_extract_all(lower(split_part(coalesce(text, ''), chr(10), 1)), '[\\p{L}0-9]+')[1:6], ' ') AS tokens FROM documents""")
+@query("""SELECT doc_id, array_to_string(regexp_extract_all(lower(split_part(coalesce(text, ''), chr(10), 1)), '[\\p{L}0-9]+'), ' ') AS tokens FROM documents""")
 def docs_raw_tokens(spark, d):
     from ..functions import text as T
 
     t = T.tokens(T.first_line(F.col("text")))
-    return table(spark, d, "documents", "doc_id", "text").select("doc_id", F.array_join(F.slice(t, 1, 6), " ").alias("tokens"))
+    return table(spark, d, "documents", "doc_id", "text").select("doc_id", F.array_join(t, " ").alias("tokens"))
 
 
 @query("""SELECT doc_id, master FROM (SELECT doc_id, min(doc_id) OVER (PARTITION BY text) AS master FROM (SELECT doc_id, coalesce(text, '') AS text FROM documents)) WHERE doc_id <> master""")
@@ -525,24 +524,24 @@ def docs_near_pairs(spark, d):
     return pairs.near_duplicates(table(spark, d, "documents", "doc_id", "text"))
 
 
-def _docs_sql(n: int = 3) -> str:
-    """Token pairs of copies and mismatched masters without stop words left out, as order-preserving codes."""
+def _docs_sql() -> str:
+    """Token pairs of the whole first lines of copies and mismatched masters, stop words kept, as order-preserving codes."""
     return f"""WITH dups AS ({DUP}), m AS (SELECT master, row_number() OVER (ORDER BY {sql.number('master', 11)}, master) - 1 AS r, count(*) OVER () AS n FROM (SELECT DISTINCT master FROM dups)),
 pick AS (SELECT doc_id, CASE WHEN {sql.number('doc_id', 11)} % n = r THEN ({sql.number('doc_id', 11)} % n + 1) % n ELSE {sql.number('doc_id', 11)} % n END AS k FROM dups JOIN m USING (master) WHERE n > 1),
 both_ AS (SELECT doc_id, master, 1 AS label FROM dups UNION ALL SELECT doc_id, master, 0 FROM pick JOIN m ON r = k),
-t AS (SELECT doc_id, regexp_extract_all(lower(split_part(coalesce(text, ''), chr(10), 1)), '[\\p{{L}}0-9]+')[1:{n}] AS t FROM documents),
+t AS (SELECT doc_id, regexp_extract_all(lower(split_part(coalesce(text, ''), chr(10), 1)), '[\\p{{L}}0-9]+') AS t FROM documents),
 raw AS (SELECT doc_id * 2 + label AS pair_id, b.t AS l, a.t AS r, label FROM both_ JOIN t a USING (doc_id) JOIN t b ON b.doc_id = master),
 dict AS (SELECT tok, row_number() OVER (ORDER BY encode(tok)) AS code FROM (SELECT DISTINCT unnest(list_concat(l, r)) AS tok FROM raw)),
 dm AS (SELECT map_from_entries(list((tok, code))) AS m FROM dict)
 SELECT pair_id, list_transform(l, lambda x: m[x]) AS l, list_transform(r, lambda x: m[x]) AS r, label FROM raw, dm"""
 
 
-def _docs_plain(spark: SparkSession, d: str, n: int = 3) -> DataFrame:
-    """As the query's SQL has it: the first n tokens of first lines, stop words kept."""
+def _docs_plain(spark: SparkSession, d: str) -> DataFrame:
+    """As the query's SQL has it: whole first lines, stop words kept."""
     from ..functions import text as T
 
     raw = table(spark, d, "documents", "doc_id", "text")
-    t = checkpoint(raw.select("doc_id", F.slice(T.tokens(T.first_line(F.col("text"))), 1, n).alias("tokens")))
+    t = checkpoint(raw.select("doc_id", T.tokens(T.first_line(F.col("text"))).alias("tokens")))
     dups = checkpoint(docs_duplicates(spark, d))
 
     def side(found: DataFrame, bit: int) -> DataFrame:
@@ -557,9 +556,9 @@ def docs_pairs(spark, d):
     return pair_text(workloads.coded(_docs_plain(spark, d))[0])
 
 
-@query(f"""WITH p AS ({_docs_sql()}) SELECT label, count(*) AS pairs, round(avg(len(l) + len(r)), 6) AS mean_events, max(len(l) + len(r))::INT AS max_events FROM (SELECT * FROM p UNION ALL SELECT pair_id, l, r, -1 FROM p) GROUP BY 1""")
+@query(f"""WITH p AS ({_docs_sql()}) SELECT label, count(*) AS pairs, len(list_distinct(flatten(list(list_concat(l, r))))) AS events, round(avg(len(l) + len(r)), 6) AS mean_events, max(len(l) + len(r))::INT AS max_events FROM (SELECT * FROM p UNION ALL SELECT pair_id, l, r, -1 FROM p) GROUP BY 1""")
 def docs_stats(spark, d):
-    return pairs.stats(workloads.coded(_docs_plain(spark, d))[0]).select("label", "pairs", F.round("mean_events", 6).alias("mean_events"), "max_events")
+    return pairs.stats(workloads.coded(_docs_plain(spark, d))[0]).select("label", "pairs", "events", F.round("mean_events", 6).alias("mean_events"), "max_events")
 
 
 @query(f"""WITH x AS (SELECT unnest(list_concat(l, r)) AS code FROM ({_docs_sql()})) SELECT code::INT AS code, count(*) AS freq FROM x GROUP BY 1""")
@@ -567,30 +566,37 @@ def docs_dictionary(spark, d):
     return encode.fit(_docs_plain(spark, d), "left", "right").select("code", "freq")
 
 
-@query(sql.enumerate_sql(_docs_sql(), 2))
+SHARE = 0.12  # of the copies' pairs: whole lines have too many patterns below for all of them to be listed
+
+
+def _docs_shared(closed: bool) -> str:
+    return sql.grow_sql(_docs_sql(), "(SELECT ceil(0.12 * count(*)) FROM raw)", 0.0001 if closed else 0, closed=closed)
+
+
+@query(_docs_shared(False))
 def docs_frequent(spark, d):
-    return flat(mine.all_frequent(workloads.coded(_docs_plain(spark, d))[0], 2))
+    return flat(mine.all_frequent(workloads.coded(_docs_plain(spark, d))[0], SHARE))
 
 
-@query(sql.enumerate_sql(_docs_sql(), 2, 0.0001, closed=True))
+@query(_docs_shared(True))
 def docs_closed(spark, d):
-    return flat(mine.closed(workloads.coded(_docs_plain(spark, d))[0], 2, 0.0001))
+    return flat(mine.closed(workloads.coded(_docs_plain(spark, d))[0], SHARE, 0.0001))
 
 
 @query()
-def docs_closed_12(spark, d):
-    """Copies over twelve tokens without stop words, down to support 2: closed patterns only, as all frequent ones are too many."""
-    return flat(mine.closed(workloads.documents(spark, d, 12, stems=True), 2, 0.0001))
+def docs_closed_lines(spark, d):
+    """Copies over whole first lines without stop words, down to support 2: closed patterns only, as all frequent ones are too many."""
+    return flat(mine.closed(workloads.documents(spark, d, stems=True), 2, 0.0001))
 
 
 @query()
 def docs_near_closed(spark, d):
-    return flat(mine.closed(workloads.documents(spark, d, 6, near=True), 4, 0.0001))
+    return flat(mine.closed(workloads.documents(spark, d, near=True, stems=True), 4, 0.0001))
 
 
-CHAT = f"""WITH u AS (SELECT u.conv_id * 1000 + u.turn AS key, regexp_extract_all(lower(u.text), '[\\p{{L}}0-9]+')[1:4] AS l, regexp_extract_all(lower(a.text), '[\\p{{L}}0-9]+')[1:4] AS r
+CHAT = f"""WITH u AS (SELECT u.conv_id * 1000 + u.turn AS key, regexp_extract_all(lower(u.text), '[\\p{{L}}0-9]+') AS l, regexp_extract_all(lower(a.text), '[\\p{{L}}0-9]+') AS r
   FROM conversations u JOIN conversations a ON a.conv_id = u.conv_id AND a.turn = u.turn + 1 AND a.role = 'assistant' AND a.text IS NOT NULL WHERE u.role = 'user' AND u.text IS NOT NULL),
-rot AS (SELECT key, l, coalesce(lead(r) OVER w, first_value(r) OVER w) AS r, count(*) OVER (PARTITION BY {sql.number('key', 7)} % 8) AS n FROM u WINDOW w AS (PARTITION BY {sql.number('key', 7)} % 8 ORDER BY {sql.number('key', 7)}, key)),
+rot AS (SELECT key, l, coalesce(lead(r) OVER w, first_value(r) OVER w) AS r, count(*) OVER (PARTITION BY {sql.number('key', 7)} % greatest(1, (SELECT count(*) FROM u) // 64)) AS n FROM u WINDOW w AS (PARTITION BY {sql.number('key', 7)} % greatest(1, (SELECT count(*) FROM u) // 64) ORDER BY {sql.number('key', 7)}, key)),
 raw AS (SELECT key * 2 + 1 AS pair_id, l, r, 1 AS label FROM u UNION ALL SELECT key * 2, l, r, 0 FROM rot WHERE n > 1),
 dict AS (SELECT tok, row_number() OVER (ORDER BY encode(tok)) AS code FROM (SELECT DISTINCT unnest(list_concat(l, r)) AS tok FROM raw)),
 dm AS (SELECT map_from_entries(list((tok, code))) AS m FROM dict)
@@ -602,25 +608,31 @@ def chat_pairs(spark, d):
     return pair_text(workloads.chat(spark, d))
 
 
-@query(sql.enumerate_sql(CHAT, 6))
+@query(sql.grow_sql(CHAT, "(SELECT ceil(0.4 * count(*)) FROM raw)"))
 def chat_frequent(spark, d):
-    return flat(mine.all_frequent(workloads.chat(spark, d), 6))
+    return flat(mine.all_frequent(workloads.chat(spark, d), 0.4))
 
 
-@query(sql.enumerate_sql(CHAT, 6, 0.0001, closed=True))
+@query(sql.grow_sql(CHAT, "(SELECT ceil(0.4 * count(*)) FROM raw)", 0.0001, closed=True))
 def chat_closed(spark, d):
-    return flat(mine.closed(workloads.chat(spark, d), 6, 0.0001))
+    return flat(mine.closed(workloads.chat(spark, d), 0.4, 0.0001))
+
+
+@query()
+def chat_closed_low(spark, d):
+    """Down to a quarter of the pairs."""
+    return flat(mine.closed(workloads.chat(spark, d), 0.25, 0.0001))
 
 
 @query()
 def page_patterns(spark, d):
-    """Tags against words of a page, directed."""
-    return flat(mine.closed(workloads.coded(checkpoint(pairs.page_pairs(spark, d)))[0], 0.02, orientation="direct", max_len=5))
+    """Tags against words of whole pages, directed."""
+    return flat(mine.closed(workloads.coded(checkpoint(pairs.page_pairs(spark, d)))[0], 0.7, orientation="direct"))
 
 
 @query()
 def bench_patterns(spark, d):
-    return flat(mine.closed(workloads.coded(checkpoint(pairs.bench_pairs(spark, d, 4)))[0], 2, 0.0001))
+    return flat(mine.closed(workloads.coded(checkpoint(pairs.bench_pairs(spark, d)))[0], 4, 0.0001))
 
 
 # ---- classification
@@ -681,8 +693,8 @@ def accuracy(spark, d):
 
 @query()
 def svm_cv(spark, d):
-    """(features, accuracy, auc) of single tokens, patterns and both, as means over stratified folds."""
-    got = features.cross_validate(workloads.documents(spark, d, 6), k=2, max_iter=10)
+    """(features, accuracy, auc) of single tokens, patterns and both, as means over ten stratified folds, over whole first lines."""
+    got = features.cross_validate(workloads.documents(spark, d, stems=True), max_iter=15)
     return spark.createDataFrame([(r["features"], r["accuracy"], r["auc"]) for r in got], "features string, accuracy double, auc double")
 
 

@@ -107,7 +107,7 @@ met AS (SELECT DISTINCT pair_id, a.label, least(a.s, b.s) AS sl, greatest(a.s, b
 {_tail(f'SELECT sl, sr, sum(label) AS p, count(*) - sum(label) AS q FROM met GROUP BY sl, sr HAVING count(*) >= {min_sup}', 'SELECT label FROM pairs', min_disc, closed)}"""
 
 
-def grow_sql(pairs: str, min_sup: int, min_disc: float = 0, *, closed: bool = False, direct: bool = False) -> str:
+def grow_sql(pairs: str, min_sup: int | str, min_disc: float = 0, *, closed: bool = False, direct: bool = False) -> str:
     """Canonical growth as a recursive query: from pairs of frequent cells, an append at a time."""
     pat = lambda c: f"('%' || replace({c}, '||', '|%|') || '%')"
     occurs = lambda a, b: f"(l LIKE {pat(a)} AND r LIKE {pat(b)})" if direct else f"((l LIKE {pat(a)} AND r LIKE {pat(b)}) OR (l LIKE {pat(b)} AND r LIKE {pat(a)}))"

@@ -34,12 +34,12 @@ def coded(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     return encode.transform(rows, dictionary, "left", "right"), dictionary
 
 
-def documents(spark: SparkSession, d: str, max_tokens: int = 4, *, near: bool = False, stems: bool = False) -> DataFrame:
+def documents(spark: SparkSession, d: str, max_tokens: int | None = None, *, near: bool = False, stems: bool = False) -> DataFrame:
     """Duplicate documents against mismatched ones, as codes."""
     return coded(checkpoint(pairs.docs_pairs(spark, d, max_tokens, near=near, stems=stems)))[0]
 
 
-def chat(spark: SparkSession, d: str, max_tokens: int = 4) -> DataFrame:
+def chat(spark: SparkSession, d: str, max_tokens: int | None = None) -> DataFrame:
     return coded(checkpoint(pairs.chat_pairs(spark, d, max_tokens)))[0]
 
 

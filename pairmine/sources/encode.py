@@ -5,25 +5,26 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .io import checkpoint
+
 
 def fit(rows: DataFrame, *columns: str, min_freq: int = 1) -> DataFrame:
     """(code, token, freq) over the token arrays in columns: codes 1.. in token order; rarer tokens than min_freq have none.
 
-    Codes are dense without a global window: tokens are dealt by range, counted by slice, and a slice's codes begin after
-    the slices before it.
+    Codes are dense without a global window: tokens are dealt by range and sorted there, and a part's codes begin after
+    the counts of the parts before it.
     """
     one = None
     for c in columns:
         t = rows.select(F.explode(c).alias("token"))
         one = t if one is None else one.unionAll(t)
     n = one.groupBy("token").agg(F.count("*").alias("freq")).where(F.col("freq") >= min_freq)
-    head = F.substring("token", 1, 1)
-    first = n.groupBy(head.alias("h")).agg(F.count("*").alias("n"))
-    before = Window.orderBy("h").rowsBetween(Window.unboundedPreceding, -1)  # a row for each first character
-    start = first.select("h", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
-    inside = F.row_number().over(Window.partitionBy(head).orderBy("token"))
-    coded = n.withColumn("h", head).withColumn("k", inside)
-    return coded.join(F.broadcast(start), "h").select((F.col("start") + F.col("k")).cast("int").alias("code"), "token", "freq")
+    dealt = checkpoint(n.repartitionByRange("token").sortWithinPartitions("token").withColumn("__id", F.monotonically_increasing_id()))
+    part, place = F.shiftright("__id", 33), F.col("__id").bitwiseAND((1 << 33) - 1)
+    before = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each part
+    start = dealt.groupBy(part.alias("part")).agg(F.count("*").alias("n")).select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("start"))
+    coded = dealt.withColumn("part", part).join(F.broadcast(start), "part")
+    return coded.select((F.col("start") + place + 1).cast("int").alias("code"), "token", "freq")
 
 
 #: Dictionaries up to this many entries go to the rows as one map; larger ones are joined.
@@ -38,16 +39,32 @@ def transform(rows: DataFrame, dictionary: DataFrame, *columns: str, key: str =
         for c in columns:
             out = out.withColumn(c, F.filter(F.transform(c, lambda t: F.element_at("__d", t)), lambda x: x.isNotNull()))
         return out.drop("__d")
+    return joined(rows, dictionary, *columns, key=key)
+
+
+def joined(rows: DataFrame, dictionary: DataFrame, *columns: str, key: str) -> DataFrame:
+    """transform() by joins; key tells the rows apart."""
+    kind = dictionary.schema["code"].dataType.simpleString()
     out = rows
     for c in columns:
         each = rows.select(key, F.posexplode(c).alias("at", "token")).join(dictionary.select("token", "code"), "token")
         seqs = each.groupBy(key).agg(F.transform(F.array_sort(F.collect_list(F.struct("at", "code"))), lambda x: x["code"]).alias(c))
-        out = out.drop(c).join(seqs, key, "left").withColumn(c, F.coalesce(c, F.array().cast("array<int>")))
+        out = out.drop(c).join(seqs, key, "left").withColumn(c, F.coalesce(c, F.array().cast(f"array<{kind}>")))
     return out.select(*rows.columns)
 
 
 def inverse(rows: DataFrame, dictionary: DataFrame, *columns: str) -> DataFrame:
-    """rows with each code array as tokens; the dictionary is broadcast as one map (a report's direction: few rows)."""
+    """rows with each code array as tokens. Of a dictionary of over INLINE entries only the codes that the rows have are looked up, by a join."""
+    if dictionary.limit(INLINE + 1).count() > INLINE:
+        used = None
+        for c in columns:
+            one = rows.select(F.explode(c).alias("code"))
+            used = one if used is None else used.unionAll(one)
+        dictionary = checkpoint(dictionary.join(used.distinct(), "code", "left_semi"))
+        if dictionary.count() > INLINE:
+            back = dictionary.select(F.col("code").alias("token"), F.col("token").alias("code"))
+            rows = checkpoint(rows.withColumn("__key", F.monotonically_increasing_id()))
+            return joined(rows, back, *columns, key="__key").drop("__key")
     table = dictionary.agg(F.map_from_entries(F.collect_list(F.struct("code", "token"))).alias("__d"))
     out = rows.join(F.broadcast(table))
     for c in columns:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions import text as T
 from . import near
-from .io import table
+from .io import checkpoint, table
 
 #: Priorities and statuses as digits.
 STATUS = {"F": 1, "O": 2, "P": 3}
@@ -19,6 +19,53 @@ def number(key: Column, seed: int | str) -> Column:
     return F.conv(F.substring(F.md5(F.concat_ws(":", key.cast("string"), F.lit(str(seed))).cast("binary")), 1, 8), 16, 10).cast("long")
 
 
+#: A digest's slice is its upper bits.
+SLICES = 4096
+
+
+def ranked(rows: DataFrame, digest: Column, *ties: str, by: str | None = None, out: str = "r") -> DataFrame:
+    """rows with `out`, the place from 0 in the order of a digest (a number()) and ties, among all rows or those of a value of `by`.
+
+    Rows are ordered within slices of the digest only; a slice begins after the counts of those before it, which are
+    SLICES rows for each value of `by`. So no task sees all rows.
+    """
+    keys = [by] if by else []
+    cut = rows.withColumn("__d", digest).withColumn("__s", F.floor(F.col("__d") / ((1 << 32) // SLICES)))
+    each = cut.groupBy(*keys, "__s").agg(F.count("*").alias("__n"))
+    before = Window.partitionBy(*keys).orderBy("__s").rowsBetween(Window.unboundedPreceding, -1)
+    start = each.select(*keys, "__s", F.coalesce(F.sum("__n").over(before), F.lit(0)).alias("__at"))
+    inside = F.row_number().over(Window.partitionBy(*keys, "__s").orderBy("__d", *ties)) - 1
+    placed = cut.withColumn("__i", inside).join(start.hint("merge"), [*keys, "__s"])
+    return placed.withColumn(out, F.col("__at") + F.col("__i")).drop("__d", "__s", "__at", "__i")
+
+
+def median(rows: DataFrame, column: str) -> float | None:
+    """The exact median of a column of doubles (the mean of the two middle ones): counts of 4,096 equal intervals narrow the range until a few thousand values are left."""
+    x = rows.select(F.col(column).cast("double").alias("x")).where("x is not null")
+    n, low, high = x.agg(F.count("*"), F.min("x"), F.max("x")).first()
+    if not n:
+        return None
+
+    def nth(k: int, low: float, high: float) -> float:
+        part = x
+        while low < high:
+            width = (high - low) / 4096
+            at = F.least(F.floor((F.col("x") - low) / width), F.lit(4095)) if width > 0 else F.lit(0)
+            got = sorted(tuple(r) for r in part.groupBy(at.alias("b")).agg(F.count("*"), F.min("x"), F.max("x")).collect())
+            for _, m, a, b in got:
+                if k < m:
+                    break
+                k -= m
+            if m <= 4096:
+                return sorted(r[0] for r in part.where(F.col("x").between(a, b)).collect())[k]
+            low, high = a, b
+            part = x.where(F.col("x").between(a, b))
+        return low
+
+    a = nth((n - 1) // 2, low, high)
+    return a if n % 2 else (a + nth(n // 2, low, high)) / 2
+
+
 def in_order(order: list[str], code: str) -> Column:
     """Sequence of code by the order columns."""
     return F.transform(F.array_sort(F.collect_list(F.struct(*order, F.col(code).alias("__c")))), lambda x: x["__c"])
@@ -94,8 +141,8 @@ def userday_pairs(spark: SparkSession, d: str) -> DataFrame:
     """Event types of a user's day by (ts, event_id), halves; label: the day's sum of value is above the median of user-days."""
     e = table(spark, d, "events", "event_id", "ts", "user_id", "event_type", "value").withColumn("code", event_code())
     days = e.groupBy("user_id", F.to_date("ts").alias("day")).agg(in_order(["ts", "event_id"], "code").alias("seq"), F.sum(F.col("value").cast("decimal(18,6)")).alias("total"))
-    mid = days.agg(F.percentile("total", F.lit(0.5)).alias("mid"))
-    rows = days.join(F.broadcast(mid)).withColumn("label", (F.col("total").cast("double") > F.col("mid")).cast("int"))
+    days = checkpoint(days)
+    rows = days.withColumn("label", (F.col("total").cast("double") > F.lit(median(days, "total"))).cast("int"))
     pid = F.col("user_id").cast("long") * 100000 + F.datediff("day", F.lit("1970-01-01").cast("date"))
     return halves(rows.select(pid.alias("pair_id"), "seq", "label")).select("pair_id", "left", "right", "label")
 
@@ -109,10 +156,15 @@ def chat_turns(spark: SparkSession, d: str) -> DataFrame:
     return met.select((F.col("conv_id") * 1000 + F.col("turn")).alias("key"), T.tokens(F.col("ask")).alias("left"), T.tokens(F.col("reply")).alias("right"))
 
 
-def rotated(rows: DataFrame, seed: int, buckets: int = 64) -> DataFrame:
-    """rows (key, left, right) with `right` of the next row by digest order in a digest bucket: mismatched partners, no sort of all rows."""
+#: Rows that a bucket of rotated() holds, about.
+BUCKET = 64
+
+
+def rotated(rows: DataFrame, seed: int) -> DataFrame:
+    """rows (key, left, right) with `right` of the next row by digest order in a digest bucket of about BUCKET rows: mismatched partners, no sort of all rows."""
+    rows = checkpoint(rows)
     h = number(F.col("key"), seed)
-    n = F.col("__h") % buckets
+    n = F.col("__h") % max(1, rows.count() // BUCKET)
     w = Window.partitionBy("__b").orderBy("__h", "key")
     full = Window.partitionBy("__b")
     out = rows.withColumn("__h", h).withColumn("__b", n)
@@ -120,22 +172,26 @@ def rotated(rows: DataFrame, seed: int, buckets: int = 64) -> DataFrame:
     return out.withColumn("__n", F.count("*").over(full)).withColumn("right", nxt).where("__n > 1").drop("__h", "__b", "__n")
 
 
-def chat_pairs(spark: SparkSession, d: str, max_tokens: int = 6, seed: int = 7) -> DataFrame:
-    """Token pairs of true replies (label 1) and rotated ones (0), the first max_tokens tokens of each side."""
-    true = chat_turns(spark, d)
-    true = true.select("key", F.slice("left", 1, max_tokens).alias("left"), F.slice("right", 1, max_tokens).alias("right"))
-    return union(true.select((F.col("key") * 2 + 1).alias("pair_id"), "left", "right"), rotated(true, seed, 8).select((F.col("key") * 2).alias("pair_id"), "left", "right"))
+def head(tokens: str | Column, most: int | None) -> Column:
+    """The first `most` tokens, or all."""
+    return F.col(tokens) if most is None and isinstance(tokens, str) else tokens if most is None else F.slice(tokens, 1, most)
+
+
+def chat_pairs(spark: SparkSession, d: str, max_tokens: int | None = None, seed: int = 7) -> DataFrame:
+    """Token pairs of true replies (label 1) and rotated ones (0): whole turns, or the first max_tokens tokens of each side."""
+    true = chat_turns(spark, d).select("key", head("left", max_tokens).alias("left"), head("right", max_tokens).alias("right"))
+    return union(true.select((F.col("key") * 2 + 1).alias("pair_id"), "left", "right"), rotated(true, seed).select((F.col("key") * 2).alias("pair_id"), "left", "right"))
 
 
-def first_tokens(docs: DataFrame, max_tokens: int, stems: bool = False) -> DataFrame:
-    """(doc_id, lang, tokens, digest of the whole text): the first line's tokens without stop words of the document's language."""
+def first_tokens(docs: DataFrame, max_tokens: int | None = None, stems: bool = False) -> DataFrame:
+    """(doc_id, lang, tokens, digest of the whole text): the first line's tokens without stop words of the document's language; stems: of English words."""
     t = T.tokens(T.first_line(F.col("text")))
     out = F.lit(None).cast("array<string>")
     for lang in T.LANGUAGES:
         out = F.when(F.col("lang") == lang, T.drop_stop(t, T.stop_words(lang))).otherwise(out)
     out = F.coalesce(out, t)
-    out = T.stem(out) if stems else out
-    return docs.select("doc_id", "lang", F.slice(out, 1, max_tokens).alias("tokens"), F.md5(F.coalesce("text", F.lit("")).cast("binary")).alias("digest"))
+    out = F.when(F.col("lang") == "en", T.stem_tokens(out)).otherwise(out) if stems else out
+    return docs.select("doc_id", "lang", head(out, max_tokens).alias("tokens"), F.md5(F.coalesce("text", F.lit("")).cast("binary")).alias("digest"))
 
 
 def duplicates(docs: DataFrame, all_pairs: bool = False) -> DataFrame:
@@ -162,13 +218,14 @@ def mismatched(dups: DataFrame, seed: int = 11) -> DataFrame:
     Masters get dense ranks by digest; a copy takes the rank of its own digest modulo their number, and the next one if
     that is its own master.
     """
-    m = dups.select("master").distinct()
-    ranked = m.withColumn("r", F.row_number().over(Window.orderBy(number(F.col("master"), seed), "master")) - 1)
-    n = ranked.agg(F.count("*").alias("n"))
-    mine = dups.join(ranked.select(F.col("master").alias("own"), F.col("r").alias("own_r")), F.col("master") == F.col("own")).join(F.broadcast(n)).where("n > 1")
-    pick = number(F.col("doc_id"), seed) % F.col("n")
-    pick = F.when(pick == F.col("own_r"), (pick + 1) % F.col("n")).otherwise(pick)
-    return mine.select("doc_id", pick.alias("r")).join(ranked, "r").select("doc_id", "master")
+    ranks = checkpoint(ranked(dups.select("master").distinct(), number(F.col("master"), seed), "master"))
+    n = ranks.count()
+    if n < 2:
+        return dups.limit(0)
+    mine = dups.join(ranks.withColumnRenamed("r", "own_r"), "master")
+    pick = number(F.col("doc_id"), seed) % n
+    pick = F.when(pick == F.col("own_r"), (pick + 1) % n).otherwise(pick)
+    return mine.select("doc_id", pick.alias("r")).join(ranks, "r").select("doc_id", "master")
 
 
 def union(true: DataFrame, false: DataFrame) -> DataFrame:
@@ -176,7 +233,7 @@ def union(true: DataFrame, false: DataFrame) -> DataFrame:
     return true.withColumn("label", F.lit(1)).unionByName(false.withColumn("label", F.lit(0)))
 
 
-def docs_pairs(spark: SparkSession, d: str, max_tokens: int = 4, *, near: bool = False, stems: bool = False, seed: int = 11) -> DataFrame:
+def docs_pairs(spark: SparkSession, d: str, max_tokens: int | None = None, *, near: bool = False, stems: bool = False, seed: int = 11) -> DataFrame:
     """(pair_id, left, right, label) as token arrays: master and copy (1), another master and the copy (0)."""
     raw = table(spark, d, "documents", "doc_id", "text", "lang")
     docs = first_tokens(raw, max_tokens, stems)
@@ -190,16 +247,16 @@ def docs_pairs(spark: SparkSession, d: str, max_tokens: int = 4, *, near: bool =
     return union(both(dups, 1), both(mismatched(dups, seed), 0))
 
 
-def page_pairs(spark: SparkSession, d: str, max_events: int = 6) -> DataFrame:
-    """Tag names against visible words of a page, direct; label: the page's lang attribute is en."""
+def page_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """Tag names against visible words of a whole page, each once, in order of their first places; direct; label: the page's lang attribute is en."""
     p = table(spark, d, "pages", "page_id", "html").where("html is not null")
     tags = F.regexp_extract_all("html", F.lit(r"<([a-zA-Z][a-zA-Z0-9]*)"), 1)
     words = T.tokens(F.regexp_replace("html", r"<[^>]*>", " "))
     label = F.rlike(F.col("html"), F.lit(r'lang="en')).cast("int")
-    return p.select(F.col("page_id").alias("pair_id"), F.slice(F.transform(tags, lambda x: F.lower(x)), 1, max_events).alias("left"), F.slice(words, 1, max_events).alias("right"), label.alias("label"))
+    return p.select(F.col("page_id").alias("pair_id"), F.array_distinct(F.transform(tags, lambda x: F.lower(x))).alias("left"), F.array_distinct(words).alias("right"), label.alias("label"))
 
 
-def bench_pairs(spark: SparkSession, d: str, max_tokens: int = 6, k: int = 8, seed: int = 13) -> DataFrame:
+def bench_pairs(spark: SparkSession, d: str, max_tokens: int | None = None, k: int = 8, seed: int = 13) -> DataFrame:
     """A benchmark item's tokens against the first line of a document that contains the item (1), or of one picked by digest that doesn't (0).
 
     Containment goes by the item's first k words as a key, then the whole text is tested.
@@ -211,9 +268,9 @@ def bench_pairs(spark: SparkSession, d: str, max_tokens: int = 6, k: int = 8, se
     keyed = docs.select("doc_id", "text", F.explode(grams).alias("g"))
     first = item.select("item_id", "item", F.xxhash64(F.array_join(F.slice(F.split("item", r"\s+"), 1, k), " ")).alias("g"))
     met = keyed.join(F.broadcast(first), "g").where(F.contains("text", F.col("item"))).select("item_id", "item", "doc_id", "text").distinct()
-    t = lambda c: F.slice(T.tokens(T.first_line(F.col(c))), 1, max_tokens)
+    t = lambda c: head(T.tokens(T.first_line(F.col(c))), max_tokens)
     true = met.select((F.col("item_id") * 10_000_000 + F.col("doc_id")).alias("key"), t("item").alias("left"), t("text").alias("right"))
-    return union(true.select((F.col("key") * 2 + 1).alias("pair_id"), "left", "right"), rotated(true, seed, 4).select((F.col("key") * 2).alias("pair_id"), "left", "right"))
+    return union(true.select((F.col("key") * 2 + 1).alias("pair_id"), "left", "right"), rotated(true, seed).select((F.col("key") * 2).alias("pair_id"), "left", "right"))
 
 
 def stats(pairs: DataFrame) -> DataFrame:

@@ -55,6 +55,38 @@ class Ordinal:
         return tail.sum(1), tail
 
 
+@dataclass
+class Graded:
+    """Features of graded texts as (row, slot, value) triples, with the weight of each text."""
+
+    rows: np.ndarray
+    slots: np.ndarray
+    values: np.ndarray
+    y: np.ndarray
+    weight: np.ndarray
+    slots_all: int
+
+    def objective(self, w: np.ndarray, theta: np.ndarray, l2: float) -> tuple[float, np.ndarray]:
+        """Mean weighted negative log likelihood with penalty, and its gradient in (w, theta). theta: the first cut, and logarithms of the steps to the later ones."""
+        y, n = self.y, len(self.y)
+        cuts = np.cumsum(np.r_[theta[0], np.exp(theta[1:])])
+        z = np.bincount(self.rows, w[self.slots] * self.values, n)
+        s = 1 / (1 + np.exp(np.clip(cuts[None, :] - z[:, None], -40, 40)))
+        # the likelihood of grade k is S(k-1) - S(k); its slopes in z and in the two cuts around it
+        tail = np.column_stack([np.ones(n), s, np.zeros(n)])
+        d = np.column_stack([np.zeros(n), s * (1 - s), np.zeros(n)])
+        i = np.arange(n)
+        like = np.maximum(tail[i, y] - tail[i, y + 1], 1e-9)
+        gz = -self.weight * (d[i, y] - d[i, y + 1]) / like
+        gcut = np.zeros((n, len(theta) + 2))
+        gcut[i, y] += self.weight * d[i, y] / like
+        gcut[i, y + 1] -= self.weight * d[i, y + 1] / like
+        gc = gcut.sum(0)[1:-1]
+        gtheta = np.r_[gc.sum(), np.cumsum(gc[::-1])[::-1][1:] * np.exp(theta[1:])]
+        value = -(self.weight * np.log(like)).sum() / n + l2 / 2 * (w @ w)
+        return value, np.r_[np.bincount(self.slots, gz[self.rows] * self.values, self.slots_all) / n + l2 * w, gtheta / n]
+
+
 def learn(texts: Sequence[str | None], grades: Sequence[int], *, steps: int = 150, rate: float = 0.05, l2: float = 2e-4) -> Ordinal:
     """Proportional odds by full-batch Adam, every grade with the same total weight.
 
@@ -67,28 +99,13 @@ def learn(texts: Sequence[str | None], grades: Sequence[int], *, steps: int = 15
     if not len(y) or top == 0:
         return Ordinal(w, np.zeros(max(1, top)))
     fs = list(features(pa.array(list(texts), pa.string())))
-    rows = np.repeat(np.arange(len(fs)), [len(s) for s, _ in fs])
-    slots, values = np.concatenate([s for s, _ in fs]), np.concatenate([v for _, v in fs])
     weight = np.bincount(y, minlength=top + 1)
     weight = (len(y) / (np.maximum(weight, 1) * (weight > 0).sum()))[y]
+    data = Graded(np.repeat(np.arange(len(fs)), [len(s) for s, _ in fs]), np.concatenate([s for s, _ in fs]), np.concatenate([v for _, v in fs]), y, weight, SLOTS)
     theta = np.r_[-1.0, np.zeros(top - 1)]
     m, v = np.zeros(SLOTS + top), np.zeros(SLOTS + top)
     for t in range(1, steps + 1):
-        cuts = np.cumsum(np.r_[theta[0], np.exp(theta[1:])])
-        z = np.bincount(rows, w[slots] * values, len(fs))
-        s = 1 / (1 + np.exp(np.clip(cuts[None, :] - z[:, None], -40, 40)))
-        # the likelihood of grade k is S(k-1) - S(k); its slopes in z and in the two cuts around it
-        tail = np.column_stack([np.ones(len(y)), s, np.zeros(len(y))])
-        d = np.column_stack([np.zeros(len(y)), s * (1 - s), np.zeros(len(y))])
-        i = np.arange(len(y))
-        like = np.maximum(tail[i, y] - tail[i, y + 1], 1e-9)
-        gz = -weight * (d[i, y] - d[i, y + 1]) / like
-        gcut = np.zeros((len(y), top + 2))
-        gcut[i, y] += weight * d[i, y] / like
-        gcut[i, y + 1] -= weight * d[i, y + 1] / like
-        gc = gcut.sum(0)[1:-1]
-        gtheta = np.r_[gc.sum(), np.cumsum(gc[::-1])[::-1][1:] * np.exp(theta[1:])]
-        g = np.r_[np.bincount(slots, gz[rows] * values, SLOTS) / len(y) + l2 * w, gtheta / len(y)]
+        _, g = data.objective(w, theta, l2)
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
         step = rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
         w, theta = w - step[:SLOTS], theta - step[SLOTS:]
@@ -111,9 +128,9 @@ def fit(docs: DataFrame, graded: DataFrame, *, sample: int = SAMPLE) -> Ordinal:
 
 
 def grade_documents(docs: DataFrame, graded: DataFrame, *, least: float = 0.5, sample: int = SAMPLE) -> DataFrame:
-    """(doc_id, held_out, expected_grade, tail_good, kept) for every row.
+    """(doc_id, held_out, expected_grade, tail_good, tails, kept) for every row.
 
-    tail_good: probability of a grade of 1 or more; kept where it reaches `least`. Null and empty texts have no words and
+    tails: probabilities of a grade above 0, above 1 and so on; tail_good: the first; kept where it reaches `least`. Null and empty texts have no words and
     are graded by the cuts alone.
     """
     model = fit(docs, graded, sample=sample)
@@ -122,7 +139,7 @@ def grade_documents(docs: DataFrame, graded: DataFrame, *, least: float = 0.5, s
         for b in batches:
             e, tail = model.predict(b.column("text"))
             t = tail[:, 0] if len(e) else np.zeros(0)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(e), pa.array(t)], names=["doc_id", "expected_grade", "tail_good"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(e), pa.array(t), pa.array(list(tail), pa.list_(pa.float64()))], names=["doc_id", "expected_grade", "tail_good", "tails"])
 
-    out = docs.select("doc_id", "text").mapInArrow(run, "doc_id long, expected_grade double, tail_good double")
-    return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "expected_grade", "tail_good", (F.col("tail_good") >= least).alias("kept"))
+    out = docs.select("doc_id", "text").mapInArrow(run, "doc_id long, expected_grade double, tail_good double, tails array<double>")
+    return out.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "expected_grade", "tail_good", "tails", (F.col("tail_good") >= least).alias("kept"))

@@ -5,7 +5,7 @@ Main path: DataFrame expressions only.
 A run of 20 or more of A-Z a-z 0-9 + / _ - with its padding is a candidate. By its characters it is read as hex, letters
 of one or both cases, base32, alphanumeric or base64, and three tests ask whether it could be uniformly random in that
 alphabet: chi-squared over the symbols, runs above and below the alphabet's middle, and serial correlation of neighbours.
-Three times the least of the three probabilities is the token's p. Tokens whose randomness is rejected are text; the
+The chance of a least probability as small as that of the three is the token's p. Tokens whose randomness is rejected are text; the
 others are reported. Both errors are controlled over the whole corpus, in each length class by itself, as short tokens
 and long ones differ in power: random tokens among the rejected ones, and text among the reported ones.
 """
@@ -44,7 +44,7 @@ LENGTHS = (20, 32, 48, 96)
 #: False-discovery rate of the rejections, and of the reports.
 RATE = 0.05
 #: Tokens of a larger p are taken to be random: they tell how many random ones there are. As a bin, and in p.
-RANDOM_BIN, RANDOM_P = 7, math.exp(-0.7)
+RANDOM_BIN, RANDOM_P = 2, math.exp(-0.2)
 #: Text among the reports has to exceed its rate by so many standard deviations before the limit is moved.
 SURE = 1.645
 #: Bins of -ln p; the last one is open.
@@ -109,7 +109,9 @@ def token_p(token: Column) -> Column:
         sd = F.sqrt(F.greatest(F.lit(1e-9), both * (both - n) / (n * n * (n - 1))))
         run_z = F.when(both > n, F.abs(r["runs"] - 1 - both / n) / sd).otherwise(6.0)
         corr_z = F.when(r["var"] > 1e-9, F.abs((r["pair"] - (n - 1) * r["mean"] * r["mean"]) / r["var"]) * F.sqrt(n)).otherwise(6.0)
-        return F.least(F.lit(1.0), 3 * F.least(_upper_tail(r["chi"]), 2 * _upper_tail(run_z), 2 * _upper_tail(corr_z)))
+        least = F.least(_upper_tail(r["chi"]), F.least(F.lit(1.0), 2 * _upper_tail(run_z)), F.least(F.lit(1.0), 2 * _upper_tail(corr_z)))
+        # the chance that the least of three independent ones is as small; 1 - (1 - x)^3 without loss for a small x
+        return least * (3 - 3 * least + least * least)
 
     return let(let(let(read, numbers), battery), combined)
 

@@ -31,23 +31,26 @@ ASKED = 4096
 AUDIT = 128
 
 
-def unit_rows(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """(unit vectors as doubles, whether each is usable: not null, finite without null components, not zero, of the most frequent length)."""
+def unit_rows(column: pa.Array, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """(unit vectors as doubles, whether each is usable: not null, of that width, finite without null components, not zero). Lengths are taken of scaled vectors, so huge and tiny components neither overflow nor vanish."""
     rows = column.to_pylist()
-    lengths = [len(r) if r is not None else -1 for r in rows]
-    good = [n for n in lengths if n > 0]
-    if not good:
-        return np.zeros((len(rows), 0)), np.zeros(len(rows), dtype=bool)
-    width = max(set(good), key=lambda n: (good.count(n), n))
-    x = np.array([[np.nan if v is None else v for v in r] if n == width else [np.nan] * width for r, n in zip(rows, lengths)], dtype=np.float64)
+    x = np.array([[np.nan if v is None else v for v in r] if r is not None and len(r) == width else [np.nan] * width for r in rows], dtype=np.float64).reshape(len(rows), width)
+    large = np.abs(x).max(1, initial=0.0)
+    ok = np.isfinite(large) & (large > 0)
+    x = np.where(ok[:, None], x, 0.0) / np.where(ok, large, 1.0)[:, None]
     norm = np.sqrt((x * x).sum(1))
-    ok = np.isfinite(norm) & (norm > 0)
-    return np.where(ok[:, None], x / np.where(ok, norm, 1)[:, None], 0.0), ok
+    return x / np.where(ok, norm, 1.0)[:, None], ok
 
 
-def _units(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def usual_width(vectors: DataFrame) -> int:
+    """The most frequent number of components in the whole table, of equally frequent ones the largest; 0 without any."""
+    counts = vectors.where("embedding is not null").groupBy(F.size("embedding").alias("w")).agg(F.count("*").alias("n"))
+    return (counts.agg(F.max(F.struct("n", "w"))["w"]).first()[0]) or 0
+
+
+def _units(batches: Iterator[pa.RecordBatch], width: int) -> Iterator[pa.RecordBatch]:
     for b in batches:
-        u, ok = unit_rows(b.column("embedding"))
+        u, ok = unit_rows(b.column("embedding"), width)
         yield pa.RecordBatch.from_arrays([b.column("vec_id"), pa.array([r.tobytes() if k else None for r, k in zip(u, ok)], pa.binary())], names=["vec_id", "unit"])
 
 
@@ -369,14 +372,15 @@ def near_duplicates(vectors: DataFrame, *, least: float = 0.9) -> DataFrame:
     """(vec_id, n_links, component_id, kept, recall) for every row of vectors (vec_id, embedding).
 
     Rows with a cosine of `least` or more, in double precision, are linked; n_links counts the other rows. Vectors that
-    are null or zero or hold null or non-finite components link with nothing, nor do those of another length than their
-    batch's. Equal vectors are one node with a weight, so a hot vector costs nothing more. Shards are the clusters of
+    are null or zero or hold null or non-finite components link with nothing, nor do those of another length than the
+    table's most frequent one. Equal vectors are one node with a weight, so a hot vector costs nothing more. Shards are the clusters of
     centroids fitted on a bounded sample; each node is indexed in its `overlap` nearest ones and searched for in the
     first. Pairs whose ends share that home are counted where they are found; only pairs across homes are sent on. The
     recall, audited against brute force, is a column; below ENOUGH the overlap is widened, and if that isn't enough, all
     nodes are searched for exactly. A recall below DEMANDED even then is an error.
     """
-    rows = saved(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").mapInArrow(_units, "vec_id long, unit binary"))
+    width = usual_width(vectors)
+    rows = saved(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), "embedding").mapInArrow(lambda it: _units(it, width), "vec_id long, unit binary"))
     rows = rows.withColumn("node", F.when(F.col("unit").isNotNull(), F.xxhash64("unit")))
     nodes = saved(rows.where("node is not null").groupBy("node").agg(F.min("vec_id").alias("vec_id"), F.count("*").alias("weight"), F.first("unit").alias("unit")))
     names = nodes.select("node", F.col("vec_id").alias("least_id"), "weight")

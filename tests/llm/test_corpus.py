@@ -101,6 +101,28 @@ def test_ordinal_learns_an_order():
     assert ordinal.learn([], []).predict(pa.array([None, ""]))[0].shape == (2,)
 
 
+def test_ordinal_gradient_against_differences():
+    rng = np.random.default_rng(2)
+    n, slots = 30, 7
+    data = ordinal.Graded(np.repeat(np.arange(n), 3), rng.integers(0, slots, 3 * n), rng.normal(size=3 * n), rng.integers(0, 4, n), rng.uniform(0.5, 2, n), slots)
+    w, theta = rng.normal(size=slots), rng.normal(size=3) * 0.5
+    _, g = data.objective(w, theta, 0.1)
+    at = np.r_[w, theta]
+    for i in range(len(at)):
+        step = np.zeros(len(at))
+        step[i] = 1e-6
+        f = lambda x: data.objective(x[:slots], x[slots:], 0.1)[0]
+        assert abs((f(at + step) - f(at - step)) / 2e-6 - g[i]) < 1e-5
+    # the likelihood of each text by hand
+    cuts = np.cumsum(np.r_[theta[0], np.exp(theta[1:])])
+    total = 0.0
+    for i in range(n):
+        z = sum(w[s] * v for r, s, v in zip(data.rows, data.slots, data.values) if r == i)
+        above = [1.0, *(1 / (1 + np.exp(c - z)) for c in cuts), 0.0]
+        total -= data.weight[i] * np.log(above[data.y[i]] - above[data.y[i] + 1])
+    assert abs(total / n + 0.05 * w @ w - data.objective(w, theta, 0.1)[0]) < 1e-9
+
+
 # ---- 2 secrets
 
 
@@ -146,6 +168,50 @@ def test_battery_tells_random_from_text(spark):
     assert sum(p > 0.01 for p in got[:50]) >= 47 and all(p < 1e-4 for p in got[50:])
 
 
+def plain_battery(t):
+    """The three tests in plain Python."""
+    import math
+
+    letters = next((a for _, p, a in secrets.ENCODINGS[:-1] if re.search(p, t)), secrets.ENCODINGS[-1][2])
+    t = t.replace("-", "+").replace("_", "/").rstrip("=")
+    n, a = len(t), len(letters)
+    x = [letters.find(c) + 1 for c in t]
+    expect = n / a
+    chi2 = sum((t.count(c) - expect) ** 2 / expect for c in letters)
+    chi = (chi2 - (a - 1)) / math.sqrt(2 * (a - 1) * (n - 1) / n)
+    bits = [v > a / 2 for v in x]
+    runs, ones = 1 + sum(p != q for p, q in zip(bits, bits[1:])), sum(bits)
+    both = 2 * ones * (n - ones)
+    sd = math.sqrt(max(1e-9, both * (both - n) / (n * n * (n - 1))))
+    run_z = abs(runs - 1 - both / n) / sd if both > n else 6.0
+    mean = sum(x) / n
+    var = sum(v * v for v in x) - n * mean * mean
+    corr = abs(sum(p * q for p, q in zip(x, x[1:])) - (n - 1) * mean * mean) / var * math.sqrt(n) if var > 1e-9 else 6.0
+    tail = lambda z: 1 / (1 + math.exp(max(-60, min(60, 1.5976 * z + 0.07056 * z**3))))
+    return 1 - (1 - min(tail(chi), 2 * tail(run_z), 2 * tail(corr), 1.0)) ** 3
+
+
+def test_battery_against_plain_python(spark):
+    rnd = random.Random(4)
+    pools = ["0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "abcdefghijklmnopqrstuvwxyz", "abcXYZ019-_", "eettaaooiinn", "QWERTZqwertz"]
+    tokens = ["".join(rnd.choice(p) for _ in range(rnd.randint(20, 90))) for p in pools for _ in range(15)]
+    got = spark.createDataFrame([(t,) for t in tokens], "t string").select("t", secrets.token_p(F.col("t")).alias("p")).collect()
+    for r in got:
+        assert abs(r.p - plain_battery(r.t)) < 1e-9, r
+
+
+def test_both_errors_are_controlled(spark):
+    """3,000 long word-like tokens beside 300 random ones of letters only."""
+    rnd = random.Random(9)
+    parts = ["ver", "wal", "tungs", "ge", "richt", "lich", "keit", "inter", "nation", "al", "ly", "ment", "con", "tro", "ver", "sation", "ung", "haus", "stadt", "ent"]
+    text = ["".join(rnd.choice(parts) for _ in range(rnd.randint(7, 10))) for _ in range(3000)]
+    rand = ["".join(rnd.choice("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ") for _ in range(40)) for _ in range(300)]
+    rows = [(i, f"see {t} there") for i, t in enumerate(text + rand)]
+    got = {r.doc_id: r.n_random for r in secrets.find(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    found, wrong = sum(got[i] for i in range(3000, 3300)), sum(got[i] for i in range(3000))
+    assert found >= 0.9 * 300 and wrong <= 0.05 * 3000, (found, wrong)
+
+
 # ---- 3 fingerprints
 
 
@@ -198,6 +264,28 @@ def test_language(spark, odd, none):
     assert language.identify(none, language.fit(none)).count() == 0
 
 
+def test_phrases_against_brute_force():
+    rnd = random.Random(6)
+    samples = {k: "".join(rnd.choice(a) for _ in range(300)) for k, a in (("x", "abc "), ("y", "bcd "), ("z", "abcd "))}
+    m = language.build(samples)
+    texts = ["".join(rnd.choice("abcde ") for _ in range(rnd.randint(0, 200))) for _ in range(40)] + ["", "abcabc" * 150]
+    got, _ = m.phrases(texts)
+    sign = lambda t: re.sub(r"[^a-e]", " ", t)
+    for i, t in enumerate(texts):
+        for j, k in enumerate(m.names):
+            have, n = re.sub(" +", " ", sign(samples[k])), 0
+            for at in range(0, len(t), language.PIECE):
+                piece, cur = sign(t[at : at + language.PIECE]), ""
+                n += 1
+                for ch in piece:
+                    if ch != "e" and cur + ch in have:
+                        cur += ch
+                    else:
+                        n += 1
+                        cur = ch if ch != "e" and ch in have else ""
+            assert got[i, j] == (n if t else 0), (i, k, t)
+
+
 def test_a_rare_language_cuts_no_other(spark):
     docs = common.table(spark, D, "documents").where("lang is not null and text is not null")
     one = spark.createDataFrame([(10**6 + i, "zyx wvu tsr", "zz", "a", 11) for i in range(3)], DOCS)
@@ -293,6 +381,26 @@ def test_a_copied_text_teaches_little():
     assert not any("rare" in p for p in toxicity.learn(rows).weights)
 
 
+def test_lexicon_against_plain_search():
+    """Every word at each place by a plain scan: its heaviest pattern, and none inside an exception phrase."""
+    rnd = random.Random(12)
+    weights = {" idiot ": 3.0, " idio": 1.5, " trash ": 2.0, " trashy": 1.0, " lo": 0.5}
+    lex = toxicity.Lexicon(weights, exceptions=("trash can", "good idiot"))
+    words = ["idiot", "idiotic", "trash", "can", "trashy", "good", "loud", "lo", "1diot", "tr@sh", "іdiot", "x"]
+    for _ in range(200):
+        text = rnd.choice([" ", ", ", " - "]).join(rnd.choice(words) for _ in range(rnd.randint(0, 12)))
+        folded = toxicity.fold(text)
+        spared = [(i, i + len(p) + 1) for p in ("trash can", "good idiot") for i in range(len(folded)) if folded.startswith(f" {p} ", i)]
+        hits = {}
+        for i in range(len(folded)):
+            found = [w for p, w in weights.items() if folded.startswith(p, i)]
+            if found and not any(a <= i < b for a, b in spared):
+                hits[i] = max(found)
+        total = sum(hits.values())
+        want = (total, 100 * total / max(1, len(folded.split())), len(hits)) if hits else (0.0, 0.0, 0)
+        assert lex.features(text) == pytest.approx(want), (text, folded)
+
+
 # ---- 7 n-gram join
 
 
@@ -558,3 +666,34 @@ def test_pipeline(spark):
         docs = out
     assert docs.agg(F.max("bin_fill")).first()[0] <= packing.CAPACITY
     assert corpus_pipeline.run(spark, D).count() == docs.count()
+
+
+def test_stages_keep_columns_that_clash(spark):
+    import corpus_pipeline
+
+    names = ["source_size", "taken", "size", "quality", "target", "predicted", "score", "assign", "access", "hex", "random", "row", "lang", "label", "component_id", "n"]
+    docs = common.table(spark, D, "documents")
+    docs = docs.select(*[c for c in docs.columns if c not in names], *[F.concat(F.lit(f"{c}:"), F.col("doc_id").cast("string")).alias(c) for c in names])
+    for k, (name, stage) in enumerate(corpus_pipeline.STAGES):
+        out = common.saved(stage(spark, docs, D))
+        if k < 4:
+            assert out.columns == docs.columns and out.count() > 100
+            wrong = out.where(" or ".join(f"`{c}` <> concat('{c}:', doc_id)" for c in names))
+            assert wrong.isEmpty(), name
+        docs = out
+
+
+def test_keep_one_keeps_other_texts_of_an_id(spark):
+    a, b = "one two three four five six seven", "eight nine ten eleven twelve thirteen"
+    rows = [(1, a), (5, a), (5, b), (5, b), (7, b), (None, a), (None, a)]
+    got = sorted((r.doc_id or 0, r.text) for r in ngram_join.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got[:2] == [(0, a), (0, a)] and got[2] == (1, a) and len(got) == 4 and got[3] in ((5, b), (7, b))
+
+
+def test_vectors_of_odd_sizes(spark):
+    unit = [0.6, 0.8, 0.0]
+    rows = [(i, [s * v for v in unit]) for i, s in enumerate((1.0, 1e200, 1e-200, 1e300, 5e-320))] + [(10, [1.0, 0.0, 0.0]), (11, [1.0, 0.0]), (12, [2.0, 0.0]), (13, [0.0, 0.0, 0.0]), (14, None), (15, [1.0, None, 0.0]), (16, [float("inf"), 0.0, 0.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartitionByRange(6, "vec_id")
+    got = {r.vec_id: (r.n_links, r.component_id) for r in vectors.near_duplicates(df).collect()}
+    assert [got[i][1] for i in range(4)] == [0] * 4 and got[0][0] >= 3
+    assert all(got[i] == (0, i) for i in (10, 11, 12, 13, 14, 15, 16))

@@ -6,6 +6,7 @@ import pandas as pd
 from pyspark.ml.feature import StopWordsRemover
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, StringType
 
 #: Languages whose stop-word lists Spark ships, by code.
 LANGUAGES = {"en": "english", "de": "german", "fr": "french", "es": "spanish"}
@@ -102,7 +103,7 @@ def porter(word: str) -> str:
     return w
 
 
-@F.pandas_udf("array<string>")
+@F.pandas_udf(ArrayType(StringType()))
 def stem_tokens(words: pd.Series) -> pd.Series:
     """Porter's stems of arrays of words: an Arrow function, as the rules ask for a word's run of vowels and consonants."""
     known: dict[str, str] = {}

@@ -48,19 +48,18 @@ class Subtree:
         # short pairs first: they let fewer events into a gap, so a gap that isn't shared shows early
         self.pairs, self.s = sorted(pairs, key=lambda x: len(x[0]) + len(x[1])), settings
         self.p_min, self.q_min = settings.cutoffs
-        self.back = [(left[::-1], right[::-1]) for left, right, _ in self.pairs]
-        self.after = []  # sets of events behind each position, left and right
-        for left, right, _ in self.pairs:
-            both = []
-            for seq in (left, right):
-                sets = [frozenset()]
-                for e in reversed(seq):
-                    sets.append(sets[-1] if e in sets[-1] else sets[-1] | {e})
-                both.append(sets[::-1])
-            self.after.append(both)
+        self._reversed: list[tuple[list[int], list[int]] | None] = [None] * len(self.pairs)
+        self._sets: list[tuple[dict, dict]] = [({}, {}) for _ in self.pairs]
         self.visited = self.emitted = self.cut_support = self.cut_bound = self.cut_tight = self.work = 0
         self.unfinished: list[Node] = []
 
+    def _behind(self, i: int, side: int, at: int) -> frozenset:
+        """The events behind a place of a pair's side."""
+        known = self._sets[i][side]
+        if at not in known:
+            known[at] = frozenset(self.pairs[i][side][at:])
+        return known[at]
+
     def entries(self, pl: Sequence[int], pr: Sequence[int]) -> list[Entry]:
         """The projection on a pattern, from scratch."""
         out = []
@@ -77,14 +76,14 @@ class Subtree:
         """For each side, the supports of its appends and the positive ones."""
         all_: tuple[list, list] = ([], [])
         pos: tuple[list, list] = ([], [])
+        behind = self._behind
         for i, a, b, c, d in rows:
-            sets = self.after[i]
             if a is None:
-                l, r = sets[1][c[-1]], sets[0][d[-1]]
+                l, r = behind(i, 1, c[-1]), behind(i, 0, d[-1])
             elif c is None:
-                l, r = sets[0][a[-1]], sets[1][b[-1]]
+                l, r = behind(i, 0, a[-1]), behind(i, 1, b[-1])
             else:
-                l, r = sets[0][a[-1]] | sets[1][c[-1]], sets[1][b[-1]] | sets[0][d[-1]]
+                l, r = behind(i, 0, a[-1]) | behind(i, 1, c[-1]), behind(i, 1, b[-1]) | behind(i, 0, d[-1])
             all_[0].append(l)
             all_[1].append(r)
             if self.pairs[i][2]:
@@ -96,7 +95,7 @@ class Subtree:
     def _append(self, rows: list[Entry], side: int, e: int) -> list[Entry]:
         out = []
         for i, a, b, c, d in rows:
-            sets, pair = self.after[i], self.pairs[i]
+            sets, pair = self._sets[i], self.pairs[i]  # _counts() has asked for the sets of these places
             if side == 0:
                 a = (*a, pair[0].index(e, a[-1]) + 1) if a and e in sets[0][a[-1]] else None
                 c = (*c, pair[1].index(e, c[-1]) + 1) if c and e in sets[1][c[-1]] else None
@@ -118,6 +117,8 @@ class Subtree:
     def _shared(self, pl: tuple[int, ...], pr: tuple[int, ...], rows: list[Entry], tight: bool, cand: list[dict] | None = None) -> list[dict] | None:
         """For each side {slot: events} that every row lets into the slot, of cand only if given; None if there is none. Slots that are out are not looked at again."""
         for i, a, b, c, d in rows:
+            if self._reversed[i] is None:
+                self._reversed[i] = (self.pairs[i][0][::-1], self.pairs[i][1][::-1])
             live = [x for x in ((a, b, 0), (c, d, 1)) if x[0] is not None]
             new: list[dict] = [{}, {}]
             for s, pat in ((0, pl), (1, pr)):
@@ -128,7 +129,7 @@ class Subtree:
                 found = []
                 for x in live:
                     ends = x[s]
-                    seq, back = self.pairs[i][s ^ x[2]], self.back[i][s ^ x[2]]
+                    seq, back = self.pairs[i][s ^ x[2]], self._reversed[i][s ^ x[2]]
                     at = len(seq) - ends[-1] if tight else 0
                     got = {}
                     for j in range(len(pat) - 1, low - 1, -1):
@@ -152,6 +153,23 @@ class Subtree:
             cand = new
         return cand
 
+    def _skips(self, rows: list[Entry]) -> bool:
+        """Whether the tight gap before the last event of a side shares an event in all rows: the usual reason to cut, seen without the rightmost embeddings."""
+        for s in (0, 1):
+            cand: list[int] | None = None
+            for i, a, b, c, d in rows:
+                for ends, flip in (((a, b)[s], 0), ((c, d)[s], 1)):
+                    if ends is not None:
+                        seg = self.pairs[i][s ^ flip][ends[-2] : ends[-1] - 1]
+                        cand = seg if cand is None else [e for e in cand if e in seg]
+                        if not cand:
+                            break
+                if not cand:
+                    break
+            if cand:
+                return True
+        return False
+
     def grow(self, pl: tuple[int, ...], pr: tuple[int, ...], rows: list[Entry], right_open: bool, budget: float = float("inf")) -> Iterator[tuple]:
         """(pl, pr, p, q, gain) of the pattern and all that grow from it, each once."""
         s = self.s
@@ -163,6 +181,9 @@ class Subtree:
             pl, pr, rows, right_open = stack.pop()
             self.visited += 1
             self.work += len(rows)
+            if s.closed and s.use_tight_prune and self._skips(rows):
+                self.cut_tight += 1
+                continue
             # what every pair lets in tightly it lets in loosely, so tight gaps are asked only for what loose ones share
             loose = self._shared(pl, pr, rows, False) if s.closed else None
             if loose and s.use_tight_prune and self._shared(pl, pr, rows, True, loose):

@@ -39,6 +39,16 @@ def threshold(pairs: DataFrame, min_sup: float) -> int:
     return max(1, math.ceil(min_sup * pairs.count() - 1e-9)) if 0 < min_sup < 1 else int(min_sup)
 
 
+#: A small table is spread over more tasks as long as each has so many pairs.
+SPREAD = 500
+
+
+def spread(pairs: DataFrame, n: int) -> DataFrame:
+    """pairs, of which there are n, over as many partitions as the session deals by, or as they fill; a pair of long sequences makes much of little input."""
+    parts = min(int(pairs.sparkSession.conf.get("spark.sql.shuffle.partitions")), math.ceil(n / SPREAD))
+    return checkpoint(pairs.repartition(parts)) if pairs.rdd.getNumPartitions() < parts else pairs
+
+
 def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
     """The rows of each pid, from rows sorted by it."""
     held: list[pa.RecordBatch] = []
@@ -149,7 +159,7 @@ def mine(
     keep: Column = support.frequent(min_sup)
     if use_bound:
         keep = keep & support.may_discriminate(pos, neg, min_disc)
-    pairs = checkpoint(traverse.reduce_pairs(pairs.select("pair_id", "left", "right", "label"), min_sup))
+    pairs = spread(checkpoint(traverse.reduce_pairs(pairs.select("pair_id", "left", "right", "label"), min_sup)), pos + neg)
     pats = checkpoint(traverse.base(pairs, keep, scheme, orientation))
     n = traverse.distinct_ids(pats)
     rows = traverse.base_rows(pairs, pats, scheme, orientation, n <= BROADCAST)

@@ -45,10 +45,13 @@ def base_of_pair(scheme: str, orientation: str) -> Column:
     cross = F.flatten(F.transform(l, lambda a: F.transform(r, lambda b: F.struct(a.alias("a"), b.alias("b")))))
     if orientation == "direct":
         return cross
+    # (a, b) comes twice where b is on the left and a on the right as well; one of the two stays
+    both = lambda x: F.array_contains(l, x["b"]) & F.array_contains(r, x["a"])
     if scheme == "canonical":
-        return F.array_distinct(F.transform(cross, lambda x: F.struct(F.least(x["a"], x["b"]).alias("a"), F.greatest(x["a"], x["b"]).alias("b"))))
-    mirror = F.transform(cross, lambda x: F.struct(x["b"].alias("a"), x["a"].alias("b")))
-    return F.array_distinct(F.concat(cross, mirror))
+        once = F.filter(cross, lambda x: (x["a"] <= x["b"]) | ~both(x))
+        return F.transform(once, lambda x: F.struct(F.least(x["a"], x["b"]).alias("a"), F.greatest(x["a"], x["b"]).alias("b")))
+    mirror = F.transform(F.filter(cross, lambda x: ~both(x)), lambda x: F.struct(x["b"].alias("a"), x["a"].alias("b")))
+    return F.concat(cross, mirror)
 
 
 def base(pairs: DataFrame, keep: Column, scheme: str = "canonical", orientation: str = "either") -> DataFrame:

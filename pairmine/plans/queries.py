@@ -481,6 +481,12 @@ def synth_generate(spark, d):
     return out.select("key", F.array_join(F.col("seq").cast("array<string>"), ",").alias("seq"))
 
 
+@query()
+def synth_generated_closed(spark, d):
+    """The experiments' table at 10,000 pairs: generated sequences with 10 patterns of up to 30 events in 100 hosts each."""
+    return flat(mine.closed(checkpoint(workloads.generated(spark, 10_000, pnum=10, psize=30)), 60, 0.0001))
+
+
 # ---- documents, conversations
 
 

@@ -28,6 +28,12 @@ def synthetic(spark: SparkSession, d: str, *, first: int, pnum: int, psize: int,
     return synth.inject(base, synth.patterns(spark, pnum, psize, alphabet, seed), pinst, seed)
 
 
+def generated(spark: SparkSession, d: int, *, pnum: int, psize: int, pinst: int = 100, seed: int = 1, n_events: int = 1000) -> DataFrame:
+    """d generated sequences as pairs, with pnum patterns of up to psize events in pinst hosts each: the experiments' table, at their sizes."""
+    base = checkpoint(synth.base(synth.generate(spark, d, seed, n_events=n_events), seed))
+    return synth.inject(base, synth.patterns(spark, pnum, psize, n_events, seed), pinst, seed)
+
+
 def coded(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(pairs as codes, dictionary) of token pairs."""
     dictionary = checkpoint(encode.fit(rows, "left", "right"))
@@ -43,8 +49,8 @@ def chat(spark: SparkSession, d: str, max_tokens: int | None = None) -> DataFram
     return coded(checkpoint(pairs.chat_pairs(spark, d, max_tokens)))[0]
 
 
-def sweep(spark: SparkSession, tables: dict[float, DataFrame], min_sups: dict[float, float], min_disc: float, *, variants: tuple[str, ...] = ("all", "closed"), max_patterns: int | None = 2_000_000) -> list[dict]:
-    """[{value, variant, seconds, patterns}] for each value of the parameter that is swept; a run over the guard has patterns None."""
+def sweep(spark: SparkSession, tables: dict[float, DataFrame], min_sups: dict[float, float], min_disc: float, *, variants: tuple[str, ...] = ("all", "closed"), max_patterns: int | None = 2_000_000, cap: float | None = None) -> list[dict]:
+    """[{value, variant, seconds, patterns}] for each value of the parameter that is swept; a run over the guard, or cancelled after cap seconds, has patterns None."""
     out = []
     for value, table in tables.items():
         table = checkpoint(table)
@@ -52,7 +58,7 @@ def sweep(spark: SparkSession, tables: dict[float, DataFrame], min_sups: dict[fl
             run = {"all": mine.all_frequent, "closed": mine.closed, "baseline": mine.baseline}[v]
             options = {} if v == "baseline" else {"max_patterns": max_patterns}
             try:
-                s, n = metrics.timed(lambda run=run, table=table, value=value, options=options: run(table, min_sups[value], min_disc, **options))
+                s, n = metrics.timed(lambda run=run, table=table, value=value, options=options: run(table, min_sups[value], min_disc, **options), cap)
             except Exception as e:
                 if "TooMany" not in str(e) and type(e).__name__ != "TooMany":
                     raise

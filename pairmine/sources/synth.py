@@ -53,12 +53,27 @@ def inject(pairs: DataFrame, pats: DataFrame, pinst: int, seed: int = 1) -> Data
     return pairs.join(new, "pair_id", "left").select("pair_id", merged("left", "l").alias("left"), merged("right", "r").alias("right"), "label")
 
 
-def generate(spark: SparkSession, d: int, seed: int = 1, *, mean: int = 10, n_events: int = 1000, templates: int = 50) -> DataFrame:
-    """(key, seq): d sequences of 2 to 2 mean - 2 single events; every other one begins with events of a digest-picked template, so some orders are frequent."""
+def generate(spark: SparkSession, d: int, seed: int = 1, *, mean: int = 10, n_events: int = 1000, templates: int = 500, template: int = 4, corrupt: float = 0.25) -> DataFrame:
+    """(key, seq): d sequences of single events in the manner of transaction generators.
+
+    A pool of potentially frequent templates of 2 to 2 * template - 2 events has exponentially falling weights. A sequence
+    has a length around mean (2 to 2 * mean - 2) and strings templates together until it has that many events; each event
+    of a template is left out with the chance `corrupt`, and every fifth place is an event of its own. All choices are
+    digests, so rows don't depend on their partition or on d.
+    """
     ids = spark.range(d).select(F.col("id").alias("key"))
     n = (2 + number(F.col("key"), f"{seed}n") % (2 * mean - 3)).cast("int")
-    t = number(F.col("key"), f"{seed}t") % (2 * templates)
-    own = lambda i: number(F.concat_ws(":", F.col("key").cast("string"), i.cast("string")), f"{seed}g")
-    tpl = lambda i: number(F.concat_ws(":", F.col("t").cast("string"), i.cast("string")), f"{seed}m")
-    ev = F.transform(F.sequence(F.lit(1), F.col("n")), lambda i: (F.when((F.col("t") < templates) & (i <= 4), tpl(i)).otherwise(own(i)) % n_events + 1).cast("int"))
-    return ids.withColumn("n", n).withColumn("t", t).select("key", ev.alias("seq"))
+    unit = lambda c, tag: (number(c, f"{seed}{tag}") + 0.5) / float(1 << 32)
+    slot = lambda *x: F.concat_ws(":", *[c.cast("string") for c in x])
+
+    def events(i: Column) -> Column:
+        t = F.least(F.lit(templates - 1), F.floor(-F.log(unit(slot(F.col("key"), i), "t")) * templates / 5)).cast("int")
+        size = (2 + number(t, f"{seed}z") % (2 * template - 3)).cast("int")
+        own = lambda j: number(slot(t, j), f"{seed}m") % n_events + 1
+        kept = F.filter(F.sequence(F.lit(1), size), lambda j: unit(slot(F.col("key"), i, j), "c") >= corrupt)
+        noise = F.array((number(slot(F.col("key"), i), f"{seed}g") % n_events + 1).cast("int"))
+        return F.when(i % 5 == 0, noise).otherwise(F.transform(kept, lambda j: own(j).cast("int")))
+
+    # templates may lose all their events, so there are more of them than events are wanted
+    seq = F.flatten(F.transform(F.sequence(F.lit(1), F.col("n") + 5), events))
+    return ids.withColumn("n", n).select("key", F.slice(seq, F.lit(1), F.col("n")).alias("seq"))

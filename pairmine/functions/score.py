@@ -34,6 +34,12 @@ def gain(p: Column | float, q: Column | float, pos: Column | float, neg: Column
     return F.when(n > 0, entropy(pos, neg) - rest).otherwise(0.0)
 
 
+def gain_agg(hit: Column, label: Column) -> Column:
+    """gain() as an aggregate over rows, one for each pair: hit is whether the pair has the pattern, label its class (1 or 0)."""
+    p, q = F.sum(F.when(hit & (label == 1), 1).otherwise(0)), F.sum(F.when(hit & (label == 0), 1).otherwise(0))
+    return gain(p, q, F.sum(F.when(label == 1, 1).otherwise(0)), F.sum(F.when(label == 0, 1).otherwise(0)))
+
+
 def gain_bound(p: Column | float, q: Column | float, pos: Column | float, neg: Column | float) -> Column:
     """No pattern that contains this one has a larger gain."""
     zero = F.lit(0)

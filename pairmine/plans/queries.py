@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions import canonical, occurrence, score
 from ..operators import closure, features, metrics, mine, project, support, traverse
 from ..sources import encode, pairs, synth
-from ..sources.io import checkpoint, flat, table
+from ..sources.io import checkpoint, flat, render, table
 from . import relational, sql, workloads
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -310,6 +310,15 @@ def gain_slopes(spark, d):
     return _grid(spark).select("p", "q", s["dp"].alias("dp"), s["dq"].alias("dq"))
 
 
+@query(f"""{sql.matches_sql(sql.EXAMPLE, GIVEN)}, n AS (SELECT g.pl, g.pr, coalesce(sum(label), 0)::DOUBLE AS p, (count(label) - coalesce(sum(label), 0))::DOUBLE AS q, 5.0::DOUBLE AS pos, 4.0::DOUBLE AS neg FROM g LEFT JOIN hit USING (pl, pr) GROUP BY 1, 2)
+SELECT pl, pr, round({sql.GAIN}, 6) AS gain FROM n""")
+def gain_aggregate(spark, d):
+    """The gain of given patterns as one aggregate over the pairs."""
+    met = workloads.example(spark).join(F.broadcast(_given(spark, GIVEN)))  # a handful of patterns
+    hit = occurrence.occurs(F.col("pl"), F.col("pr"), F.col("left"), F.col("right"))
+    return flat(met.groupBy("pl", "pr").agg(score.gain_agg(hit, F.col("label")).alias("gain")))
+
+
 # ---- pair tables and mining on them
 
 
@@ -567,6 +576,15 @@ def docs_stats(spark, d):
     return pairs.stats(workloads.coded(_docs_plain(spark, d))[0]).select("label", "pairs", "events", F.round("mean_events", 6).alias("mean_events"), "max_events")
 
 
+@query(f"""WITH t AS (SELECT doc_id, array_to_string(regexp_extract_all(lower(split_part(coalesce(text, ''), chr(10), 1)), '[\\p{{L}}0-9]+'), ' ') AS t FROM documents) SELECT a.doc_id * 2 + 1 AS pair_id, b.t AS master_line, a.t AS copy_line FROM ({DUP}) JOIN t a USING (doc_id) JOIN t b ON b.doc_id = master""")
+def docs_rendered(spark, d):
+    """The coded pairs of copies as text again."""
+    coded, dictionary = workloads.coded(_docs_plain(spark, d))
+    words = dictionary.agg(F.map_from_entries(F.collect_list(F.struct("code", "token"))).alias("words"))
+    met = coded.where("label = 1").join(F.broadcast(words))  # one row
+    return met.select("pair_id", render(F.col("left"), F.col("words")).alias("master_line"), render(F.col("right"), F.col("words")).alias("copy_line"))
+
+
 @query(f"""WITH x AS (SELECT unnest(list_concat(l, r)) AS code FROM ({_docs_sql()})) SELECT code::INT AS code, count(*) AS freq FROM x GROUP BY 1""")
 def docs_dictionary(spark, d):
     return encode.fit(_docs_plain(spark, d), "left", "right").select("code", "freq")

@@ -176,6 +176,13 @@ def register(query: Callable) -> None:  # noqa: C901
             F.size(F.array_intersect("left", "right")).alias("common"), F.arrays_overlap("left", "right").alias("overlap"), F.aggregate("left", F.lit(0), lambda a, x: a + x).alias("total"),
         )
 
+    @query("""SELECT user_id, count(DISTINCT event_type)::INT AS kinds, count(*) FILTER (event_type = 'view') AS views, sum(value) FILTER (event_type = 'purchase') > 100 AS spender, string_agg(DISTINCT event_type, ',' ORDER BY event_type) AS names FROM events GROUP BY 1""")
+    def map_functions(spark, d):
+        """A user's events as maps from type to count and value."""
+        by = table(spark, d, "events", "user_id", "event_type", "value").groupBy("user_id", "event_type").agg(F.count("*").alias("n"), F.sum("value").alias("v"))
+        m = by.groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("n"), F.map_from_entries(F.collect_list(F.struct("event_type", "v"))).alias("v"))
+        return m.select("user_id", F.size("n").alias("kinds"), F.coalesce(F.try_element_at("n", F.lit("view")), F.lit(0)).alias("views"), (F.try_element_at("v", F.lit("purchase")) > 100).alias("spender"), F.array_join(F.array_sort(F.map_keys("n")), ",").alias("names"))
+
     @query(f"SELECT round(-5/9.0*log2(5/9.0) - 4/9.0*log2(4/9.0), 6) AS entropy FROM (SELECT 1 FROM ({ex}) LIMIT 1)")
     def class_entropy(spark, d):
         pos, neg = score.totals(workloads.example(spark))

@@ -26,6 +26,91 @@ def test_formats(spark, tmp_path):
     assert sorted((r.left, r.right, r.label) for r in got.collect()) == sorted(x[1:] for x in want)
 
 
+def test_equal_text_lines_stay_apart(spark, tmp_path):
+    spark.createDataFrame([("1 2;3;1",)] * 3 + [("4;5;0",)], "value string").write.text(str(tmp_path / "t"))
+    got = io.read_pairs(spark, str(tmp_path / "t"), "text")
+    assert got.count() == 4 == got.select("pair_id").distinct().count()
+    counts = {(tuple(r.pl), tuple(r.pr)): r.sup for r in mine.all_frequent(got, 1).collect()}
+    assert counts[(1,), (3,)] == 3 and counts == {(tuple(r.pl), tuple(r.pr)): r.sup for r in mine.baseline(got, 1).collect()}
+
+
+def test_sinks(spark, tmp_path):
+    ex = workloads.example(spark)
+    io.write_patterns(mine.closed(ex, 4, 0.1), str(tmp_path / "x"))
+    back = spark.read.parquet(str(tmp_path / "x"))
+    assert back.count() == 5 and set(back.columns) >= {"pl", "pr", "sup", "gain"}
+    try:
+        io.write_pairs(ex, table_name="pairs_by_id", buckets=4)
+        both = spark.table("pairs_by_id")
+        assert both.count() == 9
+        plan = both.alias("a").join(both.alias("b").hint("merge"), "pair_id")._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan
+    finally:
+        spark.sql("DROP TABLE IF EXISTS pairs_by_id")
+
+
+def test_null_labels_are_refused(spark):
+    df = spark.createDataFrame([(1, [1], [2], 1), (2, [1], [2], None)], "pair_id long, left array<int>, right array<int>, label int")
+    for run in (mine.all_frequent, mine.baseline):
+        with pytest.raises(Exception, match="without a label"):
+            run(df, 1).collect()
+
+
+def test_stems():
+    from pairmine.functions.text import porter
+
+    # Words and stems of the rules' public description.
+    known = dict(zip("caresses ponies ties cats feed agreed plastered motoring sing conflated troubled sized hopping falling hissing failing filing happy sky relational conditional rational digitizer operator hopefulness formalize electrical goodness revival allowance adjustable replacement adoption activate effective probate rate cease controll roll".split(), "caress poni ti cat feed agre plaster motor sing conflat troubl size hop fall hiss fail file happi sky relat condit ration digit oper hope formal electr good reviv allow adjust replac adopt activ effect probat rate ceas control roll".split()))
+    assert {w: porter(w) for w in known} == known and porter("über") == "über" and porter("a1b") == "a1b"
+
+
+def test_median_is_exact(spark):
+    rng = random.Random(3)
+    for values in ([], [2.5], [1.0, 4.0], [5.0] * 9000, [rng.gauss(0, 1) ** 9 for _ in range(9001)], [rng.random() for _ in range(20000)]):
+        df = spark.createDataFrame([(v,) for v in values], "x double")
+        want = sorted(values)
+        n = len(want)
+        assert pairs.median(df, "x") == (None if not n else (want[(n - 1) // 2] + want[n // 2]) / 2)
+
+
+def test_ranks_are_those_of_one_window(spark):
+    rows = spark.range(5000).select(F.col("id").alias("k"), (F.col("id") % 3).alias("g"))
+    got = pairs.ranked(rows, pairs.number(F.col("k"), 1), "k", by="g").collect()
+    digest = {r.k: r.d for r in rows.select("k", pairs.number(F.col("k"), 1).alias("d")).collect()}
+    for g in range(3):
+        order = sorted((r.k for r in got if r.g == g), key=lambda k: (digest[k], k))
+        assert {r.k: r.r for r in got if r.g == g} == {k: i for i, k in enumerate(order)}
+
+
+def test_subtrees_hand_work_back(spark):
+    """With a budget of a few visits, patterns are handed back over many rounds; the result is the same."""
+    from pairmine.operators import support, traverse
+    from pairmine.operators.local import Settings
+
+    ex = workloads.example(spark)
+    pats = io.checkpoint(traverse.base(ex, support.frequent(4)))
+    rows = io.checkpoint(traverse.base_rows(ex, pats, "canonical", "either", True))
+    rounds: list[dict] = []
+    got = mine.mine_subtrees(rows, pats, Settings(4, 0.0, 5, 4), rounds, budget=150)
+    assert len(rounds) > 2 and got.count() == 241 == got.select("pl", "pr").distinct().count()
+
+
+def test_many_children_are_joined_by_parent(spark, monkeypatch):
+    from pairmine.operators import traverse
+
+    ex = workloads.example(spark)
+    want = {(tuple(r.pl), tuple(r.pr), r.sup) for r in mine.all_frequent(ex, 6).collect()}
+    monkeypatch.setattr(traverse, "BROADCAST", -1)
+    assert {(tuple(r.pl), tuple(r.pr), r.sup) for r in mine.all_frequent(ex, 6, local_rows=0).collect()} == want
+
+
+def test_a_cancelled_run_has_no_rows(spark):
+    t = io.checkpoint(workloads.generated(spark, 400, pnum=2, psize=40, pinst=100))
+    assert metrics.timed(lambda: mine.all_frequent(t, 50), 4) == (4, None)
+    s, n = metrics.timed(lambda: mine.closed(t, 90), 120)
+    assert n and s < 120
+
+
 def test_clean(spark):
     df = spark.createDataFrame([(1, None, [1, None, 2], 1), (2, [3], [4], None)], "pair_id long, left array<int>, right array<int>, label int")
     r = io.clean(df.where("pair_id = 1")).first()
@@ -109,13 +194,26 @@ def test_folds_are_stratified(spark):
     assert all((r.n, r.y) == (20, 5) for r in n)
 
 
-def test_plans(spark):
+def test_plans(spark, monkeypatch):
     ex = workloads.example(spark)
     plan = pairs.orders_pairs(spark, D)._jdf.queryExecution().executedPlan().toString()
     assert "CartesianProduct" not in plan and "ReadSchema" in plan
     scan = [x for x in plan.splitlines() if "ReadSchema" in x and "o_orderkey" in x][0]
     assert "o_totalprice" not in scan
-    from pairmine.operators import support, traverse
+    from pairmine.operators import project, support, traverse
 
+    pats = io.checkpoint(traverse.base(ex, support.frequent(4)))
+    rows = io.checkpoint(traverse.base_rows(ex, pats, "canonical", "either", True))
+    kids = io.checkpoint(traverse.expand(project.append_counts(rows), pats, support.frequent(4)))
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        few = traverse.kid_rows(rows, kids, kids.count())._jdf.queryExecution().executedPlan().toString()
+        monkeypatch.setattr(traverse, "BROADCAST", -1)
+        many = traverse.kid_rows(rows, kids, kids.count())._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", "true")
+    assert "Exchange hashpartitioning" not in few  # rows stay where they are
+    # with many children rows cross one exchange by pattern, before any of their events is taken out
+    assert many.count("Exchange hashpartitioning") <= 2 and many.index("Generate") < many.index("Exchange hashpartitioning")
     agg = traverse.base(ex, support.frequent(4))._jdf.queryExecution().executedPlan().toString()
     assert "partial_count" in agg and "partial_sum" in agg

@@ -19,11 +19,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def checkpoint_dir(spark: SparkSession) -> None:
-    """Make checkpoint() usable: the session's shared folder, or a private one where none is named (tests)."""
+    """Make checkpoint() usable: the session's shared folder. Where none is named, a private one serves a local master (tests) and is an error on a cluster."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isDefined():
         return
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and sc.master.split("[")[0] != "local":
+        raise RuntimeError("spark.checkpoint.dir has to name a folder that driver and executors share")
     sc.setCheckpointDir(named or tempfile.mkdtemp(prefix="checkpoints-"))
 
 

@@ -590,21 +590,27 @@ def docs_dictionary(spark, d):
     return encode.fit(_docs_plain(spark, d), "left", "right").select("code", "freq")
 
 
-SHARE = 0.12  # of the copies' pairs: whole lines have too many patterns below for all of them to be listed
+#: Share of the copies' pairs, and pairs at least: whole lines have too many patterns below for all of them to be listed.
+SHARE, PAIRS = 0.12, 18
 
 
 def _docs_shared(closed: bool) -> str:
-    return sql.grow_sql(_docs_sql(), "(SELECT ceil(0.12 * count(*)) FROM raw)", 0.0001 if closed else 0, closed=closed)
+    return sql.grow_sql(_docs_sql(), f"(SELECT greatest({PAIRS}, ceil({SHARE} * count(*))) FROM raw)", 0.0001 if closed else 0, closed=closed)
+
+
+def _docs_coded(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
+    coded = checkpoint(workloads.coded(_docs_plain(spark, d))[0])
+    return coded, max(PAIRS, mine.threshold(coded, SHARE))
 
 
 @query(_docs_shared(False))
 def docs_frequent(spark, d):
-    return flat(mine.all_frequent(workloads.coded(_docs_plain(spark, d))[0], SHARE))
+    return flat(mine.all_frequent(*_docs_coded(spark, d)))
 
 
 @query(_docs_shared(True))
 def docs_closed(spark, d):
-    return flat(mine.closed(workloads.coded(_docs_plain(spark, d))[0], SHARE, 0.0001))
+    return flat(mine.closed(*_docs_coded(spark, d), 0.0001))
 
 
 @query()

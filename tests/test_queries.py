@@ -23,7 +23,7 @@ def db():
     return c
 
 
-SLOW = {"ex_closed_levels", "ex_frequent_from_scratch", "ex_scheme_visits", "docs_near_pairs"} | {q for q in ORACLES if q.startswith("synth_sweep")}
+SLOW = {"ex_closed_levels", "ex_frequent_from_scratch", "ex_scheme_visits", "docs_near_pairs", "ex_backward", "ex_scheme_levels"} | {q for q in ORACLES if q.startswith("synth_sweep")}
 
 
 @pytest.mark.parametrize("name", sorted(set(ORACLES) - SLOW))

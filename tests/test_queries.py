@@ -29,3 +29,19 @@ SLOW = {"ex_closed_levels", "ex_frequent_from_scratch", "ex_scheme_visits", "doc
 @pytest.mark.parametrize("name", sorted(set(ORACLES) - SLOW))
 def test_query(spark, db, name):
     assert rows(QUERIES[name](spark, D).toPandas()) == rows(db.execute(ORACLES[name]).df())
+
+
+def answers(spark, folder, name, **tables):
+    """A query's rows and its SQL's over tables of SELECTs in a folder of their own."""
+    c = duckdb.connect()
+    for t, select in tables.items():
+        c.execute(f"COPY ({select}) TO '{folder}/{t}.parquet' (FORMAT parquet)")
+        c.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    return rows(QUERIES[name](spark, str(folder)).toPandas()), rows(c.execute(ORACLES[name]).df())
+
+
+def test_intervals_go_by_the_nearest_second(spark, tmp_path):
+    at = lambda s: f"TIMESTAMP '2024-01-01 10:00:00' + INTERVAL ({round(s * 1_000_000)}) MICROSECOND"
+    events = [(1, 0.4, "view"), (2, 3600.9, "purchase"), (3, 3600.5, "purchase"), (4, 3600.45, "purchase"), (5, -3600.5, "purchase"), (6, -3600.1, "purchase"), (7, 0.9, "view")]
+    got, want = answers(spark, tmp_path, "interval_pairs", events=" UNION ALL ".join(f"SELECT {i}::BIGINT AS event_id, {at(s)} AS ts, 1::BIGINT AS user_id, '{k}' AS event_type" for i, s, k in events))
+    assert got == want and want

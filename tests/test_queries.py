@@ -45,3 +45,12 @@ def test_intervals_go_by_the_nearest_second(spark, tmp_path):
     events = [(1, 0.4, "view"), (2, 3600.9, "purchase"), (3, 3600.5, "purchase"), (4, 3600.45, "purchase"), (5, -3600.5, "purchase"), (6, -3600.1, "purchase"), (7, 0.9, "view")]
     got, want = answers(spark, tmp_path, "interval_pairs", events=" UNION ALL ".join(f"SELECT {i}::BIGINT AS event_id, {at(s)} AS ts, 1::BIGINT AS user_id, '{k}' AS event_type" for i, s, k in events))
     assert got == want and want
+
+
+READERS = "array_functions class_entropy cutoff_grid ex_backward ex_baseline ex_baseline_cross ex_closed ex_closed_any_gain ex_closed_levels ex_direct ex_direct_closed ex_discriminative".split()
+
+
+@pytest.mark.parametrize("name", READERS)
+def test_query_reads_a_given_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        QUERIES[name](spark, str(tmp_path)).collect()

@@ -6,6 +6,7 @@ from pairmine.functions import score
 from pairmine.operators import closure, mine, project, support
 from pairmine.operators.local import Settings, Subtree, TooMany
 from pairmine.plans import workloads
+from pyspark.sql import functions as F
 
 
 def found(df):
@@ -164,3 +165,17 @@ def test_invariants(spark, ex):
     one = ex.selectExpr("pair_id", "`left`", "`right`", "1 as label")
     assert all(r.gain == 0 for r in mine.all_frequent(one, 4).collect())
     assert mine.closed(ex.limit(0), 1).count() == 0
+
+
+def test_equal_pairs_are_mined_once(spark, ex):
+    """A table of copies has the patterns of one at as many times the support, in as many visits of supporting rows."""
+    many = ex.crossJoin(spark.range(7).select(F.col("id").alias("k"))).selectExpr("pair_id * 7 + k as pair_id", "`left`", "`right`", "label")
+    work = []
+    for pairs, ms in ((ex, 4), (many, 28)):
+        for f in (mine.all_frequent, mine.closed):
+            rows: list[dict] = []
+            got = found(f(pairs, ms, 0.1, counters=rows))
+            work.append((got, sum(r["work"] for r in rows if "work" in r)))
+    for (one, a), (more, b) in zip(work[:2], work[2:]):
+        assert more == {k: (7 * p, 7 * q) for k, (p, q) in one.items()} and a == b
+    assert found(mine.closed(many, 28, 0.1, local_rows=0)) == work[3][0]

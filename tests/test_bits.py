@@ -73,3 +73,17 @@ def test_dense_patterns_take_no_visit_of_each_pair(spark):
         assert {(tuple(r.pl), tuple(r.pr)): (r.p, r.q) for r in run(pairs, 100, counters=counters, orientation="direct").collect()} == want
         assert sum(r["work"] for r in counters if "work" in r) < sum(p + q for p, q in freq.values()) / 3
     pairs.unpersist()
+
+
+def test_low_supports_are_mined_pair_by_pair():
+    """Where a few pairs are enough, trying every event on sets of all pairs costs more than visiting the pairs."""
+    rnd = random.Random(8)
+    pairs = [([1] + [rnd.randint(2, 40) for _ in range(5)], [1] + [rnd.randint(2, 40) for _ in range(5)], i % 2, 1) for i in range(100)]
+    found = []
+    for least in (2, 16):
+        s = Settings(least, 0, 50, 50, True, "either", "canonical")
+        tree, other = bits.subtree(pairs, s), bits.BitSubtree(pairs, s)
+        assert type(tree) is (Subtree if least == 2 else bits.BitSubtree)
+        found.append(sorted(tree.mine((1,), (1,), True)))
+        assert found[-1] == sorted(other.mine((1,), (1,), True))
+    assert len(found[0]) > len(found[1]) > 0

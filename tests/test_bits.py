@@ -87,3 +87,14 @@ def test_low_supports_are_mined_pair_by_pair():
         found.append(sorted(tree.mine((1,), (1,), True)))
         assert found[-1] == sorted(other.mine((1,), (1,), True))
     assert len(found[0]) > len(found[1]) > 0
+
+
+def test_few_events_are_mined_over_bit_sets_at_low_shares():
+    """Over few events a pattern costs little there, also where its share of the pairs is small."""
+    rnd = random.Random(12)
+    pairs = [([1] + [rnd.randint(1, 4) for _ in range(3)], [1] + [rnd.randint(1, 4) for _ in range(3)], i % 2, 1) for i in range(1800)]
+    s = Settings(17, 0.0001, 900, 900, True, "either", "canonical")
+    tree = bits.subtree(pairs, s)
+    assert type(tree) is bits.BitSubtree
+    found = sorted(tree.mine((1,), (1,), True))
+    assert found == sorted(Subtree(pairs, s).mine((1,), (1,), True)) and len(found) > 100

@@ -7,15 +7,15 @@ import pyarrow as pa
 import pytest
 from pairmine.operators import grid, mine
 from pairmine.operators.local import Settings, Subtree
-from pairmine.plans import queries
+from pairmine.sources.pairs import orders_pairs
 
 PAIRS = pa.schema([("left", pa.list_(pa.int32())), ("right", pa.list_(pa.int32())), ("label", pa.int32()), ("w", pa.int32())])
 
 
-def run_grid(pairs, s, pl, pr, budget=float("inf")):
+def run_grid(rows, s, pl, pr, budget=float("inf")):
     """All patterns of a subtree; what a grid hands back goes to another one."""
-    t = pa.table(list(zip(*pairs)), schema=PAIRS)
-    left, out = [(pl, pr, np.arange(len(pairs)), True)], []
+    t = pa.table(list(zip(*rows)), schema=PAIRS)
+    left, out = [(pl, pr, np.arange(len(rows)), True)], []
     while left:
         a, b, who, open_ = left.pop()
         tree = grid.grid(t.take(pa.array(who)), s, a, b)
@@ -80,14 +80,12 @@ def test_all_patterns_of_few_events_are_counted_as_a_grid(monkeypatch):
         assert bool(handed) == (budget == 1000)
 
 
-def test_orders_are_such_tables(monkeypatch, spark):
-    """orders_direct, orders_frequent and orders_topk have few base patterns, so these go to tasks whole."""
+def test_few_base_patterns_go_to_tasks_whole(monkeypatch, spark):
+    """Orders have so few events that no level is mined over the whole cluster, whatever pairs a pattern has."""
     monkeypatch.setattr(mine, "LOCAL_ROWS", 5)
     monkeypatch.setattr(mine, "DENSE_ROWS", 5)
     seen: list[dict] = []
-    run = mine.mine
-    monkeypatch.setattr(mine, "mine", lambda *a, **b: run(*a, **b, counters=seen))
-    got = queries.QUERIES["orders_frequent"](spark, "/root/testdata/sf0.001")
-    rounds = [r for r in seen if "events" in r]
-    assert all(r["local"] == r["patterns"] for r in rounds) and len(rounds) <= 1
-    assert got.count() >= 0
+    got = mine.all_frequent(orders_pairs(spark, "/root/testdata/sf0.001"), 40, counters=seen)
+    levels = [r for r in seen if "events" in r]
+    assert [r["local"] == r["patterns"] > 0 for r in levels] == [True]
+    assert got.count() > levels[0]["patterns"]
